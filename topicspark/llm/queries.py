@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, token_cache, warc
+from . import packing, simhash, token_cache, warc
 from .common import scratch, table
 from .encode import default_tokenizer
 
@@ -25,8 +25,12 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_cache.count_tokens(table(spark, sf_dir, "documents"), scratch(spark, "token-cache"), default_tokenizer())
 
 
+def op10_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_warc_revisits, op3_best_fit_packing, op8_token_counts)}
+    return {f.__name__: f for f in (op2_warc_revisits, op3_best_fit_packing, op8_token_counts, op10_simhash_pigeonring)}
 
 
 def oracle_sql() -> dict[str, str]:
