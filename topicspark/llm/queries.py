@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, simhash, token_cache, warc
-from .common import scratch, table
+from . import langid, packing, quality, simhash, token_cache, warc
+from .common import crc_mod, scratch, table
 from .encode import default_tokenizer
 
 
@@ -21,6 +21,19 @@ def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", (crc_mod("doc_id", 4) == 2).alias("held_out"))
+    model = langid.train(docs.where("not held_out").select("doc_id", "text", "lang"))
+    return langid.identify(docs.select("doc_id", "text", "held_out"), model).select("doc_id", "held_out", "lang_pred", "score")
+
+
+def op5_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", (crc_mod("doc_id", 3) == 1).alias("held_out"))
+    labels = table(spark, sf_dir, "labels").where(crc_mod("doc_id", 3) != 1)
+    model = quality.train(docs.select("doc_id", "text"), labels.select("doc_id", "quality"))
+    return quality.score(docs, model).select("doc_id", "held_out", "score", "predicted")
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_cache.count_tokens(table(spark, sf_dir, "documents"), scratch(spark, "token-cache"), default_tokenizer())
 
@@ -30,7 +43,7 @@ def op10_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_warc_revisits, op3_best_fit_packing, op8_token_counts, op10_simhash_pigeonring)}
+    return {f.__name__: f for f in (op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op8_token_counts, op10_simhash_pigeonring)}
 
 
 def oracle_sql() -> dict[str, str]:
