@@ -7,6 +7,8 @@ cosine. All cosines of a block of documents with all labelled vectors are one ex
 
 Document frequencies are counted over all texts. The labelled vectors are a bounded sample: at most
 `per_label` rows of each label, so what is broadcast is at most 2 x per_label x rank numbers.
+Two terms of structure join the latent ones, which bags of n-grams can't show: the share of words that
+repeat the word before them, and of lines that stood before.
 Defined cases: null and empty texts (and those with no positive cosine) score the labelled share of
 label 1; without labels all score 0.5; a null quality teaches nothing; repeated ids are scored each.
 """
@@ -35,6 +37,20 @@ class QualityConfig:
     block: int = 256
 
 
+def structure(text: str) -> tuple[float, float]:
+    """Shares of words equal to the one before, and of non-empty lines that stood before."""
+    words = text.split()
+    again = sum(map(str.__eq__, words[1:], words)) / len(words) if words else 0.0
+    lines = [x for x in text.split("\n") if x.strip()]
+    return again, 1 - len(set(lines)) / len(lines) if lines else 0.0
+
+
+def vectors_of(texts: list[str | None], feats: list[tuple[np.ndarray, np.ndarray]], directions: np.ndarray) -> np.ndarray:
+    latent = unit(np.array([x @ directions[at] for at, x in feats], np.float32).reshape(len(feats), directions.shape[1]))
+    shape = np.array([structure(t or "") for t in texts], np.float32).reshape(len(feats), 2)
+    return unit(np.concatenate([latent, shape], axis=1))
+
+
 def unit(rows: np.ndarray) -> np.ndarray:
     norm = np.linalg.norm(rows, axis=1, keepdims=True)
     return np.divide(rows, norm, out=np.zeros_like(rows), where=norm > 0)
@@ -70,11 +86,7 @@ class QualityModel:
 
     def embed(self, texts: list[str | None]) -> np.ndarray:
         grams = NGrams(self.cfg.bits, self.cfg.orders, False)
-        out = np.zeros((len(texts), self.directions.shape[1]), np.float32)
-        for i, t in enumerate(texts):
-            at, x = grams.weighted(t or "", self.idf)
-            out[i] = x @ self.directions[at]
-        return unit(out)
+        return vectors_of(texts, [grams.weighted(t or "", self.idf) for t in texts], self.directions)
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
         prior = float(self.labels.mean()) if len(self.labels) else 0.5
@@ -101,21 +113,22 @@ def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig | None = None)
     sample = docs.select("doc_id", "text").join(picked, "doc_id").select("text", "quality").coalesce(1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        feats, quality = [], []
+        feats, quality, texts = [], [], []
         for b in batches:
             for t, q in zip(b.column(0), b.column(1).to_pylist(), strict=True):
-                feats.append(grams.weighted(t.as_py() or "", idf)), quality.append(q)
+                texts.append(t.as_py() or ""), quality.append(q)
+                feats.append(grams.weighted(texts[-1], idf))
         if not feats:
             return
         directions = latent_directions(feats, grams.size, cfg.rank)
-        vectors = unit(np.stack([x @ directions[at] for at, x in feats]))
+        vectors = vectors_of(texts, feats, directions)
         buffer = io.BytesIO()
         np.savez_compressed(buffer, directions=directions, vectors=vectors, labels=np.array(quality, dtype=np.float64))
         yield pa.RecordBatch.from_arrays([pa.array([buffer.getvalue()], pa.binary())], ["model"])
 
     fitted = sample.mapInArrow(run, "model binary").first()
     if fitted is None:
-        return QualityModel(idf, np.zeros((grams.size, 1), np.float32), np.zeros((0, 1), np.float32), np.zeros(0), cfg)
+        return QualityModel(idf, np.zeros((grams.size, 1), np.float32), np.zeros((0, 3), np.float32), np.zeros(0), cfg)
     m = np.load(io.BytesIO(bytes(fitted["model"])))
     return QualityModel(idf, m["directions"], m["vectors"], m["labels"], cfg)
 
