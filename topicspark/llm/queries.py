@@ -5,11 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import langid, packing, quality, simhash, token_cache, warc
+from . import cws, langid, packing, quality, simhash, token_cache, warc
 from .common import crc_mod, scratch, table
 from .encode import default_tokenizer
 
 
+def op1_weighted_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cws.fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op2_warc_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch(spark, "archives")
     warc.write_archives(table(spark, sf_dir, "pages"), path)
@@ -43,7 +47,7 @@ def op10_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op8_token_counts, op10_simhash_pigeonring)}
+    return {f.__name__: f for f in (op1_weighted_sampling, op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op8_token_counts, op10_simhash_pigeonring)}
 
 
 def oracle_sql() -> dict[str, str]:
