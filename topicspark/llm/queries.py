@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cws, decontam, langid, packing, quality, simhash, token_cache, warc
+from . import cws, decontam, langid, packing, quality, simhash, suffix_index, token_cache, warc
 from .common import crc_mod, scratch, table
 from .encode import default_tokenizer
 
@@ -46,12 +46,17 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_cache.count_tokens(table(spark, sf_dir, "documents"), scratch(spark, "token-cache"), default_tokenizer())
 
 
+def op9_suffix_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = suffix_index.remove_repeats(table(spark, sf_dir, "documents"))
+    return rows.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op10_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_weighted_sampling, op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op7_benchmark_windows, op8_token_counts, op10_simhash_pigeonring)}
+    return {f.__name__: f for f in (op1_weighted_sampling, op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op7_benchmark_windows, op8_token_counts, op9_suffix_levels, op10_simhash_pigeonring)}
 
 
 def oracle_sql() -> dict[str, str]:
