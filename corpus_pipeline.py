@@ -1,20 +1,89 @@
-"""The corpus pipeline: each stage's result is written as Parquet and read again as the next one's documents."""
+"""The corpus pipeline: each stage's result is written as Parquet and read again as the next one's documents.
+
+Every stage takes all that its predecessor kept. All but the last return the columns of documents.
+Defined cases: null texts are rejected by language ID; an empty table passes through as an empty table;
+repeated ids are judged row by row, and of rows with one id and one fingerprint one stays; columns
+besides those of documents pass through untouched until the last stage.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from topicspark.llm import decontam, langid, packing, simhash, suffix_index
+from topicspark.llm.common import crc_mod, scratch, table
+from topicspark.llm.encode import default_tokenizer
+
+#: Documents whose language is less sure than this go, as do those without a letter.
+LEAST_SCORE = 0.5
+
+
+def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Language ID: documents without a letter, or of no language that is at least half sure, go."""
+    model = langid.train(docs.where(crc_mod("doc_id", 4) != 2).select("doc_id", "text", "lang"))
+    judged = langid.identify(docs.withColumn("_text", F.col("text")), model, "_text")
+    return judged.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """SimHash near-dedup: of each group the document with the least id stays.
+
+    Rows that are no representative are a small table of ids next to the documents; rows that repeat an id
+    within a group are settled by text.
+    """
+    found = simhash.near_duplicates(docs.select("doc_id", "text"))
+    stay = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("n"))
+    kept = docs.join(stay.hint("shuffle_merge"), docs["doc_id"].eqNullSafe(stay["doc_id"])).drop(stay["doc_id"])
+    single = kept.where("n = 1").select(*docs.columns)
+    several = kept.where("n > 1").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
+    return single.unionByName(several)
+
+
+def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Suffix-array dedup: repeated passages leave the texts; a text that was nothing else goes.
+
+    Cut characters at the edge of a removed passage go too. n_chars follows the text.
+    """
+    left = suffix_index.remove_repeats(docs.select("doc_id", "text")).where("n_removed > 0")
+
+    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([k.as_py().decode("utf-8", "ignore") for k in b.column(1)], pa.string())], ["changed_id", "new_text"])
+
+    changed = left.select("doc_id", "kept").mapInArrow(decode, "changed_id long, new_text string")
+    joined = docs.join(changed.hint("shuffle_merge"), docs["doc_id"] == changed["changed_id"], "left")
+    text = F.coalesce("new_text", "text")
+    out = joined.where(F.col("changed_id").isNull() | (F.trim("new_text") != "")).withColumn("text", text)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.when(F.col("changed_id").isNull(), F.col("n_chars")).otherwise(F.char_length("text").cast("long")))
+    return out.select(*docs.columns)
+
+
+def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Benchmark decontamination: documents that hold a benchmark item go."""
+    return decontam.drop_contaminated(docs, table(spark, sf_dir, "benchmark"))
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Best-fit packing into sequences of 1024 tokens."""
+    packed = packing.pack_documents(docs, default_tokenizer())
+    return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
-from topicspark.llm.common import scratch, table
 
-STAGES: list = []
+STAGES = [("language_id", identify_language), ("simhash_near_dedup", drop_near_duplicates), ("suffix_array_dedup", remove_repeated_passages), ("benchmark_decontamination", decontaminate), ("best_fit_packing", pack)]
 
+#: Tokenizer ids and XXH64 are out of SQL's reach; tests/llm/test_pipeline.py holds run() against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES:
+    for name, stage in STAGES[:-1]:
         path = scratch(spark, f"stage-{name}")
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
-    return docs
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cws, decontam, langid, packing, quality, simhash, suffix_index, token_cache, warc
+from . import cws, decontam, langid, mlm, packing, quality, simhash, suffix_index, token_cache, warc
 from .common import crc_mod, scratch, table
 from .encode import default_tokenizer
 
@@ -38,6 +38,10 @@ def op5_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(docs, model).select("doc_id", "held_out", "score", "predicted")
 
 
+def op6_masked_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mlm.pseudo_likelihood(table(spark, sf_dir, "documents"))
+
+
 def op7_benchmark_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -56,7 +60,7 @@ def op10_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_weighted_sampling, op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op7_benchmark_windows, op8_token_counts, op9_suffix_levels, op10_simhash_pigeonring)}
+    return {f.__name__: f for f in (op1_weighted_sampling, op2_warc_revisits, op3_best_fit_packing, op4_language_id, op5_quality_neighbours, op6_masked_likelihood, op7_benchmark_windows, op8_token_counts, op9_suffix_levels, op10_simhash_pigeonring)}
 
 
 def oracle_sql() -> dict[str, str]:
