@@ -125,7 +125,8 @@ def train(labelled: DataFrame, cfg: LangConfig | None = None) -> LangModel:
     picked = picked.groupBy("doc_id").agg(F.first("lang").alias("picked"))
     share = cfg.calibration / (cfg.per_language + cfg.calibration)
     held = F.pmod(F.xxhash64("doc_id", F.lit("calibration")), F.lit(1000)) < int(1000 * share)
-    sample = labelled.join(picked, "doc_id").select("text", "lang", held.alias("held")).coalesce(1)
+    # the picked ids are at most per_language + calibration a language
+    sample = labelled.join(F.broadcast(picked), "doc_id").select("text", "lang", held.alias("held")).repartition(1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = [r for b in batches for r in b.to_pylist()]

@@ -70,10 +70,14 @@ def inverse_document_frequencies(texts: DataFrame, grams: NGrams) -> np.ndarray:
 def bounded_sample(keys: DataFrame, by: str, per_group: int) -> DataFrame:
     """(doc_id, `by`) -> at most per_group rows of each value of `by`, the least by a hash of the id.
 
-    Only ids and labels take part; Spark keeps per_group rows a task before the shuffle. Spread a value
-    that a third of the rows share by that partial limit, not by its key.
+    Only ids and labels take part. The values of `by` are few (they are the classes of a model); their
+    counts set a bar on the hash under which about three times the wanted rows lie, so a value that most
+    rows share sends no more rows to its task than any other.
     """
     from pyspark.sql import Window as W
 
-    order = W.partitionBy(by).orderBy(F.xxhash64("doc_id"), "doc_id")
-    return keys.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_group).drop("rank")
+    h = F.shiftrightunsigned(F.xxhash64("doc_id"), 1)
+    counts = keys.groupBy(by).agg(F.count("*").alias("n"))
+    near = keys.withColumn("h", h).join(F.broadcast(counts), by).where(F.col("h") < F.least(F.lit(1.0), 3.0 * per_group / F.col("n")) * float(1 << 63))
+    rank = F.row_number().over(W.partitionBy(by).orderBy("h", "doc_id"))
+    return near.withColumn("rank", rank).where(F.col("rank") <= per_group).select("doc_id", by)

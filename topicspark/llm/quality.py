@@ -110,7 +110,8 @@ def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig | None = None)
     idf = inverse_document_frequencies(docs.select("text"), grams)
     known = labels.where("quality in (0, 1)").select("doc_id", F.col("quality").cast("int").alias("quality"))
     picked = bounded_sample(known, "quality", cfg.per_label).groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    sample = docs.select("doc_id", "text").join(picked, "doc_id").select("text", "quality").coalesce(1)
+    # the picked ids are at most per_label a label
+    sample = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("text", "quality").repartition(1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         feats, quality, texts = [], [], []
