@@ -22,6 +22,11 @@ def sa_cost(length: Column, topics: Column) -> Column:
     return F.least(length, topics)
 
 
+def mh_cost(steps: Column) -> Column:
+    """Proposals that a Metropolis-Hastings sampler makes for a token."""
+    return steps
+
+
 def complexity_ratio(doc_topics: Column, acceptance: Column) -> Column:
     """Traversal of a sparsity-aware sampler over the proposals one accepted draw takes."""
     return doc_topics * acceptance

@@ -1,2 +1,316 @@
+"""Samplers: column forms with exact SQL, kernels in frozen mode against the same SQL, sequential kernels by rows."""
+
+from __future__ import annotations
+
+import time
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..config import TopicConfig
+from ..functions.special import complexity_ratio as ratio_of
+from ..functions.special import mixing_time_bound, sa_cost
+from ..functions.draws import CounterRng
+from ..operators import kernels
+from ..operators import samplers_sql as S
+from ..operators.state import count_rows, doc_topic, flat
+from ..operators.structures import AliasTable
+from ..operators.tokens import band_of, build_vocab, doc_lengths, encode
+from ..plans.engine import EngineConfig, TopicEngine, block_pass, start, totals_of
+from ..plans.engine import doc_pass as engine_doc_pass
+from .base import ALPHA, BETA, CFG, K, base_sql, corpus, dense_sql, model, tok_sql, uniform_sql, weights_sql
+from .model import BAND_SQL
+
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+#: Short and long documents both occur in the small corpus under these.
+SMALL = TopicConfig(topics=K, len_threshold=40, topic_threshold=5)
+
+
+def query(sql: str | None = None):
+    def add(fn):
+        QUERIES[fn.__name__] = fn
+        if sql:
+            ORACLES[fn.__name__] = sql
+        return fn
+
+    return add
+
+
+DENSE = base_sql() + weights_sql() + dense_sql()
+
+
+@query(DENSE + " SELECT doc_id, pos, word_id, topic, new_topic FROM dense")
+def dense_epoch(spark: SparkSession, d: str) -> DataFrame:
+    return S.dense_epoch(model(spark, d).counted(), F.col("v"), CFG, 1)
+
+
+def _state_of(spark: SparkSession, d: str):
+    m = model(spark, d)
+    state = start(m.docs.select("doc_id", "w"), CFG)
+    return m, state, m.vocab.count(), totals_of(state, K)
+
+
+def _compare(m, state: DataFrame) -> DataFrame:
+    new = flat(state).select("doc_id", "pos", F.col("topic").alias("new_topic"))
+    return m.tokens.join(new, ["doc_id", "pos"]).select("doc_id", "pos", "word_id", "topic", "new_topic")
+
+
+@query(DENSE + " SELECT doc_id, pos, word_id, topic, new_topic FROM dense")
+def dense_kernel(spark: SparkSession, d: str) -> DataFrame:
+    """The sequential kernel with frozen counts must equal the column form."""
+    m, state, v, ck = _state_of(spark, d)
+    return _compare(m, block_pass(state, state, CFG, "dense", 1, v, ck, 4, rng="md5", freeze=True))
+
+
+@query(
+    base_sql() + weights_sql()
+    + f" SELECT doc_id, pos, round(sum(CASE WHEN cdk > 0 THEN cdk * phi ELSE 0 END), 9) AS doc_mass, round(sum({ALPHA} * phi), 9) AS prior_mass, round(sum(phi * (cdk + {ALPHA})), 9) AS total FROM wts GROUP BY doc_id, pos"
+)
+def sa_split_mass(spark: SparkSession, d: str) -> DataFrame:
+    m = S.sa_masses(model(spark, d).counted(), F.col("v"), CFG)
+    return m.select("doc_id", "pos", F.round("doc_mass", 9).alias("doc_mass"), F.round("prior_mass", 9).alias("prior_mass"), F.round(F.col("doc_mass") + F.col("prior_mass"), 9).alias("total"))
+
+
+SA_TREE = (
+    base_sql() + weights_sql()
+    + f""", parts AS (SELECT *, sum(CASE WHEN cdk > 0 THEN cdk * phi ELSE 0 END) OVER w AS s, sum({ALPHA} * phi) OVER w AS p FROM wts WINDOW w AS (PARTITION BY doc_id, pos ORDER BY k ROWS UNBOUNDED PRECEDING)),
+    tot AS (SELECT doc_id, pos, max(s) AS dm, max(p) AS pm FROM parts GROUP BY ALL),
+    x AS (SELECT *, {uniform_sql(1, 1)} * (dm + pm) * (1 - 1e-15) AS x FROM parts JOIN tot USING (doc_id, pos))
+    SELECT doc_id, pos, word_id, topic, coalesce(min(CASE WHEN x < dm AND cdk > 0 AND s >= x THEN k END), min(CASE WHEN x >= dm AND p >= x - dm THEN k END)) AS new_topic FROM x GROUP BY ALL"""
+)
+
+
+@query(SA_TREE)
+def sa_tree_sql(spark: SparkSession, d: str) -> DataFrame:
+    return S.sa_tree_epoch(model(spark, d).counted(), F.col("v"), CFG, 1)
+
+
+@query(SA_TREE)
+def sa_tree_kernel(spark: SparkSession, d: str) -> DataFrame:
+    """The tree kernel with frozen counts must equal the column form."""
+    m, state, v, ck = _state_of(spark, d)
+    return _compare(m, block_pass(state, state, CFG, "sa_tree", 1, v, ck, 4, rng="md5", freeze=True))
+
+
+def _sequential(sampler: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        _m, state, v, ck = _state_of(spark, d)
+        out = block_pass(state, state, CFG, sampler, 1, v, ck, 4, rng="philox", mh_steps=2)
+        return flat(out)
+
+    run.__name__ = f"{sampler}_epoch"
+    return run
+
+
+for _name in ("sa_alias", "sa_tree", "mh_interleaved"):
+    QUERIES[f"{_name}_epoch"] = _sequential(_name)
+
+
+@query(
+    f"WITH {tok_sql('docs')}, len AS (SELECT doc_id, count(*) AS length FROM tok GROUP BY ALL), c AS (SELECT least(length, 1000) AS cap, length FROM len WHERE length <= 600)"
+    " SELECT CASE WHEN cap <= 256 THEN 1 ELSE 2 END AS entry_bytes, count(*) AS docs, sum(2 * cap * CASE WHEN cap <= 256 THEN 1 ELSE 2 END)::BIGINT AS index_bytes FROM c GROUP BY ALL"
+)
+def index_width_bytes(spark: SparkSession, d: str) -> DataFrame:
+    """Memory of the index and position arrays over short documents, 1000 topics."""
+    cap = F.least("length", F.lit(1000))
+    wide = F.when(cap <= 256, 1).otherwise(2)
+    return doc_lengths(corpus(spark, d, "docs")).where("length <= 600").groupBy(wide.alias("entry_bytes")).agg(F.count("*").alias("docs"), F.sum(cap * 2 * wide).cast("long").alias("index_bytes"))
+
+
+@query(
+    base_sql() + weights_sql()
+    + f""", p AS (SELECT doc_id, pos, topic, k, phi * (cdk + {ALPHA}) AS p FROM wts), c AS (SELECT doc_id, pos, topic, floor({uniform_sql(1, 10)} * {K})::INT AS candidate FROM z)
+    SELECT c.doc_id, c.pos, c.topic, candidate, ({uniform_sql(1, 11, 'c')} <= least(1.0, n.p / o.p))::INT AS accepted, CASE WHEN {uniform_sql(1, 11, 'c')} <= least(1.0, n.p / o.p) THEN candidate ELSE c.topic END AS new_topic
+    FROM c JOIN p n ON n.doc_id = c.doc_id AND n.pos = c.pos AND n.k = candidate JOIN p o ON o.doc_id = c.doc_id AND o.pos = c.pos AND o.k = c.topic"""
+)
+def mh_step_accept(spark: SparkSession, d: str) -> DataFrame:
+    return S.mh_chain(model(spark, d).counted(), F.col("v"), CFG, 1)
+
+
+def _doc_candidate_sql(epoch: int, i: int) -> str:
+    return f"CASE WHEN {uniform_sql(epoch, 400 + 2 * i, 't')} * (length + {K} * {ALPHA}) < length THEN zs[floor({uniform_sql(epoch, 401 + 2 * i, 't')} * length)::INT + 1] ELSE floor({uniform_sql(epoch, 401 + 2 * i, 't')} * {K})::INT END"
+
+
+PRIMED = base_sql() + f""", lists AS (SELECT doc_id, list(topic ORDER BY pos) AS zs FROM z GROUP BY ALL),
+    primed AS (SELECT t.doc_id, t.pos, t.word_id, t.topic, {_doc_candidate_sql(0, 0)} AS c0, {_doc_candidate_sql(0, 1)} AS c1 FROM z t JOIN len USING (doc_id) JOIN lists USING (doc_id))"""
+
+
+def _primed(m) -> DataFrame:
+    rows = m.docs.select("doc_id", "z", F.size("z").alias("length"))
+    return S.prime(m.counted().join(rows, "doc_id"), CFG)
+
+
+@query(PRIMED + " SELECT doc_id, pos, c0, c1 FROM primed")
+def doc_proposals(spark: SparkSession, d: str) -> DataFrame:
+    m = model(spark, d)
+    rows = S.prime(m.tokens.join(m.docs.select("doc_id", "z", F.size("z").alias("length")), "doc_id"), CFG)
+    return rows.select("doc_id", "pos", F.get("candidates", F.lit(0)).alias("c0"), F.get("candidates", F.lit(1)).alias("c1"))
+
+
+WORD_CDF = f""", ks AS (SELECT unnest(range({K}))::INT AS k),
+    ww AS (SELECT w.word_id, k, (coalesce(cw.n, 0) + {BETA}) / (coalesce(ck.n, 0) + v.v * {BETA}) AS phi FROM (SELECT DISTINCT word_id FROM z) w CROSS JOIN ks CROSS JOIN v LEFT JOIN cw ON cw.word_id = w.word_id AND cw.topic = k LEFT JOIN ck ON ck.topic = k),
+    cdf AS (SELECT *, sum(phi) OVER (PARTITION BY word_id ORDER BY k ROWS UNBOUNDED PRECEDING) AS s FROM ww), mass AS (SELECT word_id, max(s) AS total FROM cdf GROUP BY ALL)"""
+
+
+def _word_draw_sql(epoch: int, i: int, rows: str) -> str:
+    return f"(SELECT t.doc_id, t.pos, min(k) AS c{i} FROM {rows} t JOIN cdf USING (word_id) JOIN mass USING (word_id) WHERE s >= {uniform_sql(epoch, 200 + i, 't')} * total * (1 - 1e-15) GROUP BY ALL)"
+
+
+@query(base_sql() + WORD_CDF + f" SELECT doc_id, pos, c0, c1 FROM {_word_draw_sql(1, 0, 'z')} JOIN {_word_draw_sql(1, 1, 'z')} USING (doc_id, pos)")
+def word_proposals(spark: SparkSession, d: str) -> DataFrame:
+    rows = model(spark, d).counted().withColumn("pw", S.word_weights(F.col("v"), CFG))
+    return rows.select("doc_id", "pos", *[S.word_proposal(F.col("pw"), CFG, 1, str(200 + i)).alias(f"c{i}") for i in range(2)])
+
+
+WORD_PASS = (
+    PRIMED + WORD_CDF
+    + f""", first AS (SELECT p.*, CASE WHEN {uniform_sql(1, 100, 'p')} <= least(1.0, n.phi / o.phi) THEN c0 ELSE p.topic END AS t0, ({uniform_sql(1, 100, 'p')} <= least(1.0, n.phi / o.phi))::INT AS a0
+        FROM primed p JOIN ww n ON n.word_id = p.word_id AND n.k = c0 JOIN ww o ON o.word_id = p.word_id AND o.k = p.topic),
+    wp AS (SELECT f.doc_id, f.pos, f.word_id, f.topic, 2 AS proposed, a0 + ({uniform_sql(1, 101, 'f')} <= least(1.0, n.phi / o.phi))::INT AS accepted,
+        CASE WHEN {uniform_sql(1, 101, 'f')} <= least(1.0, n.phi / o.phi) THEN c1 ELSE t0 END AS new_topic FROM first f JOIN ww n ON n.word_id = f.word_id AND n.k = c1 JOIN ww o ON o.word_id = f.word_id AND o.k = t0),
+    wc AS (SELECT doc_id, pos, c0, c1 FROM {_word_draw_sql(1, 0, 'z')} JOIN {_word_draw_sql(1, 1, 'z')} USING (doc_id, pos))"""
+)
+
+
+def _word_pass(m) -> DataFrame:
+    return S.word_pass(_primed(m), F.col("v"), CFG, 1, 2)
+
+
+@query(WORD_PASS + " SELECT doc_id, pos, topic, new_topic, proposed, accepted, c0, c1 FROM wp JOIN wc USING (doc_id, pos)")
+def word_pass(spark: SparkSession, d: str) -> DataFrame:
+    rows = _word_pass(model(spark, d))
+    return rows.select("doc_id", "pos", "topic", "new_topic", "proposed", "accepted", F.get("candidates", F.lit(0)).alias("c0"), F.get("candidates", F.lit(1)).alias("c1"))
+
+
+@query(WORD_PASS + " SELECT doc_id, pos, word_id, topic, new_topic FROM wp")
+def word_pass_kernel(spark: SparkSession, d: str) -> DataFrame:
+    """The kernel's word pass under the same draws must equal the column form."""
+    m, state, v, ck = _state_of(spark, d)
+    return _compare(m, block_pass(state, state, CFG, "word_pass", 1, v, ck, 4, rng="md5", generate=2))
+
+
+DOC_PASS = (
+    WORD_PASS
+    + f""", cd2 AS (SELECT doc_id, new_topic AS topic, count(*) AS n FROM wp GROUP BY ALL),
+    g AS (SELECT wp.doc_id, wp.pos, wp.new_topic AS s, c0, c1 FROM wp JOIN wc USING (doc_id, pos)),
+    d0 AS (SELECT g.*, {uniform_sql(1, 300, 'g')} <= least(1.0, (coalesce(n.n, 0) + {ALPHA}) / (coalesce(o.n, 0) + {ALPHA})) AS ok FROM g LEFT JOIN cd2 n ON n.doc_id = g.doc_id AND n.topic = c0 LEFT JOIN cd2 o ON o.doc_id = g.doc_id AND o.topic = s),
+    d1 AS (SELECT doc_id, pos, s, c1, ok::INT AS a0, CASE WHEN ok THEN c0 ELSE s END AS t0 FROM d0),
+    d2 AS (SELECT d1.*, {uniform_sql(1, 301, 'd1')} <= least(1.0, (coalesce(n.n, 0) + {ALPHA}) / (coalesce(o.n, 0) + {ALPHA})) AS ok FROM d1 LEFT JOIN cd2 n ON n.doc_id = d1.doc_id AND n.topic = c1 LEFT JOIN cd2 o ON o.doc_id = d1.doc_id AND o.topic = t0)
+    SELECT doc_id, pos, s AS topic, CASE WHEN ok THEN c1 ELSE t0 END AS new_topic, 2 AS proposed, a0 + ok::INT AS accepted FROM d2"""
+)
+
+
+@query(DOC_PASS)
+def doc_pass(spark: SparkSession, d: str) -> DataFrame:
+    """After the word pass: document counts from the new assignments, word candidates settled."""
+    w = _word_pass(model(spark, d)).select("doc_id", "pos", F.col("new_topic").alias("topic"), "candidates")
+    rows = w.join(count_rows(doc_topic(w), "doc_id", K, "cd"), "doc_id")
+    return S.doc_pass(rows, CFG, 1).select("doc_id", "pos", "topic", "new_topic", "proposed", "accepted")
+
+
+@query(DOC_PASS.rpartition("SELECT")[0] + "SELECT doc_id, pos, CASE WHEN ok THEN c1 ELSE t0 END AS new_topic FROM d2")
+def doc_pass_kernel(spark: SparkSession, d: str) -> DataFrame:
+    _m, state, v, ck = _state_of(spark, d)
+    after = block_pass(state, state, CFG, "word_pass", 1, v, ck, 4, rng="md5", generate=2)
+    return flat(engine_doc_pass(after, CFG, 1, "md5", 2, ck, v)).select("doc_id", "pos", F.col("topic").alias("new_topic"))
+
+
+@query(base_sql() + " SELECT word_id, count(*) AS tokens, sum(topic)::BIGINT AS topic_sum, 0::BIGINT AS missing FROM z GROUP BY ALL")
+def two_layouts_agree(spark: SparkSession, d: str) -> DataFrame:
+    """Word-major and document-major layouts hold the same tokens; (doc_id, pos) links them."""
+    m = model(spark, d)
+    word_major = m.tokens.repartition("word_id").sortWithinPartitions("word_id", "doc_id", "pos").select("word_id", "doc_id", "pos", "topic")
+    back = word_major.join(m.tokens.select("doc_id", "pos", F.col("word_id").alias("w2"), F.col("topic").alias("t2")), ["doc_id", "pos"], "left")
+    off = F.when((F.col("w2") == F.col("word_id")) & (F.col("t2") == F.col("topic")), 0).otherwise(1)
+    return back.groupBy("word_id").agg(F.count("*").alias("tokens"), F.sum("topic").cast("long").alias("topic_sum"), F.sum(off).cast("long").alias("missing"))
+
+
+@query(base_sql() + WORD_CDF + " SELECT word_id, k AS topic, round(phi / total, 9) AS p FROM ww JOIN mass USING (word_id)")
+def global_alias_mass(spark: SparkSession, d: str) -> DataFrame:
+    """Law of an alias table built from the global count row of each word: what the table would draw."""
+    m = model(spark, d)
+    rows = count_rows(m.cw, "word_id", K, "cw").crossJoin(F.broadcast(m.counted().select("ck").limit(1))).crossJoin(F.broadcast(m.size))
+
+    def build(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            out = []
+            for w, cw, ck, v in zip(b["word_id"], b["cw"], b["ck"], b["v"], strict=True):
+                p = AliasTable((np.asarray(cw) + BETA) / (np.asarray(ck) + v * BETA)).probabilities()
+                out += [(w, k, round(float(x), 9)) for k, x in enumerate(p)]
+            yield pd.DataFrame(out, columns=["word_id", "topic", "p"])
+
+    return rows.mapInPandas(build, "word_id int, topic int, p double")
+
+
+@query(f"WITH {tok_sql('suppliers')}, len AS (SELECT doc_id, count(*) AS length FROM tok GROUP BY ALL) SELECT doc_id, length, CASE WHEN length <= 600 THEN 'sa' ELSE 'mh' END AS many_topics, 'sa' AS few_topics, CASE WHEN length < 600 THEN 'sa' ELSE 'mh' END AS exclusive FROM len")
+def route_documents(spark: SparkSession, d: str) -> DataFrame:
+    n = F.col("length")
+    strict = TopicConfig(topics=1000, inclusive=False)
+    return doc_lengths(corpus(spark, d, "suppliers")).select("doc_id", "length", S.route(n, TopicConfig(topics=1000)).alias("many_topics"), S.route(n, TopicConfig(topics=600)).alias("few_topics"), S.route(n, strict).alias("exclusive"))
+
+
+_PASSES = [(1, 1000, 400), (2, 800, 800), (3, 600, 300), (4, 500, 0), (5, 0, 0), (6, 900, 299)]
+_PASS_VALUES = ", ".join(map(str, _PASSES))
+
+
+@query(f"SELECT pass::INT AS pass, proposed::BIGINT AS proposed, accepted::BIGINT AS accepted, (CASE WHEN accepted <= 0 THEN 16 ELSE least(16, ceil(proposed / accepted)) END)::INT AS steps FROM (VALUES {_PASS_VALUES}) t(pass, proposed, accepted)")
+def mh_step_schedule(spark: SparkSession, d: str) -> DataFrame:
+    return S.step_schedule(spark.createDataFrame(_PASSES, "pass int, proposed long, accepted long"), 16)
+
+
+@query()
+def hybrid_epoch(spark: SparkSession, d: str) -> DataFrame:
+    m = model(spark, d)
+    engine = TopicEngine(SMALL, EngineConfig(sampler="hybrid", blocks=4))
+    return flat(engine.fit(m.docs.select("doc_id", "w"), 1))
+
+
+@query(
+    WORD_PASS
+    + f""", acc AS (SELECT doc_id, sum(accepted) / sum(proposed) AS pi FROM wp GROUP BY ALL), kd AS (SELECT doc_id, count(*) AS k_d FROM cd GROUP BY ALL)
+    SELECT doc_id, length, k_d, least(length, {K}) AS sa_cost, round(pi, 9) AS acceptance, round(k_d * pi, 6) AS lambda FROM acc JOIN kd USING (doc_id) JOIN len USING (doc_id)"""
+)
+def complexity_ratio(spark: SparkSession, d: str) -> DataFrame:
+    m = model(spark, d)
+    pi = _word_pass(m).groupBy("doc_id").agg((F.sum("accepted") / F.sum("proposed")).alias("pi"), F.count("*").alias("length"))
+    kd = m.cd.groupBy("doc_id").agg(F.count("*").alias("k_d"))
+    return pi.join(kd, "doc_id").select("doc_id", "length", "k_d", sa_cost(F.col("length"), F.lit(K).cast("long")).alias("sa_cost"), F.round("pi", 9).alias("acceptance"), F.round(ratio_of(F.col("k_d"), F.col("pi")), 6).alias("lambda"))
+
+
+@query("SELECT eps, pi_min, gap, round(ln(1.0 / (eps * pi_min)) / gap, 6) AS bound FROM (VALUES (0.25::DOUBLE, 0.1::DOUBLE, 0.5::DOUBLE), (0.01, 0.05, 0.2), (0.25, 0.25, 1.0)) t(eps, pi_min, gap)")
+def mixing_bound(spark: SparkSession, d: str) -> DataFrame:
+    rows = spark.createDataFrame([(0.25, 0.1, 0.5), (0.01, 0.05, 0.2), (0.25, 0.25, 1.0)], "eps double, pi_min double, gap double")
+    return rows.withColumn("bound", F.round(mixing_time_bound(F.col("eps"), F.col("pi_min"), F.col("gap")), 6))
+
+
+@query()
+def calibration_table(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds and operations of a tree epoch and of a two-pass epoch by length band: where to set the threshold."""
+    return calibrate_threshold(spark, corpus(spark, d, "docs"), topics=20)
+
+
+def calibrate_threshold(spark: SparkSession, words: DataFrame, topics: int, share: float = 0.05) -> DataFrame:
+    """Measure both samplers by band on a sample of the documents; the sample is what calibration is."""
+    picked = words.where(F.pmod(F.xxhash64("doc_id"), F.lit(10_000)) < int(share * 10_000))
+    docs = encode(picked, build_vocab(picked)).select("doc_id", "w", band_of(F.size("w")).alias("band")).collect()
+    cfg, rows = TopicConfig(topics=topics), []
+    for band in sorted({r["band"] for r in docs}):
+        own = [r for r in docs if r["band"] == band]
+        for name in ("sa_tree", "mh_twopass"):
+            rng = CounterRng(cfg.seed, "philox")
+            z = [[rng.topic(r["doc_id"], i, topics) for i in range(len(r["w"]))] for r in own]
+            b = kernels.block_of([r["doc_id"] for r in own], [r["w"] for r in own], z, len({w for r in own for w in r["w"]}), topics)
+            began = time.perf_counter()
+            if name == "sa_tree":
+                kernels.sa_tree(b, cfg, 1, rng)
+            else:
+                kernels.mh_twopass(b, cfg, 1, rng, S.StepController(cfg.mh_init, cfg.max_steps))
+            rows.append((int(band), name, len(own), sum(len(r["w"]) for r in own), time.perf_counter() - began, int(b.ops["traversed"]), int(b.ops["proposals"])))
+    return spark.createDataFrame(rows, "band int, sampler string, docs long, tokens long, seconds double, traversed long, proposals long")
+
+
+__all__ = ["BAND_SQL", "ORACLES", "QUERIES", "SMALL", "calibrate_threshold"]
