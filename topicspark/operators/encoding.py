@@ -60,7 +60,7 @@ def csr_size(nnz: Column) -> Column:
 
 def encode_rows(rows: DataFrame, topics: int) -> DataFrame:
     """(word_id, topic, n) -> (word_id, payload)."""
-    packed = rows.groupBy("word_id").agg(F.array_sort(F.collect_list(F.struct(F.col("topic").cast("int"), F.col("n").cast("long")))).alias("row"))
+    packed = rows.groupBy("word_id").agg(F.array_sort(F.collect_list(F.struct(F.col("topic").cast("int").alias("topic"), F.col("n").cast("long").alias("n")))).alias("row"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
