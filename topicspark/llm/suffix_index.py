@@ -12,8 +12,8 @@ that a merge-scan for long matches asks of the order (fingerprint order stands i
 
 Merge-scan. In sorted order, an entry whose (a, k) stood before repeats it as a whole: all its windows go.
 Of the others, an entry whose `a` is alone has no window anywhere else. What remains, entries with one `a`
-but other bytes around it (the edges of shared passages) and entries that repeat themselves, is settled by
-the hash of each single window. Hashes have 64 bits.
+but other bytes around it (the edges of shared passages) and entries that repeat themselves, is settled
+window by window: their bytes meet by value, and only those. Hashes have 64 bits.
 
 Family. `SuffixIndex` keeps levels of sorted arrays in a folder: a batch gets its own array, is
 merge-scanned against all levels, and is added; while two levels are of about one size they merge into one of
@@ -39,7 +39,8 @@ from pyspark.sql import functions as F
 
 from .common import drop_path, materialise, scratch, text_or_empty
 
-RUNS = "a long, k long, doc long, at int, windows int, again boolean"
+#: place: the run's start << 32 | its windows << 1 | whether its value stands in it twice.
+RUNS = "a long, k long, doc long, place long"
 SPANS = "doc long, at int, windows int"
 _BASE = 0x9E3779B97F4A7C15 | 1
 _BYTE = np.random.default_rng(0x5EED).integers(0, 1 << 64, 256, dtype=np.uint64) | np.uint64(1)
@@ -51,6 +52,8 @@ class SuffixConfig:
     gram: int = 32
     #: Most bits of the broadcast filter of shared values (16 MB).
     filter_bits: int = 27
+    #: Values with more shared entries than this are settled window by window.
+    frequent: int = 100_000
 
     @property
     def grams(self) -> int:
@@ -153,7 +156,8 @@ def suffix_runs(docs: DataFrame, cfg: SuffixConfig) -> DataFrame:
 
     def emit(parts: list, ids: list) -> pa.RecordBatch:
         a, k, at, n, again = (np.concatenate(x) for x in zip(*parts, strict=True))
-        return pa.RecordBatch.from_arrays([_long(a), _long(k), pa.array(np.concatenate(ids)), pa.array(at.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(again)], ["a", "k", "doc", "at", "windows", "again"])
+        place = at.astype(np.int64) << 32 | n.astype(np.int64) << 1 | again
+        return pa.RecordBatch.from_arrays([_long(a), _long(k), pa.array(np.concatenate(ids)), pa.array(place)], ["a", "k", "doc", "place"])
 
     return docs.mapInArrow(run, RUNS)
 
@@ -166,83 +170,167 @@ def merge_scan(entries: DataFrame) -> DataFrame:
     time but no memory.
     """
     group = W.partitionBy("a")
-    same = W.partitionBy("a", "k").orderBy(F.col("old").desc(), "doc", "at")
-    return entries.withColumn("whole", F.row_number().over(same) > 1).withColumn("shared", (F.min("k").over(group) != F.max("k").over(group)) | F.col("again"))
+    same = W.partitionBy("a", "k").orderBy(F.col("old").desc(), "doc", "place")
+    again = F.col("place").bitwiseAND(F.lit(1)) == 1
+    return entries.withColumn("whole", F.row_number().over(same) > 1).withColumn("shared", (F.min("k").over(group) != F.max("k").over(group)) | again)
 
 
 def _filter_of(shared: DataFrame, bits: int) -> np.ndarray:
-    """Bits of the shared values, in 64-bit words: at most 2**(bits - 6) rows reach the driver."""
-    words = shared.select(F.expr(f"shiftright(a & {(1 << bits) - 1}L, 6)").alias("word"), F.expr("shiftleft(1L, cast(a & 63L as int))").alias("bit"))
+    """Bits of the shared entries, in 64-bit words: at most 2**(bits - 6) rows reach the driver."""
+    spot = f"((k ^ doc ^ shiftleft(shiftright(place, 32), 9)) & {(1 << bits) - 1}L)"
+    words = shared.select(F.expr(f"shiftright({spot}, 6)").alias("word"), F.expr(f"shiftleft(1L, cast({spot} & 63L as int))").alias("bit"))
     table = words.groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
     out = np.zeros(1 << (bits - 6), dtype=np.uint64)
     out[table.column("word").to_numpy()] = table.column("bits").to_numpy().view(np.uint64)
     return out
 
 
-def single_windows(docs: DataFrame, gate: Callable[[np.ndarray, list | None], np.ndarray], cfg: SuffixConfig) -> DataFrame:
-    """Windows of the runs that `gate` lets through: hash, doc, at; hash null: a stretch that repeats within its text."""
+Gate = Callable[[np.ndarray, np.ndarray, int, np.ndarray, "list | None"], np.ndarray]
+
+
+def _passing(b: pa.RecordBatch, gate: Gate, cfg: SuffixConfig) -> Iterator[tuple]:
+    """(doc, bytes, hashes, a, at, windows) of each text's runs that the gate lets through."""
+    owns = b.column(2).to_pylist() if b.num_columns > 2 else [None] * b.num_rows
+    for doc, data, own in zip(b.column(0).to_pylist(), _bytes_of(b.column(1)), owns, strict=True):
+        found = runs_of(data, cfg)
+        if found is None:
+            continue
+        a, k, at, n, _again, roll = found
+        go = np.flatnonzero(gate(a, k, doc, at, own))
+        if len(go):
+            yield doc, data, roll, a[go], at[go], n[go]
+
+
+def _stretches(places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and lengths of runs of consecutive ascending numbers."""
+    if not len(places):
+        return places, places
+    starts = np.concatenate([[0], np.flatnonzero(np.diff(places) != 1) + 1])
+    return places[starts], np.diff(np.append(starts, len(places)))
+
+
+def shared_regions(docs: DataFrame, gate: Gate, cfg: SuffixConfig) -> DataFrame:
+    """The bytes that the windows of each passing run span: a, doc, at, region."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            values = b.column(2).to_pylist() if b.num_columns > 2 else [None] * b.num_rows
-            hashes, doc_of, places, lengths, nulls, pending = [], [], [], [], [], 0
-            for doc, data, own in zip(b.column(0).to_pylist(), _bytes_of(b.column(1)), values, strict=True):
-                found = runs_of(data, cfg)
-                if found is None:
-                    continue
-                a, _k, at, n, again, roll = found
-                go = np.flatnonzero(gate(a, own) | again)
-                if not len(go):
-                    continue
-                total = int(n[go].sum())
-                s = np.arange(total) - np.repeat(np.cumsum(n[go]) - n[go], n[go]) + np.repeat(at[go], n[go])
-                h = roll.at(s, cfg.length)
-                _u, first = np.unique(h, return_index=True)
-                later = np.ones(total, dtype=bool)
-                later[first] = False
-                gone = s[later]
-                cuts = np.concatenate([[0], np.flatnonzero(np.diff(gone) != 1) + 1]) if len(gone) else np.empty(0, np.int64)
-                for hs, ss, ls, null in ((h[first], s[first], np.ones(len(first), np.int64), False), (np.zeros(len(cuts), np.uint64), gone[cuts], np.diff(np.append(cuts, len(gone))), True)):
-                    hashes.append(hs), places.append(ss), lengths.append(ls), doc_of.append(np.full(len(ss), doc, np.int64)), nulls.append(np.full(len(ss), null))
-                    pending += len(ss)
-                if pending > 200_000:
-                    yield emit(hashes, doc_of, places, lengths, nulls)
-                    hashes, doc_of, places, lengths, nulls, pending = [], [], [], [], [], 0
-            if hashes:
-                yield emit(hashes, doc_of, places, lengths, nulls)
+            values, ids, places, regions, size = [], [], [], [], 0
+            for doc, data, _roll, a, at, n in _passing(b, gate, cfg):
+                raw = data.tobytes()
+                values.append(a), places.append(at), ids.append(np.full(len(a), doc, np.int64))
+                regions += [raw[s : s + w - 1 + cfg.length] for s, w in zip(at.tolist(), n.tolist(), strict=True)]
+                size += len(a)
+                if size > 20_000:
+                    yield emit(values, ids, places, regions)
+                    values, ids, places, regions, size = [], [], [], [], 0
+            if size:
+                yield emit(values, ids, places, regions)
+
+    def emit(values, ids, places, regions) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([_long(np.concatenate(values)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places).astype(np.int32)), pa.array(regions, pa.binary())], ["a", "doc", "at", "region"])
+
+    return docs.mapInArrow(run, "a long, doc long, at int, region binary")
+
 
-    def emit(hashes, doc_of, places, lengths, nulls) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(hashes).view(np.int64), mask=np.concatenate(nulls)), pa.array(np.concatenate(doc_of)), pa.array(np.concatenate(places).astype(np.int32)), pa.array(np.concatenate(lengths).astype(np.int32))], ["hash", "doc", "at", "windows"])
+def settle_regions(regions: DataFrame, cfg: SuffixConfig, chunk: int = 20_000) -> DataFrame:
+    """Regions -> SPANS of their windows that stand earlier in a region of the same value.
 
-    return docs.mapInArrow(run, "hash long, doc long, at int, windows int")
+    Regions meet by value, in the order of their documents. A task holds about `chunk` regions, and of a value
+    that goes on beyond them the hashes seen so far; values with very many regions do not come here.
+    """
+    none = np.empty(0, dtype=np.uint64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size, carried = [], 0, (None, none)
+        for b in batches:
+            held.append(b)
+            size += b.num_rows
+            if size >= chunk:
+                out, carried = settle(held, carried)
+                held, size = [], 0
+                yield out
+        if held:
+            yield settle(held, carried)[0]
+
+    def settle(held: list[pa.RecordBatch], carried: tuple) -> tuple[pa.RecordBatch, tuple]:
+        t = pa.Table.from_batches(held).combine_chunks()
+        a, doc, at = (t.column(c).to_numpy() for c in ("a", "doc", "at"))
+        joined = t.column("region").combine_chunks()
+        raw = np.frombuffer(joined.buffers()[2], dtype=np.uint8)
+        ends = np.frombuffer(joined.buffers()[1], dtype=np.int32)[joined.offset : joined.offset + len(joined) + 1].astype(np.int64)
+        base = int(ends[0])
+        roll = Rolling(raw[base : int(ends[-1])])
+        starts, n = ends[:-1] - base, np.diff(ends) - cfg.length + 1
+        first = np.cumsum(n) - n
+        inside = np.arange(int(n.sum())) - np.repeat(first, n)
+        row = np.repeat(np.arange(len(n)), n)
+        h = roll.at(inside + starts[row], cfg.length)
+        # rows are in order, so the first of equal hashes is the earliest
+        order = np.argsort(h, kind="stable")
+        later = np.zeros(len(h), dtype=bool)
+        later[order[1:]] = h[order[1:]] == h[order[:-1]]
+        value, seen = carried
+        if len(seen):
+            own = a[row] == value
+            later[own] |= np.isin(h[own], seen)
+        last = a[-1]
+        tail = h[a[row] == last]
+        seen = np.union1d(seen if value == last else none, tail)
+        gone = np.flatnonzero(later)
+        # consecutive windows of one document make one stretch; a jump of the number keeps documents apart
+        spot, length = _stretches(np.stack([row[gone], at[row[gone]] + inside[gone]])[1] + row[gone].astype(np.int64) * (1 << 32))
+        r = spot >> 32
+        return pa.RecordBatch.from_arrays([pa.array(doc[r]), pa.array((spot & ((1 << 32) - 1)).astype(np.int32)), pa.array(length.astype(np.int32))], ["doc", "at", "windows"]), (last, seen)
+
+    placed = regions.repartition("a").sortWithinPartitions("a", "doc", "at")
+    return placed.mapInArrow(run, SPANS)
+
+
+def single_windows(docs: DataFrame, gate: Gate, cfg: SuffixConfig) -> DataFrame:
+    """Each window of the passing runs: hash, doc, at. For values too frequent to meet in one task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for doc, _data, roll, _a, at, n in _passing(b, gate, cfg):
+                s = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at, n)
+                yield pa.RecordBatch.from_arrays([_long(roll.at(s, cfg.length)), pa.array(np.full(len(s), doc, np.int64)), pa.array(s.astype(np.int32))], ["hash", "doc", "at"])
+
+    return docs.mapInArrow(run, "hash long, doc long, at int")
 
 
-def repeated_spans(docs: DataFrame, entries: DataFrame, earlier: DataFrame | None, cfg: SuffixConfig) -> DataFrame:
+def repeated_spans(docs: DataFrame, scanned: DataFrame, earlier: DataFrame | None, cfg: SuffixConfig) -> DataFrame:
     """(doc, text) of a batch, its entries merge-scanned with those of `earlier` texts -> SPANS of windows that go."""
-    scanned = entries
-    whole = scanned.where("whole and not old").select("doc", "at", "windows")
-    shared = scanned.where("shared and not whole").select("a", "doc").distinct()
-    n = shared.select("a").distinct().count()
+    start, windows = F.expr("cast(shiftright(place, 32) as int)").alias("at"), F.expr("cast(shiftright(place & 4294967295L, 1) as int)").alias("windows")
+    out = scanned.where("whole and not old").select("doc", start, windows)
+    shared = scanned.where("shared and not whole")
+    n = shared.count()
+    if not n:
+        return out
+    frequent = [r["a"] for r in shared.groupBy("a").agg(F.count("*").alias("n")).where(F.col("n") > cfg.frequent).select("a").collect()]  # at most n / frequent
+    hot = np.array(sorted(frequent), dtype=np.int64)
     texts = docs if earlier is None else docs.unionByName(earlier)
-    bits = min(cfg.filter_bits, max(16, (16 * max(n, 1)).bit_length()))
+    bits = min(cfg.filter_bits, max(16, (16 * n).bit_length()))
     if 4 * n <= 1 << bits:
         known = docs.sparkSession.sparkContext.broadcast(_filter_of(shared, bits))
 
-        def gate(a: np.ndarray, _own: list | None) -> np.ndarray:
-            place = a & np.uint64((1 << bits) - 1)
-            return (known.value[place >> np.uint64(6)] >> (place & np.uint64(63)) & np.uint64(1)).astype(bool)
+        def listed(k: np.ndarray, doc: int, at: np.ndarray, _own: list | None) -> np.ndarray:
+            spot = (k.view(np.int64) ^ np.int64(doc) ^ (at.astype(np.int64) << 9)).view(np.uint64) & np.uint64((1 << bits) - 1)
+            return (known.value[spot >> np.uint64(6)] >> (spot & np.uint64(63)) & np.uint64(1)).astype(bool)
 
-    else:  # too many for the filter: each text meets its own shared values by a join
-        texts = texts.join(shared.groupBy("doc").agg(F.collect_list("a").alias("own")), "doc")
+    else:  # too many for the filter: each text meets its own shared entries by a join
+        texts = texts.join(shared.groupBy("doc").agg(F.collect_list(start).alias("own")), "doc")
 
-        def gate(a: np.ndarray, own: list | None) -> np.ndarray:
-            return np.isin(a.view(np.int64), np.array(own or [], dtype=np.int64))
+        def listed(k: np.ndarray, doc: int, at: np.ndarray, own: list | None) -> np.ndarray:
+            return np.isin(at, np.array(own or [], dtype=np.int64))
 
-    single = single_windows(texts, gate, cfg)
-    before = F.lag("doc").over(W.partitionBy("hash").orderBy("doc", "at"))
-    ranked = single.where("hash is not null").select("doc", "at", "windows", before.alias("before")).where("before is not null")
-    inside = single.where("hash is null").select("doc", "at", "windows")
-    return whole.unionByName(ranked.select("doc", "at", "windows")).unionByName(inside)
+    def gate(want_hot: bool) -> Gate:
+        return lambda a, k, doc, at, own: listed(k, doc, at, own) & (np.isin(a.view(np.int64), hot) == want_hot)
+
+    out = out.unionByName(settle_regions(shared_regions(texts, gate(False), cfg), cfg))
+    if len(hot):
+        before = F.lag("doc").over(W.partitionBy("hash").orderBy("doc", "at"))
+        out = out.unionByName(single_windows(texts, gate(True), cfg).withColumn("before", before).where("before is not null").select("doc", "at", F.lit(1).alias("windows")))
+    return out
 
 
 def cut(text: bytes, spans: list[tuple[int, int]], length: int) -> tuple[bytes, int, int]:
@@ -291,7 +379,7 @@ class SuffixIndex:
         return self.spark.read.parquet(f"{self.path}/{level['name']}")
 
     def _write(self, entries: DataFrame, name: str) -> dict:
-        entries.select("a", "k", "doc", "at", "windows", "again").repartition("a").sortWithinPartitions("a", "k", "doc", "at").write.mode("overwrite").parquet(f"{self.path}/{name}")
+        entries.select("a", "k", "doc", "place").repartition("a").sortWithinPartitions("a", "k", "doc", "place").write.mode("overwrite").parquet(f"{self.path}/{name}")
         return {"name": name, "entries": self.spark.read.parquet(f"{self.path}/{name}").count()}
 
     def add(self, docs: DataFrame) -> DataFrame:
