@@ -1,2 +1,81 @@
+"""Streams run to their end, with the SQL of their batch twins where the result is the same table."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions.draws import initial_topic
+from ..operators.state import count_rows, totals_row
+from ..streaming import streams as S
+from .base import ALPHA, BETA, CFG, K, base_sql, model, tok_sql, uniform_sql
+
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    def add(fn):
+        QUERIES[fn.__name__] = fn
+        if sql:
+            ORACLES[fn.__name__] = sql
+        return fn
+
+    return add
+
+
+@query(f"WITH {tok_sql('docs')} SELECT word, count(*) AS d_w FROM tok GROUP BY ALL")
+def stream_word_freq(spark: SparkSession, d: str) -> DataFrame:
+    return S.drain(S.word_frequency(S.stream_table(spark, d, "documents")), "complete", "words")
+
+
+FACTORS = (
+    base_sql()
+    + f""", ks AS (SELECT unnest(range({K}))::INT AS k), f AS (SELECT word, k, (coalesce(cw.n, 0) + {BETA}) / (coalesce(ck.n, 0) + v.v * {BETA}) * {ALPHA} AS x FROM vocab CROSS JOIN ks CROSS JOIN v LEFT JOIN cw ON cw.word_id = vocab.word_id AND cw.topic = k LEFT JOIN ck ON ck.topic = k),
+    r AS (SELECT *, sum(x) OVER (PARTITION BY word ORDER BY k ROWS UNBOUNDED PRECEDING) AS s FROM f), t AS (SELECT word, max(s) AS total FROM r GROUP BY ALL)
+    SELECT doc_id, pos, word, min(k) AS topic FROM tok JOIN r USING (word) JOIN t USING (word) WHERE s >= {uniform_sql(1, 0)} * total * (1 - 1e-15) GROUP BY ALL"""
+)
+
+
+@query(FACTORS)
+def stream_fold_in(spark: SparkSession, d: str) -> DataFrame:
+    """Items as a stream against the factors of the initial state."""
+    m = model(spark, d)
+    rows = count_rows(m.cw, "word_id", K, "cw").crossJoin(F.broadcast(totals_row(m.tokens, K))).crossJoin(F.broadcast(m.size)).join(m.vocab.select("word", "word_id"), "word_id")
+    factors = rows.select("word", F.zip_with("cw", "ck", lambda n, c: (n + BETA) / (c + F.col("v") * BETA)).alias("row"))
+    docs = S.stream_table(spark, d, "benchmark").withColumnRenamed("item_id", "doc_id")
+    return S.drain(S.fold_in(docs, factors, CFG), "append", "fold-in")
+
+
+@query(f"WITH z AS (SELECT user_id, (('0x' || substr(md5('42:0:' || user_id || ':' || event_id || ':0'), 1, 8))::BIGINT % {K})::INT AS topic FROM events), ks AS (SELECT unnest(range({K}))::INT AS topic), u AS (SELECT DISTINCT user_id FROM events), c AS (SELECT user_id, topic, count(*) AS n FROM z GROUP BY ALL) SELECT user_id, topic, coalesce(n, 0) AS n FROM u CROSS JOIN ks LEFT JOIN c USING (user_id, topic)")
+def stream_user_topics(spark: SparkSession, d: str) -> DataFrame:
+    got = S.drain(S.user_topics(S.stream_table(spark, d, "events"), CFG), "update", "users")
+    return got.groupBy("user_id", "topic").agg(F.max("n").alias("n"))  # counts only grow: the last statement of each
+
+
+@query()
+def stream_tumbling(spark: SparkSession, d: str) -> DataFrame:
+    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "tumbling"), "append", "tumbling")
+
+
+@query()
+def stream_sliding(spark: SparkSession, d: str) -> DataFrame:
+    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "sliding"), "append", "sliding")
+
+
+@query()
+def stream_session(spark: SparkSession, d: str) -> DataFrame:
+    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "session"), "append", "session")
+
+
+@query("SELECT DISTINCT event_id, user_id FROM events")
+def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
+    return S.drain(S.deduplicated(S.stream_table(spark, d, "events")), "append", "dedup")
+
+
+@query()
+def stream_drift(spark: SparkSession, d: str) -> DataFrame:
+    """Distance between the topic mixes of successive days, from streamed counts."""
+    e = S.stream_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("topic", initial_topic(42, F.col("user_id"), F.col("event_id"), K))
+    mix = S.drain(e.groupBy(F.window("ts", "1 day").alias("w"), "topic").agg(F.count("*").alias("n")).select(F.col("w.start").alias("window"), "topic", "n"), "complete", "mix")
+    return S.drift(mix)
