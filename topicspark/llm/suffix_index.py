@@ -33,6 +33,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -42,6 +43,8 @@ from .common import drop_path, materialise, scratch, text_or_empty
 #: place: the run's start << 32 | its windows << 1 | whether its value stands in it twice.
 RUNS = "a long, k long, doc long, place long"
 SPANS = "doc long, at int, windows int"
+#: Bytes of regions in one batch on their way out of Python.
+REGION_BYTES = 1 << 20
 _BASE = 0x9E3779B97F4A7C15 | 1
 _BYTE = np.random.default_rng(0x5EED).integers(0, 1 << 64, 256, dtype=np.uint64) | np.uint64(1)
 
@@ -189,16 +192,16 @@ Gate = Callable[[np.ndarray, np.ndarray, int, np.ndarray, "list | None"], np.nda
 
 
 def _passing(b: pa.RecordBatch, gate: Gate, cfg: SuffixConfig) -> Iterator[tuple]:
-    """(doc, bytes, hashes, a, at, windows) of each text's runs that the gate lets through."""
+    """(doc, bytes, hashes, a, at, windows, again) of each text's runs that the gate lets through."""
     owns = b.column(2).to_pylist() if b.num_columns > 2 else [None] * b.num_rows
     for doc, data, own in zip(b.column(0).to_pylist(), _bytes_of(b.column(1)), owns, strict=True):
         found = runs_of(data, cfg)
         if found is None:
             continue
-        a, k, at, n, _again, roll = found
+        a, k, at, n, again, roll = found
         go = np.flatnonzero(gate(a, k, doc, at, own))
         if len(go):
-            yield doc, data, roll, a[go], at[go], n[go]
+            yield doc, data, roll, a[go], at[go], n[go], again[go]
 
 
 def _stretches(places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -209,48 +212,64 @@ def _stretches(places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return places[starts], np.diff(np.append(starts, len(places)))
 
 
+def _last_first(h: np.ndarray) -> int:
+    """The last place of an array whose value did not stand before."""
+    return int(np.unique(h, return_index=True)[1].max())
+
+
 def shared_regions(docs: DataFrame, gate: Gate, cfg: SuffixConfig) -> DataFrame:
-    """The bytes that the windows of each passing run span: a, doc, at, region."""
+    """The bytes that the windows of each passing run span: a, doc, at, region, windows.
+
+    A run that repeats itself (a word written a thousand times is one run) sends its bytes only as far as its
+    windows are new; the rest follows as a row without bytes, whose windows all go.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
         for b in batches:
-            values, ids, places, regions, size = [], [], [], [], 0
-            for doc, data, _roll, a, at, n in _passing(b, gate, cfg):
+            for doc, data, roll, a, at, n, again in _passing(b, gate, cfg):
                 raw = data.tobytes()
-                values.append(a), places.append(at), ids.append(np.full(len(a), doc, np.int64))
-                regions += [raw[s : s + w - 1 + cfg.length] for s, w in zip(at.tolist(), n.tolist(), strict=True)]
-                size += len(a)
-                if size > 20_000:
-                    yield emit(values, ids, places, regions)
-                    values, ids, places, regions, size = [], [], [], [], 0
-            if size:
-                yield emit(values, ids, places, regions)
+                for v, s, w, r in zip(a.view(np.int64).tolist(), at.tolist(), n.tolist(), again.tolist(), strict=True):
+                    keep = 1 + _last_first(roll.at(np.arange(s, s + w), cfg.length)) if r else w
+                    held.append((v, doc, s, raw[s : s + keep - 1 + cfg.length], keep))
+                    size += keep + cfg.length
+                    if keep < w:
+                        held.append((v, doc, s + keep, None, w - keep))
+                if size > REGION_BYTES:
+                    yield emit(held)
+                    held, size = [], 0
+        if held:
+            yield emit(held)
 
-    def emit(values, ids, places, regions) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([_long(np.concatenate(values)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places).astype(np.int32)), pa.array(regions, pa.binary())], ["a", "doc", "at", "region"])
+    def emit(held: list) -> pa.RecordBatch:
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.int32())
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*held, strict=True), kinds, strict=True)], ["a", "doc", "at", "region", "windows"])
 
-    return docs.mapInArrow(run, "a long, doc long, at int, region binary")
+    return docs.mapInArrow(run, "a long, doc long, at int, region binary, windows int")
 
 
-def settle_regions(regions: DataFrame, cfg: SuffixConfig, chunk: int = 20_000) -> DataFrame:
+def settle_regions(regions: DataFrame, cfg: SuffixConfig, chunk: int = 1 << 20) -> DataFrame:
     """Regions -> SPANS of their windows that stand earlier in a region of the same value.
 
-    Regions meet by value, in the order of their documents. A task holds about `chunk` regions, and of a value
-    that goes on beyond them the hashes seen so far; values with very many regions do not come here.
+    Regions meet by value, in the order of their documents. A task holds about `chunk` bytes of them, and of a
+    value that goes on beyond those the hashes seen so far; values with very many regions do not come here.
     """
     none = np.empty(0, dtype=np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, carried = [], 0, (None, none)
+        carried = (None, none)
         for b in batches:
-            held.append(b)
-            size += b.num_rows
-            if size >= chunk:
-                out, carried = settle(held, carried)
-                held, size = [], 0
-                yield out
-        if held:
-            yield settle(held, carried)[0]
+            alone = b.filter(pc.is_null(b.column("region")))
+            if alone.num_rows:
+                yield alone.select(["doc", "at", "windows"])
+            b = b.filter(pc.is_valid(b.column("region")))
+            # parts of about chunk bytes
+            part = np.cumsum(pc.binary_length(b.column("region")).to_numpy(zero_copy_only=False)) // chunk
+            edges = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), b.num_rows]
+            for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+                if hi > lo:
+                    out, carried = settle([b.slice(lo, hi - lo)], carried)
+                    yield out
 
     def settle(held: list[pa.RecordBatch], carried: tuple) -> tuple[pa.RecordBatch, tuple]:
         t = pa.Table.from_batches(held).combine_chunks()
@@ -291,7 +310,7 @@ def single_windows(docs: DataFrame, gate: Gate, cfg: SuffixConfig) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for doc, _data, roll, _a, at, n in _passing(b, gate, cfg):
+            for doc, _data, roll, _a, at, n, _again in _passing(b, gate, cfg):
                 s = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at, n)
                 yield pa.RecordBatch.from_arrays([_long(roll.at(s, cfg.length)), pa.array(np.full(len(s), doc, np.int64)), pa.array(s.astype(np.int32))], ["hash", "doc", "at"])
 
@@ -435,7 +454,7 @@ def remove_repeats(docs: DataFrame, cfg: SuffixConfig | None = None, id_col: str
     lists = spans.groupBy("doc").agg(F.collect_list(F.struct("at", "windows")).alias("spans"))
 
     def run(pieces: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in pieces:
+        for b in (whole.slice(lo, 512) for whole in pieces for lo in range(0, whole.num_rows, 512)):
             out = []
             for t, spans in zip(b.column(1), b.column(2), strict=True):
                 raw = (t.as_py() or "").encode("utf-8", "surrogatepass")
