@@ -6,7 +6,8 @@ representative of each missing digest and appends the new counts. Texts cross th
 the representatives only; copies (a third of all rows may be one text) travel as digests.
 
 Normalisation must not change a count, so the only one is: null is the empty text.
-Defined cases: empty text counts 0; rows that repeat an id are counted each; a null id is kept;
+Defined cases: empty text counts 0; rows that repeat an id are counted each (those that repeat id and text
+are encoded each but stored once); a null id is kept;
 columns besides the id and the text are ignored. Two appends of one digest (a retried run) agree, and
 the reader takes one of them.
 """
@@ -60,6 +61,6 @@ def count_tokens(docs: DataFrame, cache: str, tokenizer: str, id_col: str = "doc
     picked = rows.join(missing.hint("shuffle_merge"), rows["doc_id"].eqNullSafe(missing["doc_id"])).select("text", "content_digest")
     # an id may repeat with other texts: keep the row whose text has the digest
     picked = picked.where(F.unhex(F.sha2(F.col("text").cast("binary"), 256)) == F.col("content_digest"))
-    picked.mapInArrow(encode, CACHE_SCHEMA).write.mode("append").parquet(cache)
+    picked.mapInArrow(encode, CACHE_SCHEMA).dropDuplicates(["content_digest"]).write.mode("append").parquet(cache)
     counts = read_cache(spark, cache, version)
     return digests.join(counts.hint("shuffle_merge"), "content_digest", "left").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
