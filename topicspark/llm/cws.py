@@ -35,9 +35,11 @@ def edited(text: Column, n_chars: Column, following: Column) -> Column:
     return F.concat(F.substring(text, F.lit(1), n_chars.cast("int") - cut), F.substring(following, F.lit(1), cut))
 
 
-def term_hashes(text: Column) -> Column:
-    """Sorted 63-bit hashes of all words, repeats included; a text without words has the empty term."""
-    return F.sort_array(F.transform(F.split(F.lower(F.trim(F.regexp_replace(text, r"\s+", " "))), " "), lambda w: F.shiftleft(F.xxhash64(w), 1)))
+def term_hashes(text: Column, side: int = 0) -> Column:
+    """Hashes of all words, repeats included, their last bit `side`; a text without words has the empty term."""
+    mark = lambda w: F.shiftleft(F.xxhash64(w), 1).bitwiseOR(F.lit(side))
+    words = _let(F.array_remove(F.split(F.lower(text), r"\s+"), ""), lambda w: F.when(F.size(w) == 0, F.array(F.lit(""))).otherwise(w))
+    return F.transform(words, mark)
 
 
 def _let(value: Column, body) -> Column:
@@ -46,34 +48,28 @@ def _let(value: Column, body) -> Column:
 
 
 def weighted_terms(original: Column, changed: Column) -> Column:
-    """Two texts -> array of (term, weight in the first, weight in the second), by runs of a sorted array.
+    """Two texts -> array of (term, weight, sides: 1 the first, 2 the second, 3 both), by runs of a sorted array; nulls between.
 
-    A term's hash is even; that of the second text's words has its last bit set, so the runs of one term
-    stand side by side.
+    A term's hash is even, with its last bit set for the second text, so the two runs of a term stand side
+    by side. Where they are equally long the first one speaks for both and the second is null.
     """
-    both = F.sort_array(F.concat(term_hashes(original), F.transform(term_hashes(changed), lambda h: h.bitwiseOR(F.lit(1)))))
+    both = F.sort_array(F.concat(term_hashes(original), term_hashes(changed, 1)))
 
     def runs(s: Column) -> Column:
         starts = F.filter(F.sequence(F.lit(0), F.size(s) - 1), lambda i: (i == 0) | (F.get(s, i) != F.get(s, i - 1)))
 
         def entries(p: Column) -> Column:
-            one = F.transform(
-                p,
-                lambda i, j: F.struct(
-                    F.get(s, i).alias("h"), (F.coalesce(F.get(p, j + 1), F.size(s)) - i).alias("n"), F.get(s, F.coalesce(F.get(p, j + 1), F.lit(-1))).alias("h2"),
-                    (F.coalesce(F.get(p, j + 2), F.size(s)) - F.coalesce(F.get(p, j + 1), F.size(s))).alias("n2"), (F.get(s, F.get(p, j - 1))).alias("h0"),
-                ),
-            )
-            even = lambda e: e["h"].bitwiseAND(F.lit(1)) == 0
-            # the run of a term's second text is folded into its first one, where there is one
-            first = F.filter(one, lambda e: even(e) | F.coalesce(e["h0"] != e["h"] - 1, F.lit(True)))
-            return F.transform(
-                first,
-                lambda e: F.struct(
-                    F.shiftright(e["h"], 1).alias("term"), F.when(even(e), e["n"]).otherwise(0).alias("a"),
-                    F.when(~even(e), e["n"]).when(F.coalesce(e["h2"] == e["h"] + 1, F.lit(False)), e["n2"]).otherwise(0).alias("b"),
-                ),
-            )
+            end = lambda j: F.coalesce(F.get(p, j), F.size(s))
+
+            def entry(i: Column, j: Column) -> Column:
+                h, n = F.get(s, i), end(j + 1) - i
+                first = h.bitwiseAND(F.lit(1)) == 0
+                after = F.coalesce(F.get(s, end(j + 1)) == h + 1, F.lit(False)) & (end(j + 2) - end(j + 1) == n)
+                before = F.coalesce((F.get(s, i - 1) == h - 1) & (i - F.get(p, j - 1) == n), F.lit(False))
+                row = lambda sides: F.struct(F.shiftright(h, 1).alias("term"), n.alias("w"), sides.alias("sides"))
+                return F.when(first, row(F.when(after, F.lit(3)).otherwise(F.lit(1)))).when(~before, row(F.lit(2)))
+
+            return F.transform(p, entry)
 
         return _let(starts, entries)
 
@@ -86,14 +82,14 @@ def _unit(h: Column, low: bool) -> Column:
     return (bits.cast("double") + 0.5) / float(1 << 31)
 
 
-def sample_draws(k: int) -> tuple[Column, Column, Column]:
-    """r, ln c and b of sample k for the column `term`."""
+def sample_draws(k: int) -> tuple[Column, Column, Column, Column]:
+    """r, ln c and b of sample k for the column `term`, and a hash whose upper 32 bits none of them uses."""
     h1, h2, h3 = (F.xxhash64("term", F.lit(3 * k + i)) for i in range(3))
     r = -F.ln(_unit(h1, True) * _unit(h1, False))
-    return r, F.ln(-F.ln(_unit(h2, True) * _unit(h2, False))), _unit(h3, True)
+    return r, F.ln(-F.ln(_unit(h2, True) * _unit(h2, False))), _unit(h3, True), h3
 
 
-def with_next(docs: DataFrame, per_range: int = 2048) -> DataFrame:
+def with_next(docs: DataFrame, per_range: int = 512) -> DataFrame:
     """(doc_id, text) -> piece (range), doc_id, text, extra, following: the text of the next document.
 
     `extra` rows are the copies of each range's first document; they close the range above it.
@@ -108,7 +104,7 @@ def with_next(docs: DataFrame, per_range: int = 2048) -> DataFrame:
     placed = docs.withColumn("piece", F.when(F.col("doc_id").isNull(), F.lit(len(cuts))).otherwise(piece))
     heads = placed.groupBy("piece").agg(F.max("doc_id").alias("head"), F.count("*").alias("n")).orderBy("piece").collect()  # one row a range
     if not heads:
-        return docs.select(F.lit(0).alias("piece"), "doc_id", "text", F.lit(False).alias("extra"), F.col("text").alias("following")).limit(0)
+        return docs.select(F.lit(0).alias("piece"), "doc_id", "text", F.lit(False).alias("extra"), F.lit(1).alias("rank"), F.col("text").alias("following")).limit(0)
     above = {h["piece"]: heads[i - 1]["piece"] for i, h in enumerate(heads)}  # the first range closes the last one
     to = F.create_map(*[F.lit(x) for h in heads for x in (h["piece"], above[h["piece"]])])
     head = F.create_map(*[x for h in heads for x in (F.lit(h["piece"]), F.lit(h["head"]).cast("bigint"))])
@@ -136,31 +132,33 @@ def fingerprints(docs: DataFrame, samples: int = SAMPLES, id_col: str = "doc_id"
     keys = ["piece", "rank"]
     # the digest as four longs: a string among the aggregates would turn the hash aggregate into a sort
     rows = rows.withColumn("sha", F.sha2(F.col("changed").cast("binary"), 256))
-    carried = ["extra", "doc_id", "n_chars", *(f"sha{i}" for i in range(4))]
+    carried = ["doc_id", "size", *(f"sha{i}" for i in range(4))]
+    rows = rows.withColumn("size", F.when(F.col("extra"), -F.col("n_chars") - 1).otherwise(F.col("n_chars")))
     rows = rows.withColumns({f"sha{i}": F.conv(F.substring("sha", 16 * i + 1, 16), 16, -10).cast("long") for i in range(4)})
     rows = rows.select(*keys, *carried, weighted_terms(F.col("text"), F.col("changed")).alias("bag"))
-    terms = rows.select(*keys, *carried, F.explode("bag").alias("e"))
-    terms = terms.select(*keys, *carried, F.col("e.term").alias("term"), F.ln(F.when(F.col("e.a") > 0, F.col("e.a"))).alias("lw_a"), F.ln(F.when(F.col("e.b") > 0, F.col("e.b"))).alias("lw_b"))
+    # the outer form: for the inner one the optimizer adds a filter on the size that works every bag out twice
+    terms = rows.select(*keys, *carried, F.explode_outer("bag").alias("e")).where("e is not null")
+    # a row takes part in the minima of the sides it belongs to: all bits set keep it out of the other
+    out = lambda side: F.when(F.col("e.sides").bitwiseAND(F.lit(side)) == 0, F.lit((1 << 63) - 1)).otherwise(F.lit(0).cast("long"))
+    terms = terms.select(*keys, *carried, F.col("e.term").alias("term"), F.ln(F.col("e.w").cast("double")).alias("lw"), out(1).alias("out_a"), out(2).alias("out_b"))
     picks = []
     for k in range(samples):
-        r, ln_c, b = sample_draws(k)
-        for side in ("a", "b"):
-            t = F.floor(F.col(f"lw_{side}") / r + b)
-            mark = F.xxhash64("term", t)
-            value = ln_c - r * (t - b + 1.0)
-            picks.append((f"{side}{k}", value, mark))
+        r, ln_c, b, tag = sample_draws(k)
+        t = F.floor(F.col("lw") / r + b)
+        # values lie between -77 and 4: a fixed-point order in the upper bits of one long, 24 bits of (term, t) below
+        order = ((ln_c - r * (t - b + 1.0) + 100.0) * float(1 << 32)).cast("long")
+        packed = F.shiftleft(order, 24).bitwiseOR(F.shiftrightunsigned(tag, 40).bitwiseXOR(t.bitwiseAND(F.lit((1 << 24) - 1))))
+        picks += [(f"{side}{k}", packed.bitwiseOR(F.col(f"out_{side}"))) for side in ("a", "b")]
     return _minima(terms, keys, carried, picks, samples)
 
 
 def _minima(terms: DataFrame, keys: list[str], carried: list[str], picks: list, samples: int) -> DataFrame:
     """The least value's mark of each pick by document, then fingerprints, edited and next likeness."""
-    # a value's order kept in the upper 40 bits of one long, 24 bits of the mark below: one primitive minimum
-    packed = [F.min((F.floor((F.greatest(F.lit(-60.0), F.least(F.lit(60.0), v)) + 60.0) * float(1 << 32)).cast("long") * F.lit(1 << 24)).bitwiseOR(m.bitwiseAND(F.lit((1 << 24) - 1)))).alias(n) for n, v, m in picks]
-    least = terms.groupBy(*keys).agg(*(F.first(c).alias(c) for c in carried), *packed)
+    least = terms.groupBy(*keys).agg(*(F.max(c).alias(c) for c in carried), *(F.min(v).alias(n) for n, v in picks))
     sig = {s: F.array(*[F.col(f"{s}{k}") for k in range(samples)]) for s in "ab"}
     w = W.partitionBy("piece").orderBy("rank")
     digest = F.concat(*[F.lpad(F.lower(F.hex(f"sha{i}")), 16, "0") for i in range(4)])
-    both = least.select(*keys, "extra", "doc_id", "n_chars", digest.alias("edited_sha256"), sig["a"].alias("a"), sig["b"].alias("b")).withColumn("n", F.lead("a").over(w))
+    both = least.select(*keys, "doc_id", F.col("size").alias("n_chars"), digest.alias("edited_sha256"), sig["a"].alias("a"), sig["b"].alias("b")).withColumn("n", F.lead("a").over(w))
     like = lambda x, y: F.size(F.filter(F.zip_with(x, y, lambda p, q: p == q), lambda same: same)) / float(samples)
     text = lambda x: F.array_join(F.transform(x, lambda v: F.lpad(F.lower(F.hex(F.xxhash64(v).bitwiseAND(F.lit(0xFFFFFFFF)))), 8, "0")), "")
-    return both.where(~F.col("extra")).select("doc_id", "n_chars", "edited_sha256", text(F.col("a")).alias("fingerprint"), text(F.col("b")).alias("edited_fingerprint"), like(F.col("a"), F.col("b")).alias("near_edited"), F.coalesce(like(F.col("a"), F.col("n")), F.lit(1.0)).alias("near_next"))
+    return both.where("n_chars >= 0").select("doc_id", "n_chars", "edited_sha256", text(F.col("a")).alias("fingerprint"), text(F.col("b")).alias("edited_fingerprint"), like(F.col("a"), F.col("b")).alias("near_edited"), F.coalesce(like(F.col("a"), F.col("n")), F.lit(1.0)).alias("near_next"))
