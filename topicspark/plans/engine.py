@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from ..config import TopicConfig
 from ..functions.draws import CounterRng
 from ..functions.shared import stored
-from ..operators import kernels
+from ..operators import kernels, vector
 from ..operators.encoding import csr_size, encoded_size
 from ..operators.placement import range_slices, skew_aware_slices, word_costs, word_degrees
 from ..operators.quality import log_joint
@@ -41,6 +41,8 @@ class EngineConfig:
     codec: str = "compact"
     rng: str = "philox"
     mh_steps: int = 1
+    #: 'sequential' kernels update counts token by token inside a block; 'vector' ones freeze them for the pass.
+    kernel: str = "sequential"
     eval_every: int = 1
     tol: float = 0.0
     patience: int = 3
@@ -132,6 +134,61 @@ def pass_totals(state: DataFrame) -> tuple[int, int]:
     return int(r[0] or 0), int(r[1] or 0)
 
 
+def sparse_rows(counts: DataFrame) -> DataFrame:
+    """(word_id, topic, n) -> (word_id, ks, ns): the non-zeros of each row, by topic."""
+    packed = F.array_sort(F.collect_list(F.struct("topic", "n")))
+    return counts.groupBy("word_id").agg(packed.alias("row")).select("word_id", F.transform("row", lambda x: x["topic"]).alias("ks"), F.transform("row", lambda x: x["n"]).alias("ns"))
+
+
+def vector_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, kind: str, epoch: int, vocab: int, ck: np.ndarray, blocks: int, generate: int = 2) -> DataFrame:
+    """block_pass by whole-array kernels with frozen counts: kind 'sa' or 'word'. Rows travel sparse."""
+    placed = state.withColumn("block", F.pmod("doc_id", F.lit(blocks)))
+    wanted = placed.select(F.col("block").alias("at_block"), F.explode(F.array_distinct("w")).alias("word_id")).distinct()
+    rows = wanted.join(sparse_rows(word_topic(flat(counts_of))), "word_id").select("at_block", "word_id", "ks", "ns")
+
+    def run(docs: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
+        t = vector.Tokens.of(docs["doc_id"].to_numpy(), list(docs["w"]), list(docs["z"]))
+        r = vector.Rows.of(counts["word_id"].to_numpy().astype(np.int64), list(counts["ks"]), list(counts["ns"]), cfg.topics)
+        if kind == "sa":
+            return _vector_back(docs, t, vector.sa_pass(t, r, ck, vocab, cfg, epoch), None, 0, 0)
+        pending = _pending(docs)
+        cand = vector.doc_candidates(t, cfg, 0, cfg.mh_init) if pending is None else pending
+        z, made, accepted = vector.word_pass(t, cand, r, ck, vocab, cfg, epoch, generate)
+        return _vector_back(docs, t, z, made, cand.size, accepted)
+
+    return placed.groupBy("block").cogroup(rows.groupBy("at_block")).applyInPandas(run, DOC_STATE)
+
+
+def vector_doc_pass(state: DataFrame, cfg: TopicConfig, epoch: int, generate: int, ck: np.ndarray, vocab: int) -> DataFrame:
+    """doc_pass by whole-array kernels; nothing is shuffled."""
+
+    def run(batches):
+        for docs in batches:
+            t = vector.Tokens.of(docs["doc_id"].to_numpy(), list(docs["w"]), list(docs["z"]))
+            cand = _pending(docs)
+            z, accepted = vector.doc_pass(t, cand, ck, vocab, cfg, epoch)
+            after = vector.Tokens(t.doc, t.pos, t.word, z, t.starts, t.index)
+            yield _vector_back(docs, t, z, vector.doc_candidates(after, cfg, epoch, generate), cand.size, accepted)
+
+    return state.mapInPandas(run, DOC_STATE)
+
+
+def _pending(docs: pd.DataFrame) -> np.ndarray | None:
+    """tokens x candidates of a block; a document keeps them as one list by candidate."""
+    if not len(docs) or any(p is None for p in docs["props"]):
+        return None
+    return np.concatenate([np.stack([np.asarray(c, dtype=np.int64) for c in p], axis=1) for p in docs["props"]])
+
+
+def _vector_back(docs: pd.DataFrame, t: vector.Tokens, z: np.ndarray, cand: np.ndarray | None, proposed: int, accepted: int) -> pd.DataFrame:
+    out = pd.DataFrame({"doc_id": docs["doc_id"].to_numpy(), "w": list(docs["w"]), "z": vector.split(t, z.astype(np.int32))})
+    out["props"] = None if cand is None else [list(x.T) for x in np.split(cand.astype(np.int32), t.starts[1:-1])]
+    out["proposed"], out["accepted"] = 0, 0
+    if len(out):
+        out.loc[out.index[0], ["proposed", "accepted"]] = [int(proposed), int(accepted)]
+    return out
+
+
 @dataclass
 class EpochReport:
     epoch: int
@@ -156,14 +213,25 @@ class TopicEngine:
     def _two_pass(self, part: DataFrame, whole: DataFrame, epoch: int) -> tuple[DataFrame, int, int]:
         e, cfg = self.engine, self.cfg
         ck = totals_of(whole, cfg.topics)
-        a = stored(block_pass(part, whole, cfg, "word_pass", epoch, self.vocab, ck, e.blocks, e.rng, self.steps.generate), "word-pass")
+        if e.kernel == "vector":
+            words = vector_pass(part, whole, cfg, "word", epoch, self.vocab, ck, e.blocks, self.steps.generate)
+        else:
+            words = block_pass(part, whole, cfg, "word_pass", epoch, self.vocab, ck, e.blocks, e.rng, self.steps.generate)
+        a = stored(words, "word-pass")
         first = pass_totals(a)
         self.steps.after(*first)
-        b = stored(doc_pass(a, cfg, epoch, e.rng, self.steps.generate, ck, self.vocab), "doc-pass")
+        docs = vector_doc_pass(a, cfg, epoch, self.steps.generate, ck, self.vocab) if e.kernel == "vector" else doc_pass(a, cfg, epoch, e.rng, self.steps.generate, ck, self.vocab)
+        b = stored(docs, "doc-pass")
         second = pass_totals(b)
         self.steps.after(*second)
         return b, first[0] + second[0], first[1] + second[1]
 
+    def _short(self, part: DataFrame, whole: DataFrame, epoch: int) -> DataFrame:
+        e, ck = self.engine, totals_of(whole, self.cfg.topics)
+        if e.kernel == "vector":
+            return vector_pass(part, whole, self.cfg, "sa", epoch, self.vocab, ck, e.blocks)
+        return block_pass(part, whole, self.cfg, "sa_tree", epoch, self.vocab, ck, e.blocks, e.rng)
+
     def epoch(self, state: DataFrame, epoch: int) -> tuple[DataFrame, int, int]:
         e, cfg = self.engine, self.cfg
         if e.sampler == "mh_twopass":
@@ -171,7 +239,7 @@ class TopicEngine:
         if e.sampler == "hybrid":
             lane = route(F.size("w"), cfg)
             short, long = state.where(lane == "sa"), state.where(lane == "mh")
-            done = stored(block_pass(short, state, cfg, "sa_tree", epoch, self.vocab, totals_of(state, cfg.topics), e.blocks, e.rng), "short")
+            done = stored(self._short(short, state, epoch), "short")
             if long.limit(1).count() == 0:
                 return done, 0, 0
             merged, proposed, accepted = self._two_pass(long, done.unionByName(long), epoch)
@@ -180,7 +248,10 @@ class TopicEngine:
         n = max(1, e.slices)
         for s in range(n):  # a slice of the documents is merged before the next one starts
             part = F.pmod(F.xxhash64("doc_id"), F.lit(n)) == s
-            done = block_pass(out.where(part), out, cfg, e.sampler, epoch, self.vocab, totals_of(out, cfg.topics), e.blocks, e.rng, mh_steps=e.mh_steps)
+            if e.sampler == "sa_tree" and e.kernel == "vector":
+                done = self._short(out.where(part), out, epoch)
+            else:
+                done = block_pass(out.where(part), out, cfg, e.sampler, epoch, self.vocab, totals_of(out, cfg.topics), e.blocks, e.rng, mh_steps=e.mh_steps)
             out = stored(done if n == 1 else done.unionByName(out.where(~part)), "epoch")
         return out, *pass_totals(out)
 
