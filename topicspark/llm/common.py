@@ -46,6 +46,24 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: Keys that hold over 1/HOT of all rows are joined apart; there are fewer than HOT of them.
+HOT = 512
+
+
+def join_unique(left: DataFrame, right: DataFrame, key: str) -> DataFrame:
+    """left join of a stored table with a table of one row a key, without one task for a frequent key.
+
+    The few frequent keys (fewer than HOT, by arithmetic) meet left's rows by broadcast where those are; all
+    others go by shuffle. left is read three times, so it should be stored.
+    """
+    rows = left.count()
+    hot = left.groupBy(key).agg(F.count("*").alias("_n")).where((F.col("_n") > 1000) & (F.col("_n") > rows / HOT)).select(key)
+    few = right.join(F.broadcast(hot), key, "left_semi")
+    rest = left.join(F.broadcast(hot), key, "left_anti").join(right.hint("shuffle_merge"), key, "left")
+    often = left.join(F.broadcast(hot), key).join(F.broadcast(few), key, "left")
+    return often.select(*rest.columns).unionByName(rest)
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -22,7 +22,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import join_unique, materialise, text_or_empty
 from .encode import encoder
 
 CACHE_SCHEMA = "content_digest binary, tokenizer_digest string, n_tokens long"
@@ -48,6 +48,7 @@ def count_tokens(docs: DataFrame, cache: str, tokenizer: str, id_col: str = "doc
     version = tokenizer_digest(tokenizer)
     rows = docs.select(F.col(id_col).alias("doc_id"), text_or_empty(text_col).alias("text"))
     digests = rows.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), F.unhex(F.sha2(F.col("text").cast("binary"), 256)).alias("content_digest"))
+    digests = materialise(digests, "digests")
     known = read_cache(spark, cache, version)
     # one representative row of each digest that is not stored: the least id, found on ids and digests alone
     missing = digests.groupBy("content_digest").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("copies")).join(known, "content_digest", "left_anti")
@@ -63,4 +64,4 @@ def count_tokens(docs: DataFrame, cache: str, tokenizer: str, id_col: str = "doc
     picked = picked.where(F.unhex(F.sha2(F.col("text").cast("binary"), 256)) == F.col("content_digest"))
     picked.mapInArrow(encode, CACHE_SCHEMA).dropDuplicates(["content_digest"]).write.mode("append").parquet(cache)
     counts = read_cache(spark, cache, version)
-    return digests.join(counts.hint("shuffle_merge"), "content_digest", "left").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
+    return join_unique(digests, counts, "content_digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
