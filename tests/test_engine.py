@@ -131,3 +131,36 @@ def test_edges(spark):
     assert {r.doc_id: set(r.z) for r in state.collect()} == {1: {0}, 4: {0}}
     blocks = size_bounded_blocks(t.groupBy("doc_id").agg(F.count("*").alias("length")), 100).collect()
     assert {r.block < 0 for r in blocks if r.doc_id == 4} == {True}
+
+
+def test_slices_in_flight_keep_every_document(spark, docs):
+    engine = TopicEngine(CFG, EngineConfig(sampler="sa_tree", kernel="vector", slices=4, in_flight=2, blocks=2))
+    state = engine.fit(docs, 2)
+    t = flat(state)
+    assert state.count() == docs.count() and check_invariants(t, word_topic(t), doc_topic(t), topic_totals(t)).count() == 0
+    assert engine.history[1].loglik > engine.history[0].loglik
+
+
+@pytest.mark.parametrize("sampler", ["sa_tree", "mh_twopass", "hybrid"])
+def test_vector_kernels_follow_the_conditional(sampler):
+    """One frozen pass over many copies of a document draws topics by the exact law."""
+    from topicspark.operators import vector
+
+    cfg, n = TopicConfig(topics=3, alpha=0.5, beta=0.1), 20_000
+    words, topics = [0, 1, 0], [0, 1, 0]
+    cw, ck = np.array([[2, 1, 0], [0, 2, 0]]), np.array([2, 4, 3])
+    t = vector.Tokens.of(np.arange(n), [words] * n, [topics] * n)
+    rows = vector.Rows.of(np.array([0, 1]), [[0, 1], [1]], [[2, 1], [2]], 3)
+    if sampler == "sa_tree":
+        z = vector.sa_pass(t, rows, ck, 4, cfg, 1)
+        first = z[t.pos == 0]
+        w = (cw[0] - [1, 0, 0] + 0.1) / (ck - [1, 0, 0] + 0.4) * (np.array([2, 1, 0]) - [1, 0, 0] + 0.5)
+        assert np.abs(np.bincount(first, minlength=3) / n - w / w.sum()).max() < 0.012
+        return
+    draw = vector.WordDraw(rows, ck, 0.1, 0.4)
+    got = draw.draw(np.zeros(n, dtype=np.int64), vector.mixed_uniform(1, 1, np.arange(n), np.zeros(n), 0))
+    p = (cw[0] + 0.1) / (ck + 0.4)
+    assert np.abs(np.bincount(got, minlength=3) / n - p / p.sum()).max() < 0.012
+    cand = vector.doc_candidates(t, cfg, 0, 1)[t.pos == 1, 0]
+    q = (np.array([2, 1, 0]) + 0.5) / 4.5
+    assert np.abs(np.bincount(cand, minlength=3) / n - q).max() < 0.012

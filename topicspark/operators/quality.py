@@ -70,3 +70,20 @@ def npmi(tokens: DataFrame, top: DataFrame) -> DataFrame:
     p = F.col("both") / F.col("docs")
     value = F.when(F.col("both") == F.col("docs"), 1.0).otherwise(F.ln(F.col("both") * F.col("docs") / (F.col("d1") * F.col("d2"))) / -F.ln(p))
     return joined.select("topic", "w1", "w2", "both", value.alias("npmi"))
+
+
+def perplexity(held: DataFrame, phi: DataFrame, theta: DataFrame) -> DataFrame:
+    """One row: exp of minus the mean log probability of held-out tokens (doc_id, word_id).
+
+    phi (topic, word_id, phi) and theta (doc_id, topic, theta) must list every pair with mass that counts.
+    """
+    words = held.groupBy("doc_id", "word_id").agg(F.count("*").alias("n"))
+    p = words.join(theta, "doc_id").join(phi, ["topic", "word_id"]).groupBy("doc_id", "word_id").agg(F.first("n").alias("n"), F.sum(F.col("theta") * F.col("phi")).alias("p"))
+    return p.agg(F.exp(-F.sum(F.col("n") * F.ln("p")) / F.sum("n")).alias("perplexity"), F.sum("n").alias("tokens"))
+
+
+def topic_diversity(cw: DataFrame, top: int = 10) -> DataFrame:
+    """One row: share of distinct words among the `top` words of all topics."""
+    rank = F.row_number().over(W.partitionBy("topic").orderBy(F.desc("n"), "word_id"))
+    best = cw.withColumn("r", rank).where(F.col("r") <= top)
+    return best.agg((F.count_distinct("word_id") / F.count("*")).alias("diversity"))

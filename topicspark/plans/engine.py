@@ -25,6 +25,7 @@ from ..operators.placement import range_slices, skew_aware_slices, word_costs, w
 from ..operators.quality import log_joint
 from ..operators.samplers_sql import StepController, route
 from ..operators.state import count_rows, doc_topic, flat, init_topics, topic_totals, word_topic
+from .scheduler import SliceScheduler
 
 DOC_STATE = "doc_id long, w array<int>, z array<int>, props array<array<int>>, proposed long, accepted long"
 
@@ -36,6 +37,7 @@ class EngineConfig:
     sampler: str = "hybrid"
     blocks: int = 8
     slices: int = 1
+    in_flight: int = 1
     exchange: str = "symmetric"
     placement: str = "skew"
     codec: str = "compact"
@@ -244,16 +246,30 @@ class TopicEngine:
                 return done, 0, 0
             merged, proposed, accepted = self._two_pass(long, done.unionByName(long), epoch)
             return stored(done.unionByName(merged), "hybrid"), proposed, accepted
-        out = state
-        n = max(1, e.slices)
-        for s in range(n):  # a slice of the documents is merged before the next one starts
-            part = F.pmod(F.xxhash64("doc_id"), F.lit(n)) == s
+        n, now = max(1, e.slices), {"state": state}
+        part = lambda s: F.pmod(F.xxhash64("doc_id"), F.lit(n)) == s
+
+        def sample(s: int) -> DataFrame:
+            whole = now["state"]
+            own = whole if n == 1 else whole.where(part(s))
             if e.sampler == "sa_tree" and e.kernel == "vector":
-                done = self._short(out.where(part), out, epoch)
+                done = self._short(own, whole, epoch)
             else:
-                done = block_pass(out.where(part), out, cfg, e.sampler, epoch, self.vocab, totals_of(out, cfg.topics), e.blocks, e.rng, mh_steps=e.mh_steps)
-            out = stored(done if n == 1 else done.unionByName(out.where(~part)), "epoch")
-        return out, *pass_totals(out)
+                done = block_pass(own, whole, cfg, e.sampler, epoch, self.vocab, totals_of(whole, cfg.topics), e.blocks, e.rng, mh_steps=e.mh_steps)
+            return stored(done.withColumn("slice", F.lit(s)), "slice")
+
+        def merge(tables: list[DataFrame]) -> None:
+            out, ids = None, []
+            for t in tables:
+                ids.append(t.first()["slice"] if n > 1 and t.limit(1).count() else None)
+                out = t.drop("slice") if out is None else out.unionByName(t.drop("slice"))
+            if n > 1:
+                rest = now["state"].where(~F.pmod(F.xxhash64("doc_id"), F.lit(n)).isin([i for i in ids if i is not None]))
+                out = stored(out.unionByName(rest), "epoch")
+            now["state"] = out
+
+        SliceScheduler(state.sparkSession, n, e.in_flight).run(sample, merge)
+        return now["state"], *pass_totals(now["state"])
 
     def fit(self, docs: DataFrame, epochs: int, state: DataFrame | None = None, first: int = 1, on_epoch=None) -> DataFrame:
         """(doc_id, w) -> DOC_STATE after training; state and first resume a run."""

@@ -14,7 +14,9 @@ from ..operators.exchange import size_cache
 from ..operators.quality import cumulative_traffic
 from ..operators.state import doc_topic, theta
 from ..operators.tokens import band_of, doc_lengths
+from ..plans.baselines import builtin_variational
 from ..plans.engine import EngineConfig, TopicEngine
+from ..plans.workloads import exchange_effect
 from ..sources.corpora import CORPORA
 from .base import CFG, K, _texts, base_sql, corpus, model, table, tok_sql
 from .exchange import BAND_TAIL, CUMULATIVE, IMBALANCE, _imbalance, _methods, _per_epoch, by_band, cost_sql, degrees, epoch_sql, methods_sql
@@ -164,3 +166,19 @@ def w_topic_cube(spark: SparkSession, d: str) -> DataFrame:
 def w_topic_quality(spark: SparkSession, d: str) -> DataFrame:
     rows = theta(model(spark, d, "docs").cd, CFG).join(table(spark, d, "labels"), "doc_id")
     return rows.groupBy("quality", "toxic", "topic").agg(F.count("*").alias("docs"), F.round(F.avg("theta"), 6).alias("theta"))
+
+
+@query()
+def w_builtin_baseline(spark: SparkSession, d: str) -> DataFrame:
+    """Spark's own variational model on the same small corpus, as an outside reference."""
+    m = model(spark, d)
+    r = builtin_variational(m.docs, m.vocab.count(), K)
+    return spark.createDataFrame([(r["log_likelihood"], r["log_perplexity"])], "log_likelihood double, log_perplexity double")
+
+
+@query(
+    " UNION ALL ".join(f"SELECT '{k}' AS corpus, * FROM ({cost_sql(k, 1000, 300)} SELECT round(sum(pull), 3) AS pull, round(sum(push), 3) AS push, round(sum(cost), 3) AS asymmetric, round(1 - sum(cost) / sum(pull), 6) AS saved FROM costs)" for k in ("baskets", "shoppers", "clicks", "docs"))
+)
+def w_exchange_effect(spark: SparkSession, d: str) -> DataFrame:
+    """Entries an epoch moves with and without pushing, by corpus."""
+    return exchange_effect(spark, d).select("corpus", *[F.round(c, 3).alias(c) for c in ("pull", "push", "asymmetric")], F.round("saved", 6).alias("saved"))
