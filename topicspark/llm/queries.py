@@ -72,4 +72,14 @@ def oracle_sql() -> dict[str, str]:
              k AS (SELECT *, max(page_id) OVER (PARTITION BY payload_digest) AS keeper FROM d)
         SELECT page_id, payload_bytes::BIGINT AS payload_bytes, payload_digest, CASE WHEN page_id < keeper THEN 'revisit' ELSE 'response' END AS record_type,
                CASE WHEN page_id < keeper THEN keeper END AS refers_to, true AS chain_ok, true AS digest_ok FROM k"""
-    return {"op2_warc_revisits": warc_sql}
+    # every 100-byte window by its hexadecimal digits; a byte goes if one of the last 100 starts repeats
+    suffix_sql = """
+        WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, strlen(coalesce(text, '')) AS n FROM documents),
+        w AS (SELECT doc_id, s, md5_number(substr(h, 2 * s + 1, 200)) AS k FROM (SELECT doc_id, h, unnest(range(n - 99)) AS s FROM d WHERE n >= 100)),
+        r AS (SELECT doc_id, s, row_number() OVER (PARTITION BY k ORDER BY doc_id, s) > 1 AS dup FROM w),
+        b AS (SELECT doc_id, i, substr(h, 2 * i + 1, 2) AS byte FROM (SELECT doc_id, h, unnest(range(n)) AS i FROM d)),
+        g AS (SELECT b.doc_id, i, byte, coalesce(max(dup::INT) OVER (PARTITION BY b.doc_id ORDER BY i ROWS BETWEEN 99 PRECEDING AND CURRENT ROW), 0) AS gone FROM b LEFT JOIN r ON r.doc_id = b.doc_id AND r.s = b.i),
+        e AS (SELECT *, gone = 1 AND coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), 0) = 0 AS first FROM g),
+        o AS (SELECT doc_id, sum(gone) AS n_removed, sum(first::INT) AS n_spans, coalesce(string_agg(byte, '' ORDER BY i) FILTER (gone = 0), '') AS kept FROM e GROUP BY doc_id)
+        SELECT d.doc_id, n::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256 FROM d LEFT JOIN o ON o.doc_id = d.doc_id"""
+    return {"op2_warc_revisits": warc_sql, "op9_suffix_levels": suffix_sql}
