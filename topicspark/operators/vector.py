@@ -2,7 +2,8 @@
 
 With frozen counts the tokens of a pass don't depend on each other, so a block is a handful of array
 operations instead of a loop over tokens. Count rows stay sparse: a lookup is a search in the sorted
-keys word * topics + topic, a draw from a word's row is a search in one running sum over all rows.
+keys word * topics + topic, a draw from a word's row is a search in one running sum over all rows. The
+sparsity-aware pass opens the rows of one small group of tokens at a time, so its table stays in cache.
 Draws are counter-based here too (a 64-bit mix of seed, epoch, document, place and draw).
 """
 
@@ -23,6 +24,15 @@ def mixed_uniform(seed: int, epoch: int, doc: np.ndarray, pos: np.ndarray, draw:
     return ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
 
 
+def ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """start, start + 1 ... of every range, one range after the other."""
+    return np.arange(int(sizes.sum())) + np.repeat(starts - (np.cumsum(sizes) - sizes), sizes)
+
+
+def _joined(parts: list) -> np.ndarray:
+    return np.concatenate([np.asarray(x, dtype=np.int64) for x in parts]) if len(parts) else np.empty(0, np.int64)
+
+
 @dataclass
 class Rows:
     """Sparse count rows of a block's words, words renumbered 0, 1, 2 ..."""
@@ -35,11 +45,15 @@ class Rows:
 
     @classmethod
     def of(cls, words: np.ndarray, topics_of: list, counts_of: list, topics: int) -> Rows:
+        return cls.laid_out(words, np.array([len(x) for x in topics_of], dtype=np.int64), _joined(topics_of), _joined(counts_of), topics)
+
+    @classmethod
+    def laid_out(cls, words: np.ndarray, sizes: np.ndarray, flat_topics: np.ndarray, flat_counts: np.ndarray, topics: int) -> Rows:
+        """From rows that lie end to end in any order of words."""
         order = np.argsort(words, kind="stable")
-        n = np.array([len(topics_of[i]) for i in order], dtype=np.int64)
-        k = np.concatenate([np.asarray(topics_of[i], dtype=np.int64) for i in order]) if len(order) else np.empty(0, np.int64)
-        c = np.concatenate([np.asarray(counts_of[i], dtype=np.int64) for i in order]) if len(order) else np.empty(0, np.int64)
-        return cls(words[order], np.repeat(np.arange(len(n)), n) * topics + k, c, np.concatenate([[0], np.cumsum(n)]), topics)
+        n = sizes[order]
+        at = ranges((np.cumsum(sizes) - sizes)[order], n)
+        return cls(words[order], np.repeat(np.arange(len(n)), n) * topics + flat_topics[at], flat_counts[at].astype(np.int64), np.concatenate([[0], np.cumsum(n)]), topics)
 
     def local(self, words: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.words, words)
@@ -47,7 +61,15 @@ class Rows:
     def count(self, word: np.ndarray, topic: np.ndarray) -> np.ndarray:
         key = word * self.topics + topic
         at = np.minimum(np.searchsorted(self.keys, key), max(0, len(self.keys) - 1))
-        return np.where(self.keys[at] == key, self.counts[at], 0) if len(self.keys) else np.zeros(len(key), np.int64)
+        return np.where(self.keys[at] == key, self.counts[at], 0) if len(self.keys) else np.zeros(key.shape, np.int64)
+
+    def opened(self, words: np.ndarray) -> np.ndarray:
+        """The full rows of a few words, words x topics."""
+        n = self.starts[words + 1] - self.starts[words]
+        at = ranges(self.starts[words], n)
+        out = np.zeros((len(words), self.topics))
+        out.ravel()[np.repeat(np.arange(len(words)) * self.topics - words * self.topics, n) + self.keys[at]] = self.counts[at]
+        return out
 
 
 class WordDraw:
@@ -86,11 +108,13 @@ class Tokens:
 
     @classmethod
     def of(cls, docs: np.ndarray, words: list, topics: list) -> Tokens:
-        n = np.array([len(w) for w in words], dtype=np.int64)
-        starts = np.concatenate([[0], np.cumsum(n)])
-        index = np.repeat(np.arange(len(n)), n)
-        cat = lambda xs: np.concatenate([np.asarray(x, dtype=np.int64) for x in xs]) if len(xs) else np.empty(0, np.int64)
-        return cls(np.asarray(docs, dtype=np.int64)[index] if len(n) else np.empty(0, np.int64), np.arange(starts[-1]) - starts[index], cat(words), cat(topics), starts, index)
+        return cls.laid_out(np.asarray(docs, dtype=np.int64), np.array([len(w) for w in words], dtype=np.int64), _joined(words), _joined(topics))
+
+    @classmethod
+    def laid_out(cls, docs: np.ndarray, sizes: np.ndarray, words: np.ndarray, topics: np.ndarray) -> Tokens:
+        starts = np.concatenate([[0], np.cumsum(sizes)])
+        index = np.repeat(np.arange(len(sizes)), sizes)
+        return cls(docs[index], np.arange(starts[-1]) - starts[index], words.astype(np.int64), topics.astype(np.int64), starts, index)
 
     def doc_counts(self, topics: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Sorted (document, topic) keys, their counts, and where each document's start."""
@@ -103,43 +127,57 @@ def _lookup(keys: np.ndarray, counts: np.ndarray, key: np.ndarray) -> np.ndarray
     return np.where(keys[at] == key, counts[at], 0)
 
 
-def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, piece: int = 200_000) -> np.ndarray:
-    """Sparsity-aware: walk the document's topics, else draw from the prior part; own token taken out of all counts."""
+def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, cells: int = 1 << 18) -> np.ndarray:
+    """Sparsity-aware: walk the document's topics, else draw from the prior part; own token taken out of all counts.
+
+    Tokens are taken by the number of topics of their document, in groups of at most `cells` weights, so
+    that documents of about one width share a rectangle with little padding.
+    """
     k, vb = cfg.topics, vocab * cfg.beta
     draw = WordDraw(rows, ck, cfg.beta, vb)
     keys, counts, at_doc = t.doc_counts(k)
-    out = np.empty(len(t.word), dtype=np.int64)
-    for lo in range(0, len(t.word), piece):
-        s = slice(lo, lo + piece)
-        word, own, index = rows.local(t.word[s]), t.topic[s], t.index[s]
-        n = at_doc[index + 1] - at_doc[index]
-        row = np.repeat(np.arange(len(n)), n)
-        entry = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at_doc[index], n)
-        topic = keys[entry] % k
-        mine = topic == own[row]
-        phi = (rows.count(word[row], topic) - mine + cfg.beta) / (ck[topic] - mine + vb)
-        run = np.cumsum(phi * (counts[entry] - mine))
-        ends = np.cumsum(n) - 1
-        before = np.concatenate([[0.0], run[ends[:-1]]])
-        doc_mass = run[ends] - before
-        whole = rows.count(word, own)
-        old, new = (whole + cfg.beta) / (ck[own] + vb), (whole - 1 + cfg.beta) / (ck[own] - 1 + vb)
-        prior = cfg.a * (draw.total[word] - old + new)
-        u = lambda j: mixed_uniform(cfg.seed, epoch, t.doc[s], t.pos[s], j)
-        x = u(1) * (doc_mass + prior)
-        hit = np.minimum(np.searchsorted(run, before + x, side="right"), ends)
-        pick = np.where(x < doc_mass, topic[hit], -1)
-        left = np.flatnonzero(pick < 0)
-        for j in range(16):  # the shared running sums hold the own token: thin its topic by what taking it out leaves
-            if not len(left):
-                break
-            c = draw.draw(word[left], mixed_uniform(cfg.seed, epoch, t.doc[s][left], t.pos[s][left], 2 + 2 * j))
-            keep = (c != own[left]) | (mixed_uniform(cfg.seed, epoch, t.doc[s][left], t.pos[s][left], 3 + 2 * j) * old[left] < new[left])
-            pick[left[keep]] = c[keep]
-            left = left[~keep]
-        pick[left] = own[left]
-        out[s] = pick
-    return out
+    word, own = rows.local(t.word), t.topic
+    u = lambda at, j: mixed_uniform(cfg.seed, epoch, t.doc[at], t.pos[at], j)
+    whole = rows.count(word, own)
+    old, new = (whole + cfg.beta) / (ck[own] + vb), (whole - 1 + cfg.beta) / (ck[own] - 1 + vb)
+    prior = cfg.a * (draw.total[word] - old + new)
+    entry_own = np.searchsorted(keys, t.index * k + own)
+    left_own = new * (counts[entry_own] - 1) if len(keys) else np.zeros(0)
+    width = np.diff(at_doc)
+    order = np.argsort(width[t.index], kind="stable")
+    wide = width[t.index][order]
+    pick, lo = np.full(len(t.word), -1, dtype=np.int64), 0
+    while lo < len(order):
+        hi = min(len(order), lo + max(1, cells // int(wide[lo])))
+        hi = lo + max(1, min(hi - lo, cells // int(wide[hi - 1])))
+        s, across = order[lo:hi], np.arange(int(wide[hi - 1]))
+        docs, at_row = np.unique(t.index[s], return_inverse=True)
+        inside = across < width[docs][:, None]
+        entry = np.where(inside, at_doc[docs][:, None] + across, 0)
+        topic, count = keys[entry] % k, np.where(inside, counts[entry], 0).astype(np.float64)
+        words, at_word = np.unique(word[s], return_inverse=True)
+        if len(words) * k <= 64 * cells:
+            phi = (rows.opened(words) + cfg.beta) / (ck + vb)
+            weight = np.take(phi, (at_word * k)[:, None] + np.take(topic, at_row, axis=0))
+        else:
+            weight = (rows.count(word[s][:, None], topic[at_row]) + cfg.beta) / (ck + vb)[topic[at_row]]
+        weight *= np.take(count, at_row, axis=0)
+        weight[np.arange(len(s)), entry_own[s] - at_doc[t.index[s]]] = left_own[s]
+        run = np.cumsum(weight, axis=1)
+        x = u(s, 1) * (run[:, -1] + prior[s])
+        hit = np.minimum((run <= x[:, None]).sum(axis=1), len(across) - 1)
+        pick[s] = np.where(x < run[:, -1], topic[at_row, hit], -1)
+        lo = hi
+    left = np.flatnonzero(pick < 0)
+    for j in range(16):  # the shared running sums hold the own token: thin its topic by what taking it out leaves
+        if not len(left):
+            break
+        c = draw.draw(word[left], u(left, 2 + 2 * j))
+        keep = (c != own[left]) | (u(left, 3 + 2 * j) * old[left] < new[left])
+        pick[left[keep]] = c[keep]
+        left = left[~keep]
+    pick[left] = own[left]
+    return pick
 
 
 def doc_candidates(t: Tokens, cfg: TopicConfig, epoch: int, count: int) -> np.ndarray:
@@ -154,19 +192,25 @@ def doc_candidates(t: Tokens, cfg: TopicConfig, epoch: int, count: int) -> np.nd
 
 
 def word_pass(t: Tokens, cand: np.ndarray, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, generate: int) -> tuple[np.ndarray, np.ndarray, int]:
-    """(topics, word candidates, accepted)."""
-    word, cur, accepted = rows.local(t.word), t.topic.copy(), 0
+    """(topics, word candidates, accepted). Tokens are visited by word, so that lookups run along the rows."""
+    order = np.argsort(t.word, kind="stable")
+    doc, pos, cand = t.doc[order], t.pos[order], cand[order]
+    word, cur, accepted = rows.local(t.word[order]), t.topic[order], 0
     vb = vocab * cfg.beta
     phi = lambda k: (rows.count(word, k) + cfg.beta) / (ck[k] + vb)
     now = phi(cur)
     for i in range(cand.shape[1]):
         new = phi(cand[:, i])
-        ok = mixed_uniform(cfg.seed, epoch, t.doc, t.pos, 100 + i) * now <= new
+        ok = mixed_uniform(cfg.seed, epoch, doc, pos, 100 + i) * now <= new
         cur, now = np.where(ok, cand[:, i], cur), np.where(ok, new, now)
         accepted += int(ok.sum())
     draw = WordDraw(rows, ck, cfg.beta, vb if cfg.smoothing == "v_beta" else cfg.beta)
-    made = [draw.draw(word, mixed_uniform(cfg.seed, epoch, t.doc, t.pos, 200 + i)) for i in range(generate)]
-    return cur, np.stack(made, axis=1) if made else np.empty((len(word), 0), np.int64), accepted
+    made = [draw.draw(word, mixed_uniform(cfg.seed, epoch, doc, pos, 200 + i)) for i in range(generate)]
+    topics, candidates = np.empty_like(cur), np.empty((len(word), generate), dtype=np.int64)
+    topics[order] = cur
+    for i, m in enumerate(made):
+        candidates[order, i] = m
+    return topics, candidates, accepted
 
 
 def doc_pass(t: Tokens, cand: np.ndarray, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int) -> tuple[np.ndarray, int]:
@@ -186,7 +230,3 @@ def doc_pass(t: Tokens, cand: np.ndarray, ck: np.ndarray, vocab: int, cfg: Topic
         cur, now = np.where(ok, cand[:, i], cur), np.where(ok, new, now)
         accepted += int(ok.sum())
     return cur, accepted
-
-
-def split(t: Tokens, flat: np.ndarray) -> list[np.ndarray]:
-    return np.split(flat, t.starts[1:-1]) if len(t.starts) > 1 else []

@@ -13,6 +13,8 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -148,47 +150,72 @@ def vector_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, kind:
     wanted = placed.select(F.col("block").alias("at_block"), F.explode(F.array_distinct("w")).alias("word_id")).distinct()
     rows = wanted.join(sparse_rows(word_topic(flat(counts_of))), "word_id").select("at_block", "word_id", "ks", "ns")
 
-    def run(docs: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
-        t = vector.Tokens.of(docs["doc_id"].to_numpy(), list(docs["w"]), list(docs["z"]))
-        r = vector.Rows.of(counts["word_id"].to_numpy().astype(np.int64), list(counts["ks"]), list(counts["ns"]), cfg.topics)
+    def run(docs: pa.Table, counts: pa.Table) -> pa.Table:
+        t = _tokens(docs)
+        sizes, topics_of = _laid_out(counts["ks"])
+        r = vector.Rows.laid_out(counts["word_id"].to_numpy().astype(np.int64), sizes, topics_of, _laid_out(counts["ns"])[1], cfg.topics)
         if kind == "sa":
             return _vector_back(docs, t, vector.sa_pass(t, r, ck, vocab, cfg, epoch), None, 0, 0)
-        pending = _pending(docs)
+        pending = _pending(docs, t)
         cand = vector.doc_candidates(t, cfg, 0, cfg.mh_init) if pending is None else pending
         z, made, accepted = vector.word_pass(t, cand, r, ck, vocab, cfg, epoch, generate)
         return _vector_back(docs, t, z, made, cand.size, accepted)
 
-    return placed.groupBy("block").cogroup(rows.groupBy("at_block")).applyInPandas(run, DOC_STATE)
+    return placed.groupBy("block").cogroup(rows.groupBy("at_block")).applyInArrow(run, DOC_STATE)
 
 
 def vector_doc_pass(state: DataFrame, cfg: TopicConfig, epoch: int, generate: int, ck: np.ndarray, vocab: int) -> DataFrame:
     """doc_pass by whole-array kernels; nothing is shuffled."""
 
     def run(batches):
-        for docs in batches:
-            t = vector.Tokens.of(docs["doc_id"].to_numpy(), list(docs["w"]), list(docs["z"]))
-            cand = _pending(docs)
+        for batch in batches:
+            docs = pa.Table.from_batches([batch])
+            t = _tokens(docs)
+            cand = _pending(docs, t)
             z, accepted = vector.doc_pass(t, cand, ck, vocab, cfg, epoch)
             after = vector.Tokens(t.doc, t.pos, t.word, z, t.starts, t.index)
-            yield _vector_back(docs, t, z, vector.doc_candidates(after, cfg, epoch, generate), cand.size, accepted)
+            yield from _vector_back(docs, t, z, vector.doc_candidates(after, cfg, epoch, generate), cand.size, accepted).to_batches()
 
-    return state.mapInPandas(run, DOC_STATE)
+    return state.mapInArrow(run, DOC_STATE)
 
 
-def _pending(docs: pd.DataFrame) -> np.ndarray | None:
-    """tokens x candidates of a block; a document keeps them as one list by candidate."""
-    if not len(docs) or any(p is None for p in docs["props"]):
-        return None
-    return np.concatenate([np.stack([np.asarray(c, dtype=np.int64) for c in p], axis=1) for p in docs["props"]])
+def _laid_out(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes of the lists of a column, and their values end to end; a null list is an empty one."""
+    lists = column.combine_chunks()
+    return pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False).astype(np.int64), pc.list_flatten(lists).to_numpy(zero_copy_only=False)
 
 
-def _vector_back(docs: pd.DataFrame, t: vector.Tokens, z: np.ndarray, cand: np.ndarray | None, proposed: int, accepted: int) -> pd.DataFrame:
-    out = pd.DataFrame({"doc_id": docs["doc_id"].to_numpy(), "w": list(docs["w"]), "z": vector.split(t, z.astype(np.int32))})
-    out["props"] = None if cand is None else [list(x.T) for x in np.split(cand.astype(np.int32), t.starts[1:-1])]
-    out["proposed"], out["accepted"] = 0, 0
-    if len(out):
-        out.loc[out.index[0], ["proposed", "accepted"]] = [int(proposed), int(accepted)]
-    return out
+def _tokens(docs: pa.Table) -> vector.Tokens:
+    sizes, words = _laid_out(docs["w"])
+    return vector.Tokens.laid_out(docs["doc_id"].to_numpy().astype(np.int64), sizes, words, _laid_out(docs["z"])[1])
+
+
+def _candidate_places(t: vector.Tokens, count: int) -> np.ndarray:
+    """tokens x count: where a candidate lies when each document keeps its own by candidate, then by token."""
+    size = np.diff(t.starts)[t.index]
+    return (count * t.starts[t.index] + t.pos)[:, None] + size[:, None] * np.arange(count)
+
+
+def _pending(docs: pa.Table, t: vector.Tokens) -> np.ndarray | None:
+    """tokens x candidates of a block, None if a document has none yet."""
+    if not len(docs) or docs["props"].null_count:
+        return None
+    lists = docs["props"].combine_chunks()
+    return pc.list_flatten(pc.list_flatten(lists)).to_numpy(zero_copy_only=False).astype(np.int64)[_candidate_places(t, len(lists[0]))]
+
+
+def _vector_back(docs: pa.Table, t: vector.Tokens, z: np.ndarray, cand: np.ndarray | None, proposed: int, accepted: int) -> pa.Table:
+    n = len(docs)
+    first = lambda x: pa.array(np.where(np.arange(n) == 0, int(x), 0), pa.int64())  # noqa: E731  a pass's totals ride on one row of the block
+    lists = lambda starts, values: pa.ListArray.from_arrays(pa.array(starts, pa.int32()), values)
+    props = pa.nulls(n, pa.list_(pa.list_(pa.int32())))
+    if cand is not None:
+        count = cand.shape[1]
+        flat_cand = np.empty(cand.size, dtype=np.int32)
+        flat_cand[_candidate_places(t, count)] = cand
+        sizes = np.repeat(np.diff(t.starts), count)
+        props = lists(np.arange(n + 1) * count, lists(np.concatenate([[0], np.cumsum(sizes)]), pa.array(flat_cand)))
+    return pa.table({"doc_id": docs["doc_id"], "w": docs["w"], "z": lists(t.starts, pa.array(z.astype(np.int32))), "props": props, "proposed": first(proposed), "accepted": first(accepted)})
 
 
 @dataclass
