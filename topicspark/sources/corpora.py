@@ -12,6 +12,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(rows: DataFrame) -> DataFrame:
+    """All cores work on a table that fits one scan partition a core, even if it is a single row group.
+
+    A Parquet scan can't split a row group, so a small table is often read, and parsed, by one task. Its
+    rows are dealt out anew; what moves is at most one scan partition a core. Larger tables stay as read.
+    """
+    spark = rows.sparkSession
+    cores = spark.sparkContext.defaultParallelism
+    size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    largest = int(spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
+    return rows.repartition(cores) if size <= cores * largest else rows
+
+
 def read_corpus(spark: SparkSession, fmt: str, path: str, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """(doc_id, text) from Parquet, ORC, CSV, JSON lines or text files (a line a document)."""
     if fmt == "text":
@@ -40,7 +53,7 @@ def corpus(spark: SparkSession, sf_dir: str, key: str) -> DataFrame:
     """Tokens (doc_id, pos, word) of one of the twelve corpora."""
     t = lambda name: table(spark, sf_dir, name)
     if key in ("docs", "docs_short", "docs_long"):
-        return tokenize(t("documents"), bounds={"docs_short": (None, 199), "docs_long": (600, None)}.get(key))
+        return tokenize(spread(t("documents").select("doc_id", "text")), bounds={"docs_short": (None, 199), "docs_long": (600, None)}.get(key))
     if key == "items":
         return tokenize(t("benchmark"), doc_id="item_id")
     if key == "turns":
@@ -49,7 +62,7 @@ def corpus(spark: SparkSession, sf_dir: str, key: str) -> DataFrame:
         turns = F.transform(F.array_sort(F.collect_list(F.struct("turn", "text"))), lambda x: x["text"])
         return tokenize(t("conversations").groupBy(F.col("conv_id").alias("doc_id")).agg(F.array_join(turns, " ").alias("text")))
     if key == "web":
-        return tokenize(t("pages").select(F.col("page_id").alias("doc_id"), strip_tags(F.col("html")).alias("text")))
+        return tokenize(spread(t("pages").select("page_id", "html")).select(F.col("page_id").alias("doc_id"), strip_tags(F.col("html")).alias("text")))
     if key == "clicks":
         word = F.concat(F.col("event_type"), F.lit(":"), F.coalesce(F.get_json_object("props", "$.k"), F.lit("")))
         return tokens_of_lists(_lines(t("events"), "user_id", word, ["ts", "event_id"]))
