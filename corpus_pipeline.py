@@ -2,7 +2,7 @@
 
 Every stage takes all that its predecessor kept. All but the last return the columns of documents.
 Defined cases: null texts are rejected by language ID; an empty table passes through as an empty table;
-repeated ids are judged row by row, and of rows with one id and one fingerprint one stays; columns
+repeated ids are judged row by row, and of rows with one id and one text one stays; columns
 besides those of documents pass through untouched until the last stage.
 """
 
@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topicspark.llm import decontam, langid, packing, simhash, suffix_index
+from topicspark.llm import decontam, langid, near_copies, packing, suffix_index
 from topicspark.llm.common import crc_mod, scratch, table
 from topicspark.llm.encode import default_tokenizer
 
@@ -30,12 +30,12 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """SimHash near-dedup: of each group the document with the least id stays.
+    """Near-dedup at a shingle similarity of 0.8 (five words): of each group the document with the least id stays.
 
-    Rows that are no representative are a small table of ids next to the documents; rows that repeat an id
+    The similarity is exact; SimHash's bits (op10) can't tell 0.8 from strangers, see `near_copies`. Rows that are no representative are a small table of ids next to the documents; rows that repeat an id
     within a group are settled by text.
     """
-    found = simhash.near_duplicates(docs.select("doc_id", "text"))
+    found = near_copies.near_copies(docs.select("doc_id", "text"))
     stay = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("n"))
     kept = docs.join(stay.hint("shuffle_merge"), docs["doc_id"].eqNullSafe(stay["doc_id"])).drop(stay["doc_id"])
     single = kept.where("n = 1").select(*docs.columns)

@@ -1,0 +1,64 @@
+import random
+
+import pytest
+
+import corpus_pipeline
+from topicspark.llm import near_copies as N
+
+from .conftest import prose
+
+
+def shingles_of(text, width=5):
+    w = text.lower().split()
+    return {" ".join(w[i : i + width]) for i in range(max(1, len(w) - width + 1))} if w else set()
+
+
+def brute(texts, least=0.8):
+    label = list(range(len(texts)))
+    sets = [shingles_of(t) for t in texts]
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both >= least * len(sets[i] | sets[j]) - 1e-9 and label[i] != label[j]:
+                lo, hi = sorted((label[i], label[j]))
+                label = [lo if x == hi else x for x in label]
+    return label
+
+
+def planted(seed=2):
+    """Texts, each followed by copies with one to eight words changed, and a line that many share."""
+    rng = random.Random(seed)
+    line, texts = prose(rng, 30), ["", "  ", "word", "WORD", "two words", "the the the " * 40, "the the the " * 60]
+    for _ in range(25):
+        base = [f"{x}{rng.randrange(40)}" for x in prose(rng, rng.choice([6, 40, 120, 300])).split()]
+        texts.append(" ".join(base))
+        for edits in rng.sample(range(1, 9), 3):
+            copy = list(base)
+            for at in rng.sample(range(len(copy)), min(edits, len(copy))):
+                copy[at] = f"edit{rng.randrange(1000)}"
+            texts.append(" ".join(copy))
+        texts.append(f"{line} {prose(rng, 15)}")
+    return texts
+
+
+@pytest.mark.parametrize("seed", [2, 3])
+def test_planted_edits_equal_brute_force(spark, seed):
+    texts = planted(seed)
+    want = brute(texts)
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    assert {r.doc_id: r.component_id for r in N.near_copies(rows).collect()} == dict(enumerate(want))
+
+
+def test_stage_drops_edited_copies(spark, sf):
+    """Six words of 200 changed: a similarity over 0.8, but more than four bits of a SimHash."""
+    rng = random.Random(7)
+    rows = []
+    for i in range(12):
+        base = [f"{x}{rng.randrange(99)}" for x in prose(rng, 200).split()]
+        copy = list(base)
+        for at in (20, 22, 90, 92, 150, 152):
+            copy[at] = f"new{at}"
+        assert brute([" ".join(base), " ".join(copy)]) == [0, 0]
+        rows += [(i, " ".join(base)), (100 + i, " ".join(copy))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, docs, sf).collect()) == list(range(12))

@@ -1,0 +1,155 @@
+"""Near copies by exact shingle similarity: the Jaccard similarity of two texts' sets of word shingles.
+
+A 64-bit SimHash can't stand for a similarity of 0.8: such pairs differ in about ten bits, a radius that holds
+nearly all of them also holds one in a thousand of all pairs of strangers, so its candidates grow with the
+square of the corpus. Candidates come from the sets themselves, by the same pigeonhole argument and without
+loss: if two sets have similarity s or more, then of the first n - ceil(s n) + 1 shingles of each, in any order
+that all texts share, at least one is common to both. The order puts shingles that are frequent in a bounded
+sample of the texts last; the sample steers the work, never the result.
+
+Candidates pass two bounds that lose nothing (sizes, and counts of shingles by residue, whose distance is at most
+the difference of the sets), then their shingles are compared. As in `simhash.link`, a bucket first links its
+members to its least and to their neighbours, and only buckets that still hold several components compare
+their members across components.
+
+Defined cases: equal texts are one node; texts without a word are similar to each other alone; fewer words than
+a shingle are one shingle; a null id is kept and names no component unless all members are null.
+"""
+
+from __future__ import annotations
+
+import math
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from .common import materialise, text_or_empty
+from .components import components
+from .simhash import shingle_hashes
+
+#: Counters of a sketch, and the texts that settle which shingles are frequent.
+RESIDUES, SAMPLE = 64, 20_000
+UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+#: So many wanted texts are found by broadcast of their numbers, more by a shuffle.
+WANTED = 200_000
+
+
+def shingle_set(text: str, width: int) -> np.ndarray:
+    return np.unique(shingle_hashes(text, width))
+
+
+def least_common(total: np.ndarray, similarity: float) -> np.ndarray:
+    """Shingles that two sets of `total` together must share."""
+    return np.ceil(similarity / (1.0 + similarity) * total - 1e-9)
+
+
+def shingle_column(text: Column, width: int) -> Column:
+    """shingle_set as a column, with hashes of Spark's own."""
+    words = F.filter(F.split(F.translate(text, UPPER, UPPER.lower()), "[\\x20\\x09-\\x0D]+"), lambda w: w != "")
+    runs = lambda w: F.transform(F.sequence(F.lit(0), F.greatest(F.size(w) - width, F.lit(0))), lambda i: F.xxhash64(F.array_join(F.slice(w, i + 1, width), " ")))
+    one = F.transform(F.array(words), lambda w: F.when(F.size(w) > 0, runs(w)).otherwise(F.array().cast("array<bigint>")))  # words are made once
+    return F.array_distinct(one[0])
+
+
+def frequent_shingles(rows: DataFrame, width: int, n_rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """(shingle, count) of those in several of the sampled texts, sorted; only the order of prefixes hangs on it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for t in b.column(0):
+                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t.as_py(), width).view(np.int64))], ["s"])
+
+    some = rows.select("text").sample(False, min(1.0, SAMPLE / max(1, n_rows)), 1) if n_rows > SAMPLE else rows.select("text")
+    got = some.mapInArrow(run, "s long").groupBy("s").agg(F.count("*").alias("n")).where("n > 3").toArrow()
+    s, n = got.column("s").to_numpy().view(np.uint64), got.column("n").to_numpy()
+    order = np.argsort(s)
+    return s[order], n[order]
+
+
+def prefix(shingles: np.ndarray, frequent: tuple[np.ndarray, np.ndarray], similarity: float) -> np.ndarray:
+    """The first shingles of a set, of which similar sets share at least one; an empty set has the key 0."""
+    n = len(shingles)
+    if not n:
+        return np.zeros(1, dtype=np.uint64)
+    values, counts = frequent
+    rank = np.zeros(n, dtype=np.int64)
+    if len(values):
+        at = np.minimum(np.searchsorted(values, shingles), len(values) - 1)
+        rank = np.where(values[at] == shingles, counts[at], 0)
+    return shingles[np.lexsort((shingles, rank))[: n - math.ceil(similarity * n - 1e-9) + 1]]
+
+
+def signatures(rows: DataFrame, frequent, width: int, similarity: float) -> DataFrame:
+    """(node, text) -> node, n, sketch, keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sizes, sketches, keys = [], [], []
+            for t in b.column(1):
+                s = shingle_set(t.as_py(), width)
+                sizes.append(len(s))
+                sketches.append(np.minimum(np.bincount((s % np.uint64(RESIDUES)).astype(np.int64), minlength=RESIDUES), 65535).astype("<u2").tobytes())
+                keys.append(prefix(s, frequent.value, similarity).view(np.int64))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sizes, pa.int32()), pa.array(sketches, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["node", "n", "sketch", "keys"])
+
+    return rows.mapInArrow(run, "node long, n int, sketch binary, keys array<long>")
+
+
+def verified(pairs: DataFrame, sketches: DataFrame, rows: DataFrame, width: int, similarity: float) -> DataFrame:
+    """Candidates (u, v) -> those of the similarity or more, by bounds and then by their shingles."""
+
+    def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            a, c = (np.frombuffer(b"".join(b.column(k).to_pylist()), dtype="<u2").reshape(-1, RESIDUES).astype(np.int64) for k in (2, 3))
+            total = b.column(4).to_numpy() + b.column(5).to_numpy()
+            # counters are capped at 65535, which only lowers the distance
+            near = np.abs(a - c).sum(axis=1) <= total - 2 * least_common(total, similarity)
+            yield b.select(["u", "v"]).filter(pa.array(near))
+
+    own = lambda side, table, *cols: table.select(F.col("node").alias(side), *[F.col(c).alias(f"{c}_{side}") for c in cols]).hint("shuffle_merge")
+    drawn = pairs.join(own("u", sketches, "sketch", "n"), "u").join(own("v", sketches, "sketch", "n"), "v").select("u", "v", "sketch_u", "sketch_v", "n_u", "n_v")
+    near = materialise(drawn.mapInArrow(bound, "u long, v long"), "near")
+    wanted = materialise(near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct(), "wanted")
+    found = rows.join(F.broadcast(wanted) if wanted.count() <= WANTED else wanted, "node", "left_semi")
+    # texts travel, as they compress and hashes don't; shingles are made where a pair meets, in no Python batch
+    stored = materialise(found.select("node", "text").dropDuplicates(["node"]), "wanted-texts")
+    both = near.join(own("u", stored, "text"), "u").join(own("v", stored, "text"), "v")
+    met = both.select("u", "v", shingle_column(F.col("text_u"), width).alias("a"), shingle_column(F.col("text_v"), width).alias("b"))
+    met = met.select("u", "v", F.size("a").alias("a"), F.size("b").alias("b"), F.size(F.array_intersect("a", "b")).alias("both"))
+    return materialise(met.where(F.col("both") >= similarity * (F.col("a") + F.col("b") - F.col("both")) - 1e-9).select("u", "v"), "links")
+
+
+def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs -> doc_id, component_id (least id reachable over pairs of the similarity or more)."""
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text")).withColumn("node", F.xxhash64("text"))
+    named = materialise(rows.select("doc_id", "node"), "named")
+    frequent = docs.sparkSession.sparkContext.broadcast(frequent_shingles(rows, width, named.count()))
+    signed = materialise(signatures(rows.select("node", "text"), frequent, width, similarity).dropDuplicates(["node"]), "signatures")
+    sketches = signed.select("node", "n", "sketch")
+    keyed = signed.select("node", "n", F.explode("keys").alias("key"))
+    w = W.partitionBy("key").orderBy("n", "node")
+    at = F.struct("node", "n")
+    buckets = keyed.select("key", "node", "n", F.lag(at).over(w).alias("prev"), F.lead("node").over(w).alias("next"), F.first(at).over(w.rowsBetween(W.unboundedPreceding, 0)).alias("hub"))
+    shared = materialise(buckets.where("prev is not null or next is not null").drop("next"), "buckets")
+    fit = lambda a, b: F.least(a, b) >= F.greatest(a, b) * similarity - 1e-9
+    pair = lambda a, b: (F.least(a, b).alias("u"), F.greatest(a, b).alias("v"))
+    near = lambda other: shared.where(fit(F.col("n"), F.col(f"{other}.n")) & (F.col("node") != F.col(f"{other}.node"))).select(*pair(F.col("node"), F.col(f"{other}.node")))
+    links = verified(near("hub").unionByName(near("prev")).distinct(), sketches, rows, width, similarity)
+    first = materialise(components(links), "first-components")
+    # buckets that still hold several components: compare across components
+    parts = shared.select("key", "node", "n").join(first.hint("shuffle_merge"), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    parts = materialise(parts, "parts")
+    mixed = parts.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
+    mixed = parts.join(mixed.hint("shuffle_merge"), "key", "left_semi")
+    a, b = mixed.alias("a"), mixed.alias("b")
+    cross = a.join(b.hint("shuffle_merge"), (F.col("a.key") == F.col("b.key")) & (F.col("a.component") < F.col("b.component")) & fit(F.col("a.n"), F.col("b.n"))).select(*pair(F.col("a.node"), F.col("b.node"))).distinct()
+    more = verified(cross, sketches, rows, width, similarity)
+    linked = materialise(components(links.unionByName(more)), "linked")
+    nodes = named.groupBy("node").agg(F.min("doc_id").alias("least")).join(linked.hint("shuffle_merge"), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    least = nodes.groupBy("component").agg(F.min("least").alias("component_id"))
+    by_node = nodes.join(least.hint("shuffle_merge"), "component").select("node", "component_id")
+    return named.join(by_node.hint("shuffle_merge"), "node", "left").select("doc_id", "component_id")
