@@ -73,3 +73,32 @@ def test_queries_over_tables(spark, sf, odd, empty):
     assert left.columns == docs.columns and {r.doc_id for r in left.collect()} == {r.doc_id for r in docs.collect()} - {d for d, _ in got}
     assert decontam.matches(odd, b).count() == 0 and decontam.matches(empty, b).count() == 0
     assert decontam.matches(docs, b.limit(0)).count() == 0 and decontam.drop_contaminated(odd, b).count() == odd.count()
+
+
+def test_truncated_items_standing_alone(spark):
+    """Documents that are an item less one or a few words, of every length; brute force over all pairs."""
+    rng = random.Random(8)
+    items = [(i, " ".join(f"w{rng.randrange(60)}" for _ in range(n))) for i, n in enumerate([5, 6, 9, 9, 10, 12, 20, 40, 40, 80])]
+    items.append((20, items[7][1]))
+    bag = lambda x, w: Counter(tuple(x[i : i + w]) for i in range(len(x) - w + 1))
+    docs = []
+    for _i, t in items:
+        part = t.split()
+        docs += [part[:-k] for k in (1, 2, 3, 9)] + [part[1:], part[2:-1], part[: len(part) // 2] + part[len(part) // 2 + 1 :]]
+    known, held = decontam.Benchmark(items), 0
+    for part in docs:
+        got = {h[0]: h for h in known.hits(" ".join(part))}
+        for i, t in items:
+            words = t.split()
+            if len(part) >= len(words):
+                continue
+            v = decontam.weighted_similarity(bag(part, min(5, len(words))), bag(words, min(5, len(words))))
+            assert (i in got) == (v >= 0.8)
+            if i in got:
+                held += 1
+                assert got[i][1:3] == (0, len(part)) and abs(got[i][4] - v) < 1e-9
+    assert held > 20
+    rows = spark.createDataFrame([(0, " ".join(items[7][1].split()[:-1])), (1, "nothing of it")], "doc_id long, text string")
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    assert {(r.doc_id, r.item_id) for r in decontam.matches(rows, bench).collect()} == {(0, 7), (0, 20)}
+    assert [r.doc_id for r in decontam.drop_contaminated(rows, bench).collect()] == [1]

@@ -8,7 +8,9 @@ value within that distance; all fingerprints within the radius are found. Candid
 weighted Jaccard similarity of their shingles (weight: occurrences), 0.8 or more.
 
 Windows are only formed where they can pass: a window that shares no shingle with an item has
-similarity 0 with it, so positions without any benchmark shingle are skipped, which loses nothing.
+similarity 0 with it, so positions without any benchmark shingle are skipped, which loses nothing. A document
+shorter than an item is one window as a whole; it is compared with every longer item that shares a shingle with
+it, without regard to the radius (few shingles make the distance of fingerprints a poor guess).
 
 The benchmark is broadcast in blocks of at most `block_items` items (documents are read once a block).
 Words are runs of letters and digits, lower-cased. Defined cases: null or empty texts and items without a
@@ -95,6 +97,7 @@ class Benchmark:
         self.least, self.ids, self.length, self.bags, self.width = similarity, [], [], [], width
         self.vocabulary: dict[str, int] = {}
         prints, self.owners = [], {}  # width -> shingle of word numbers -> lengths of its items
+        self.holders: dict[int, dict] = {}  # width -> shingle of word numbers -> its items
         for item, text in items:
             words = words_of(text)
             if not words:
@@ -104,9 +107,10 @@ class Benchmark:
             self.ids.append(item), self.length.append(len(words)), self.bags.append(Counter(hashed.tolist()))
             prints.append(window_fingerprints(hashed, len(hashed))[0])
             numbers = [self.vocabulary.setdefault(x, len(self.vocabulary)) for x in words]
-            owners = self.owners.setdefault(w, defaultdict(set))
+            owners, holders = self.owners.setdefault(w, defaultdict(set)), self.holders.setdefault(w, defaultdict(set))
             for i in range(len(words) - w + 1):
                 owners[tuple(numbers[i : i + w])].add(len(words))
+                holders[tuple(numbers[i : i + w])].add(len(self.ids) - 1)
         self.gates = {w: np.unique(self._mix(np.array(list(o), dtype=np.int64).reshape(-1, w).T)) for w, o in self.owners.items()}
         self.index = MultiIndex(np.array(prints, dtype=np.uint64), radius, blocks)
         self.length = np.array(self.length)
@@ -131,13 +135,29 @@ class Benchmark:
             at = np.searchsorted(gate, mixed)
             anchors = np.flatnonzero(gate[np.minimum(at, len(gate) - 1)] == mixed)
             spans: dict[int, set] = defaultdict(set)
+            longer: set[int] = set()
             for a in anchors.tolist():
-                for size in self.owners[w].get(tuple(number[a : a + w].tolist()), ()):
-                    spans[size].update(range(max(0, a - size + w), min(a, len(words) - size) + 1))
+                shingle = tuple(number[a : a + w].tolist())
+                for size in self.owners[w].get(shingle, ()):
+                    if size <= len(words):
+                        spans[size].update(range(max(0, a - size + w), min(a, len(words) - size) + 1))
+                    elif n >= self.least * (size - w + 1) - 1e-9:
+                        longer.update(i for i in self.holders[w][shingle] if self.length[i] == size)
+            if longer:
+                self._whole(words, w, longer, best)
             for size, starts in spans.items():
                 self._windows(words, w, size, sorted(starts), best)
         return [(self.ids[i], s, n, d, v) for i, (v, s, n, d) in sorted(best.items())]
 
+    def _whole(self, words: list[str], w: int, longer: set[int], best: dict) -> None:
+        """A text shorter than the items `longer`: verify it as one window."""
+        hashed = shingles(words, w)
+        own, bag = window_fingerprints(hashed, len(hashed))[0], Counter(hashed.tolist())
+        for i in longer:
+            v = weighted_similarity(bag, self.bags[i])
+            if v >= self.least:
+                best[i] = (v, 0, len(words), int(np.bitwise_count(own ^ self.index.prints[i])))
+
     def _windows(self, words: list[str], w: int, size: int, starts: list[int], best: dict) -> None:
         """Fingerprint the windows of `size` words at `starts`, look them up, verify, keep each item's best."""
         lo = 0
