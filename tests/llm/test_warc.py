@@ -55,3 +55,15 @@ def test_chain_rejects_and_reports_damage():
     keep, end = warc.reached(np.array([c[1] for c in found]), np.array([c[2] for c in found]))
     assert keep.tolist() == [True, True, False] and end == 2 * len(record) < len(data)
     assert warc.reached(np.array([5]), np.array([9]))[0].tolist() == [False]
+
+
+def test_headers_of_any_length(spark):
+    """A url of 100 KB, one that ends in a version line, and a payload of very many version lines."""
+    urls = ["u", "data:," + "x" * 100_000, "http://h/WARC/1.1", "v", "é" * 60_000]
+    html = ["a", "b", "a", "WARC/1.1\r\n" * 50_000, "c"]
+    rows = spark.createDataFrame([(i, u, h) for i, (u, h) in enumerate(zip(urls, html))], "page_id long, url string, html string").coalesce(1)
+    path = scratch(spark, "warc-test")
+    warc.write_archives(rows, path)
+    got = sorted(warc.read_archives(spark, path).collect(), key=lambda r: r.page_id)
+    assert [r.url for r in got] == urls and all(r.chain_ok and r.digest_ok for r in got)
+    assert [(r.record_type, r.payload_bytes) for r in got] == [("revisit", 1), ("response", 1), ("response", 1), ("response", 500_000), ("response", 1)]

@@ -31,7 +31,6 @@ from pyspark.sql import functions as F
 #: Fixed by the format: version line, record separator.
 MAGIC, RECORD_END = "WARC/1.1", "\r\n\r\n"
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
-HEADER_MAX = 65536
 
 RECORD_SCHEMA = """file string, offset long, successor long, page_id long, url string, record_type string,
     refers_to long, payload_digest string, payload_bytes long, stored_bytes long, digest_ok boolean, chain_ok boolean"""
@@ -86,17 +85,29 @@ def write_archives(pages: DataFrame, path: str, min_revisit_bytes: int = 0, reco
     plan.write.option("lineSep", RECORD_END).option("maxRecordsPerFile", records_per_file).text(path)
 
 
+_MAGIC = re.compile(rb"WARC/1\.[01]\r\n")
 _LINE = re.compile(rb"([!-9;-~]+):[ \t]*([^\r\n]*)\r\n")
 
 
 def candidates_of(file: str, data: bytes) -> Iterator[tuple]:
-    """Every place of `data` where a whole header with a length parses, with what it says; false ones included."""
-    for m in re.finditer(rb"WARC/1\.[01]\r\n", data):
-        end = data.find(b"\r\n\r\n", m.end() - 2, m.end() + HEADER_MAX)
-        if end < 0:
-            continue
-        fields = {k.lower(): v for k, v in _LINE.findall(data[m.end() : end + 2])}
-        length = fields.get(b"content-length", b"")
+    """Every place of `data` where a whole header with a length parses, with what it says; false ones included.
+
+    Headers may have any length. Version lines before one blank line share its header's lines, which are read
+    once: a field counts for those that stand before its last line. So the work is linear in the bytes.
+    """
+    end, last = -1, {}
+    for m in _MAGIC.finditer(data):
+        if end < m.end() - 2:
+            end = data.find(b"\r\n\r\n", m.end() - 2)
+            if end < 0:
+                return
+            last = {x[1].lower(): (x.start(), x[2]) for x in _LINE.finditer(data, m.end(), end + 2)}
+
+        def field(name: bytes, default: bytes = b"", since: int = m.end(), last: dict = last) -> bytes:
+            at, value = last.get(name, (-1, b""))
+            return value if at >= since else default
+
+        length = field(b"content-length")
         if not length.isdigit():
             continue
         start = end + 4
@@ -104,12 +115,12 @@ def candidates_of(file: str, data: bytes) -> Iterator[tuple]:
         if data[stop : stop + 4] != b"\r\n\r\n":
             continue
         payload = memoryview(data)[start:stop]
-        page = lambda name: int(x[1]) if (x := re.match(rb"<urn:page:(-?\d+)>", fields.get(name, b""))) else None
-        kind = fields.get(b"warc-type", b"").decode("latin-1")
-        said = fields.get(b"warc-payload-digest", b"").removeprefix(b"sha1:").decode("latin-1")
+        page = lambda name: int(x[1]) if (x := re.match(rb"<urn:page:(-?\d+)>", field(name))) else None
+        kind = field(b"warc-type").decode("latin-1")
+        said = field(b"warc-payload-digest").removeprefix(b"sha1:").decode("latin-1")
         own = base64.b32encode(hashlib.sha1(payload).digest()).decode()
-        full = fields.get(b"x-payload-length", length)
-        yield file, m.start(), stop + 4, page(b"warc-record-id"), fields.get(b"warc-target-uri", b"").decode("utf-8", "replace"), kind, page(b"warc-refers-to"), said or own, int(full) if full.isdigit() else len(payload), len(payload), kind == "revisit" or said in ("", own)
+        full = field(b"x-payload-length", length)
+        yield file, m.start(), stop + 4, page(b"warc-record-id"), field(b"warc-target-uri").decode("utf-8", "replace"), kind, page(b"warc-refers-to"), said or own, int(full) if full.isdigit() else len(payload), len(payload), kind == "revisit" or said in ("", own)
 
 
 def reached(offsets: np.ndarray, successors: np.ndarray) -> tuple[np.ndarray, int]:
