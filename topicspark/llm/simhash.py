@@ -10,9 +10,14 @@ for the chain of two 1 bit, so the pair shares a bucket: the start, its segment,
 with one bit wiped. Longer chains are checked pair by pair before the full Hamming check.
 
 Work follows the documents, not the pairs. Equal fingerprints are one node. Every bucket links its
-members to its least member and to their neighbours in order; that joins nearly all of a large
-group. Only buckets whose members are still in different components compare their members across
-components, so nothing is missed and no group emits all its pairs.
+members to two hubs (its least and its greatest fingerprint), which joins nearly all of a large group.
+In a bucket that still holds several components, members outside the largest of them (the minority) are
+compared with all members: of any two in different components one is in the minority, so nothing is missed,
+and members of the group itself are never compared with each other. Hubs and leading components are
+aggregates, and each join has a stored table on both sides, so that AQE can split a bucket of very many rows.
+
+Several prints. The bits of more prints are made from the same shingle hashes. `drop_near_duplicates` finds candidates
+by any of them and judges a pair by all of them together, which estimates the similarity of the texts.
 
 Defined cases: null or empty text (or blanks alone) has fingerprint 0, which links like any other;
 fewer words than a shingle are one shingle; repeated shingles count each; rows that repeat an id are
@@ -21,16 +26,16 @@ returned each; a null id is kept and never names a component unless all members
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import materialise, text_or_empty
+from .common import materialise, shuffle_partitions, text_or_empty
 from .components import components
 
 BITS = 64
@@ -51,6 +56,16 @@ def shingle_hashes(text: str, width: int, seed: int = 42) -> np.ndarray:
     return np.fromiter((hashed(flat[s:e], seed) for s, e in zip(starts[:n].tolist(), ends[width - 1 :].tolist(), strict=True)), np.uint64, n)
 
 
+def mixed(hashes: np.ndarray, turn: int) -> np.ndarray:
+    """The hashes themselves (turn 0) or others made from them, one set a turn."""
+    if not turn:
+        return hashes
+    x = hashes + np.uint64(turn * 0x9E3779B97F4A7C15 & (1 << 64) - 1)
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
 def simhash(hashes: np.ndarray) -> int:
     if not len(hashes):
         return 0
@@ -58,15 +73,27 @@ def simhash(hashes: np.ndarray) -> int:
     return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, width: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs -> doc_id, fp (the 64 bits as a signed long)."""
+def fingerprints(docs: DataFrame, width: int = 4, id_col: str = "doc_id", text_col: str = "text", prints: int = 1) -> DataFrame:
+    """docs -> doc_id, text_hash, fps (each print's 64 bits as a signed long)."""
+    schema = "doc_id long, text_hash long, fps array<long>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps = np.array([simhash(shingle_hashes(t.as_py(), width)) for t in b.column(1)], dtype=np.uint64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+            hashed = (shingle_hashes(t.as_py(), width) for t in b.column(2))
+            fps = np.array([[simhash(mixed(h, k)) for k in range(prints)] for h in hashed], dtype=np.uint64).reshape(-1, prints)
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(fps) + 1) * prints, pa.int32()), pa.array(fps.view(np.int64).ravel()))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), lists], ["doc_id", "text_hash", "fps"])
+
+    text = text_or_empty(text_col)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("text_hash"), text.alias("text")).mapInArrow(run, schema)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text")).mapInArrow(run, "doc_id long, fp long")
+
+def most_bits(similarity: float, prints: int) -> int:
+    """Differing bits of all prints together that stand for a Jaccard similarity of the shingle sets.
+
+    Sets of one size with Jaccard similarity s have the cosine 2 s / (1 + s), and a bit differs with the angle's share of pi.
+    """
+    return math.floor(prints * BITS * math.acos(2 * similarity / (1 + similarity)) / math.pi)
 
 
 def segments(radius: int) -> list[tuple[int, int]]:
@@ -82,15 +109,16 @@ def _segment(fp: Column, shift: int, width: int) -> Column:
 
 def bucket_keys(fp: Column, radius: int) -> Column:
     """All buckets of a fingerprint: for each start, its segment and the next with one bit wiped."""
-    seg, out, tag = segments(radius), [], 0
+    seg, out = segments(radius), []
+    if len(seg) == 1:  # radius 0: equal fingerprints alone, which are one node already
+        return F.array().cast("array<bigint>")
+    most = 2 * max(width for _, width in seg)
     for i, (shift, width) in enumerate(seg):
         shift2, width2 = seg[(i + 1) % len(seg)]
-        if len(seg) == 1:  # radius 0: equal fingerprints alone, which are one node already
-            return F.array(F.lit(0).cast("long"))
         for j in range(width2):
             wiped = _segment(fp, shift2, width2).bitwiseAND(F.lit(~(1 << j)))
-            out.append(F.shiftleft(F.lit(tag).cast("long"), width + width2) + F.shiftleft(_segment(fp, shift, width), width2) + wiped)
-            tag += 1
+            tag = F.shiftleft(F.lit(len(out)).cast("long"), most)  # starts differ in width, so the tag stands above the widest
+            out.append(tag + F.shiftleft(_segment(fp, shift, width), width2) + wiped)
     return F.array(*out)
 
 
@@ -110,34 +138,111 @@ def within(a: Column, b: Column, radius: int) -> Column:
     return ring & (F.bit_count(x) <= radius)
 
 
-def link(fps: DataFrame, radius: int) -> DataFrame:
-    """fp -> (node, component) over distinct fingerprints within radius; unlinked ones are left out."""
-    keyed = fps.select("fp", F.explode(bucket_keys(F.col("fp"), radius)).alias("key"))
-    w = W.partitionBy("key").orderBy("fp")
-    buckets = keyed.select("key", "fp", F.lag("fp").over(w).alias("prev"), F.lead("fp").over(w).alias("next"), F.first("fp").over(w.rowsBetween(W.unboundedPreceding, 0)).alias("hub"))
-    shared = materialise(buckets.where("prev is not null or next is not null").drop("next"), "buckets")
-    near = lambda other: shared.where(within(F.col("fp"), F.col(other), radius)).select(F.col("fp").alias("u"), F.col(other).alias("v"))
-    first = components(near("hub").unionByName(near("prev")).where("u != v"))
-    first = materialise(first, "first-components")
-    # buckets that still hold several components: compare across components
-    named = shared.select("key", "fp").join(first.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
-    named = materialise(named, "named")
-    mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-    mixed = named.join(mixed.hint("shuffle_merge"), "key", "left_semi")
-    a, b = mixed.alias("a"), mixed.alias("b")
-    cross = a.join(b.hint("shuffle_merge"), (F.col("a.key") == F.col("b.key")) & (F.col("a.component") < F.col("b.component")) & within(F.col("a.fp"), F.col("b.fp"), radius)).select(F.col("a.component").alias("u"), F.col("b.component").alias("v"))
-    merged = components(cross).select(F.col("node").alias("component"), F.col("component").alias("final"))
-    # a fingerprint without links of the first kind may still have one of the second
+def _all_within(a: Column, b: Column, total: int) -> Column:
+    """Differing bits of all prints together."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda x, y: x + y) <= total
+
+
+def hub_edges(nodes: DataFrame, keyed: DataFrame, radius: int, total: int | None) -> tuple[DataFrame, DataFrame]:
+    """(key, node, fp) -> the rows of buckets with several members, and links of members to their bucket's hubs."""
+    hubs = keyed.groupBy("key").agg(F.min("fp").alias("lo"), F.max("fp").alias("hi"), F.min_by("node", "fp").alias("lo_node"), F.max_by("node", "fp").alias("hi_node"), F.count("*").alias("n"))
+    hubs = materialise(hubs.where("n > 1").drop("n"), "hubs")
+    shared = materialise(keyed.join(hubs.hint("shuffle_merge"), "key"), "buckets")
+    edges = None
+    for fp, node in (("lo", "lo_node"), ("hi", "hi_node")):
+        own = shared.where((F.col("node") != F.col(node)) & within(F.col("fp"), F.col(fp), radius)).select(F.col("node").alias("u"), F.col(node).alias("v"))
+        edges = own if edges is None else edges.unionByName(own)
+    if total is not None:
+        prints = lambda side: nodes.select(F.col("node").alias(side), F.col("fps").alias(f"fps_{side}")).hint("shuffle_merge")
+        pairs = materialise(edges.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), "pairs")
+        edges = materialise(pairs.join(prints("u"), "u"), "half-pairs").join(prints("v"), "v").where(_all_within(F.col("fps_u"), F.col("fps_v"), total)).select("u", "v")
+    return shared.select("key", "node", "fp"), edges
+
+
+def cross_edges(nodes: DataFrame, shared: DataFrame, first: DataFrame, radius: int, total: int | None) -> DataFrame:
+    """Links (of components) between members of one bucket that are in different components."""
+    sizes = first.groupBy("component").agg(F.count("*").alias("size"))
+    known = materialise(first.join(materialise(sizes, "sizes").hint("shuffle_merge"), "component"), "sized")
+    named = shared.join(known.hint("shuffle_merge"), "node", "left")
+    named = materialise(named.select("key", "node", "fp", F.coalesce("component", "node").alias("component"), F.coalesce("size", F.lit(1).cast("long")).alias("size")), "named")
+    # the largest component of a bucket leads it; ties go to the greatest name
+    widest = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.max("size").alias("size")).where("lo < hi")
+    widest = materialise(widest.select("key", "size"), "mixed")
+    lead = named.join(widest.hint("shuffle_merge"), ["key", "size"]).groupBy("key").agg(F.max("component").alias("lead"))
+    lead = materialise(lead, "leads")
+    few = named.join(lead.hint("shuffle_merge"), (named["key"] == lead["key"]) & (named["component"] != lead["lead"])).select(named["key"], "node", "fp", "component")
+    few = materialise(few, "minority")
+    near = within(F.col("a.fp"), F.col("b.fp"), radius)
+    if total is not None:
+        prints = nodes.select("node", "fps").hint("shuffle_merge")
+        few, named = materialise(few.join(prints, "node"), "minority-prints"), materialise(named.join(lead.select("key").hint("shuffle_merge"), "key", "left_semi").join(prints, "node"), "named-prints")
+        near = near & _all_within(F.col("a.fps"), F.col("b.fps"), total)
+    met = few.alias("a").join(named.alias("b").hint("shuffle_merge"), (F.col("a.key") == F.col("b.key")) & (F.col("a.component") != F.col("b.component")) & near)
+    return met.select(F.col("a.component").alias("u"), F.col("b.component").alias("v"))
+
+
+def link(nodes: DataFrame, radius: int, prints: int = 1, total: int | None = None) -> DataFrame:
+    """(node, fps) -> (node, component); two nodes link if some print of theirs is within radius, and all together within total.
+
+    Nodes without a link are left out.
+    """
+    keyed = None
+    for t in range(prints):
+        fp = F.get("fps", F.lit(t))
+        part = nodes.select(F.explode(bucket_keys(fp, radius)).alias("key"), "node", fp.alias("fp"))
+        part = part.withColumn("key", F.col("key") + F.lit(t << 50)) if t else part
+        keyed = part if keyed is None else keyed.unionByName(part)
+    shared, near = hub_edges(nodes, keyed, radius, total)
+    first = materialise(components(near), "first-components")
+    merged = materialise(components(cross_edges(nodes, shared, first, radius, total)).select(F.col("node").alias("component"), F.col("component").alias("final")), "merged")
+    # a node without a link to a hub may still have one across components
     alone = merged.join(first.select("component").distinct(), "component", "left_anti").select(F.col("component").alias("node"), F.col("final").alias("component"))
-    return first.join(merged, "component", "left").select("node", F.coalesce("final", "component").alias("component")).unionByName(alone)
+    return first.join(merged.hint("shuffle_merge"), "component", "left").select("node", F.coalesce("final", "component").alias("component")).unionByName(alone)
+
+
+def _linked(docs: DataFrame, width: int, radius: int, prints: int, total: int | None, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Stored fingerprints (doc_id, text_hash, fps, node), nodes (node, fps, the least row `least`) and links (node, component)."""
+    node = F.get("fps", F.lit(0)) if prints == 1 else F.xxhash64("fps")
+    made = materialise(fingerprints(docs, width, id_col, text_col, prints).withColumn("node", node), "fingerprints")
+    row = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "text_hash")
+    least = made.groupBy("node").agg(F.min(row).alias("least"), F.first("fps").alias("fps"))
+    nodes = materialise(least.repartition(shuffle_partitions(docs.sparkSession), "node"), "nodes")
+    return made, nodes, materialise(link(nodes.select("node", "fps"), radius, prints, total), "linked")
 
 
 def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs -> doc_id, fingerprint (16 hex digits), component_id (least id reachable)."""
-    prints = materialise(fingerprints(docs, width, id_col, text_col), "fingerprints")
-    nodes = prints.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    linked = materialise(link(nodes.select("fp"), radius), "linked")
-    named = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
-    least = named.groupBy("component").agg(F.min("least").alias("component_id"))
-    by_fp = named.join(least.hint("shuffle_merge"), "component").select("fp", "component_id")
-    return prints.join(by_fp.hint("shuffle_merge"), "fp", "left").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    made, nodes, linked = _linked(docs, width, radius, 1, None, id_col, text_col)
+    least = linked.join(nodes, "node").groupBy("component").agg(F.min("least.doc_id").alias("component_id"))
+    # only linked fingerprints have an id other than their own least
+    moved = materialise(linked.join(materialise(least, "least").hint("shuffle_merge"), "component").select("node", "component_id", F.lit(True).alias("moved")), "moved")
+    by_node = nodes.join(moved.hint("shuffle_merge"), "node", "left").select("node", F.when(F.col("moved"), F.col("component_id")).otherwise(F.col("least.doc_id")).alias("component_id"))
+    return made.join(materialise(by_node, "by-node").hint("shuffle_merge"), "node", "left").select("doc_id", F.lpad(F.lower(F.hex("node")), 16, "0").alias("fingerprint"), "component_id")
+
+
+#: So many dropped rows are found by broadcast of their numbers, more by a shuffle of the texts.
+DROPPED = 2_000_000
+
+
+def drop_near_duplicates(docs: DataFrame, width: int = 5, radius: int = 5, prints: int = 3, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs without all but one of each group of near-duplicates, all columns kept.
+
+    Several prints of one set of shingle hashes: rows link if some print of theirs is within `radius` bits and all prints
+    together are as near as texts of the `similarity` are (`most_bits`). Of a group the row of the least id stays (null
+    ids last, then the least hash of the text); of rows with one id and one text one stays.
+    """
+    made, nodes, linked = _linked(docs, width, radius, prints, most_bits(similarity, prints), id_col, text_col)
+    best = materialise(linked.join(nodes.select("node", "least"), "node").groupBy("component").agg(F.min("least").alias("best")), "best")
+    moved = linked.join(best.hint("shuffle_merge"), "component").select("node", "best")
+    stays = nodes.select("node", "least").join(materialise(moved, "moved").hint("shuffle_merge"), "node", "left").select("node", F.coalesce("best", "least").alias("best"))
+    of_row = made.join(materialise(stays, "stays").hint("shuffle_merge"), "node").select("doc_id", "text_hash", ((F.col("best.text_hash") == F.col("text_hash")) & F.col("best.doc_id").eqNullSafe(F.col("doc_id"))).alias("stays"))
+    # rows that repeat an id and a text are one row here; the kept one stands for them
+    rows = of_row.groupBy("doc_id", "text_hash").agg(F.min("stays").alias("stays"), F.count("*").alias("n"))
+    marked = materialise(rows.where("not stays or n > 1").select(F.xxhash64(F.coalesce("doc_id", F.lit(0)), F.col("doc_id").isNull(), "text_hash").alias("mark"), "stays"), "marked")
+    own = F.xxhash64(F.coalesce(F.col(id_col).cast("long"), F.lit(0)), F.col(id_col).isNull(), F.xxhash64(text_or_empty(text_col)))
+    held = marked.count()
+    near = lambda rows: F.broadcast(rows) if held <= DROPPED else rows.hint("shuffle_merge")
+    numbered = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), own.alias("mark"))
+    single = numbered.join(near(marked.select("mark")), "mark", "left_anti")
+    repeated = numbered.join(near(marked.where("stays").select("mark")), "mark", "left_semi").groupBy("mark").agg(F.first("row").alias("row"))
+    return single.select("row").unionByName(repeated.select("row")).select(*[F.col("row")[c].alias(c) for c in docs.columns])
