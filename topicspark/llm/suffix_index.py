@@ -13,12 +13,14 @@ that a merge-scan for long matches asks of the order (fingerprint order stands i
 Merge-scan. In sorted order, an entry whose (a, k) stood before repeats it as a whole: all its windows go.
 Of the others, an entry whose `a` is alone has no window anywhere else. What remains, entries with one `a`
 but other bytes around it (the edges of shared passages) and entries that repeat themselves, is settled
-window by window: their bytes meet by value, and only those. Hashes have 64 bits.
+window by window: their bytes meet by value, and only those. Strings count as equal if both their value and
+the hash of their own bytes are, 128 bits in all.
 
-Family. `SuffixIndex` keeps levels of sorted arrays in a folder: a batch gets its own array, is
-merge-scanned against all levels, and is added; while two levels are of about one size they merge into one of
-twice the size, so there are logarithmically many. Batches must come in the order of their documents.
-A single batch (`remove_repeats` without an index) writes no level.
+Family. `SuffixIndex` keeps levels of sorted arrays in a folder, each a table bucketed by value. A batch gets its own
+array, which is merge-scanned against every level: buckets of one number meet without a shuffle, and only values
+that stand on both sides go on. While two levels are of about one size the next batch first merges them into one of
+twice the size, so there are logarithmically many. Earlier texts are hashed again only where an entry of theirs
+shares its value with the batch. Batches must come in the order of their documents.
 
 Defined cases: null text is empty; texts shorter than `length` lose nothing; rows that repeat an id (or
 have none) are ordered by id, nulls last, then text, and count as documents of their own; an empty table
@@ -28,6 +30,7 @@ gives no rows.
 from __future__ import annotations
 
 import json
+import uuid
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -37,8 +40,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from .common import drop_path, materialise, scratch, text_or_empty
+from .common import drop_path, materialise, scratch, shuffle_partitions, text_or_empty
 
 #: place: the run's start << 32 | its windows << 1 | whether its value stands in it twice.
 RUNS = "a long, k long, doc long, place long"
@@ -287,7 +291,8 @@ def settle_regions(regions: DataFrame, cfg: SuffixConfig, chunk: int = 1 << 20)
         # rows are in order, so the first of equal hashes is the earliest
         order = np.argsort(h, kind="stable")
         later = np.zeros(len(h), dtype=bool)
-        later[order[1:]] = h[order[1:]] == h[order[:-1]]
+        value_of = a[row[order]]
+        later[order[1:]] = (h[order[1:]] == h[order[:-1]]) & (value_of[1:] == value_of[:-1])
         value, seen = carried
         if len(seen):
             own = a[row] == value
@@ -306,15 +311,15 @@ def settle_regions(regions: DataFrame, cfg: SuffixConfig, chunk: int = 1 << 20)
 
 
 def single_windows(docs: DataFrame, gate: Gate, cfg: SuffixConfig) -> DataFrame:
-    """Each window of the passing runs: hash, doc, at. For values too frequent to meet in one task."""
+    """Each window of the passing runs: a, hash, doc, at. For values too frequent to meet in one task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for doc, _data, roll, _a, at, n, _again in _passing(b, gate, cfg):
+            for doc, _data, roll, a, at, n, _again in _passing(b, gate, cfg):
                 s = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at, n)
-                yield pa.RecordBatch.from_arrays([_long(roll.at(s, cfg.length)), pa.array(np.full(len(s), doc, np.int64)), pa.array(s.astype(np.int32))], ["hash", "doc", "at"])
+                yield pa.RecordBatch.from_arrays([_long(np.repeat(a, n)), _long(roll.at(s, cfg.length)), pa.array(np.full(len(s), doc, np.int64)), pa.array(s.astype(np.int32))], ["a", "hash", "doc", "at"])
 
-    return docs.mapInArrow(run, "hash long, doc long, at int")
+    return docs.mapInArrow(run, "a long, hash long, doc long, at int")
 
 
 def repeated_spans(docs: DataFrame, scanned: DataFrame, earlier: DataFrame | None, cfg: SuffixConfig) -> DataFrame:
@@ -347,7 +352,7 @@ def repeated_spans(docs: DataFrame, scanned: DataFrame, earlier: DataFrame | Non
 
     out = out.unionByName(settle_regions(shared_regions(texts, gate(False), cfg), cfg))
     if len(hot):
-        before = F.lag("doc").over(W.partitionBy("hash").orderBy("doc", "at"))
+        before = F.lag("doc").over(W.partitionBy("a", "hash").orderBy("doc", "at"))
         out = out.unionByName(single_windows(texts, gate(True), cfg).withColumn("before", before).where("before is not null").select("doc", "at", F.lit(1).alias("windows")))
     return out
 
@@ -365,93 +370,146 @@ def cut(text: bytes, spans: list[tuple[int, int]], length: int) -> tuple[bytes,
 
 
 def numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc, id, text): doc is the id where ids are whole and differ, else a number in the order of id and text."""
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))
+    """docs -> doc, id, text, row (all columns of docs): doc is the id where ids are whole and differ, else a number in the order of id and text."""
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
     odd = rows.groupBy("id").agg(F.count("*").alias("n")).where("n > 1 or id is null").limit(1).count()
     if not odd:
-        return rows.select(F.col("id").alias("doc"), "id", "text")
-    ordered = rows.orderBy(F.col("id").asc_nulls_last(), "text").rdd.zipWithIndex().map(lambda r: (r[1], r[0][0], r[0][1]))
-    return materialise(docs.sparkSession.createDataFrame(ordered, "doc long, id long, text string"), "numbered")
+        return rows.select(F.col("id").alias("doc"), "id", "text", "row")
+    order = (F.col("id").asc_nulls_last(), F.col("text").asc())
+    # ranges of rows in order; a row's number grows with its range and its place there
+    ranged = rows.repartitionByRange(shuffle_partitions(docs.sparkSession), *order).sortWithinPartitions(*order)
+    return materialise(ranged.select(F.monotonically_increasing_id().alias("doc"), "id", "text", "row"), "numbered")
+
+
+#: So many earlier documents are found by broadcast of their numbers, more by a shuffle of the earlier texts.
+WANTED = 500_000
+LEVEL = "a long, k long, doc long, place long, whole boolean, shared boolean"
 
 
 class SuffixIndex:
-    """The levels of an index and the texts behind them, in a folder that all executors share.
+    """The levels of an index in a folder that all executors share, each a parquet table bucketed by value.
 
     levels.json lists them; a level is written whole before it is listed and dropped after, so a lost run
-    leaves the last listed state.
+    leaves the last listed state. `keep_texts` off: the caller hands the earlier texts to `add` instead of a copy here.
     """
 
-    def __init__(self, spark, path: str, cfg: SuffixConfig | None = None):
-        self.spark, self.path, self.cfg = spark, path.rstrip("/"), cfg or SuffixConfig()
+    def __init__(self, spark, path: str, cfg: SuffixConfig | None = None, keep_texts: bool = True):
+        self.spark, self.path, self.cfg, self.keep_texts = spark, path.rstrip("/"), cfg or SuffixConfig(), keep_texts
         self.levels: list[dict] = []
+        self.buckets, self.turn = shuffle_partitions(spark), 0
         state = spark.read.format("text").option("wholetext", True)
         try:
-            self.levels = json.loads(state.load(f"{self.path}/state").first()[0])
+            found = json.loads(state.load(f"{self.path}/state").first()[0])
+            self.levels, self.buckets, self.turn = found["levels"], found["buckets"], found["turn"]
         except Exception as missing:  # noqa: BLE001
             if "PATH_NOT_FOUND" not in str(missing):
                 raise
 
     def _save(self) -> None:
-        self.spark.createDataFrame([(json.dumps(self.levels),)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.path}/state")
+        found = json.dumps({"levels": self.levels, "buckets": self.buckets, "turn": self.turn})
+        self.spark.createDataFrame([(found,)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.path}/state")
 
-    def _level(self, level: dict) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/{level['name']}")
+    def _table(self, level: dict) -> DataFrame:
+        if not self.spark.catalog.tableExists(level["table"]):  # an index that another session wrote
+            kinds = LEVEL.replace("long", "bigint")
+            self.spark.sql(f"CREATE TABLE {level['table']} ({kinds}) USING parquet CLUSTERED BY (a) SORTED BY (a) INTO {self.buckets} BUCKETS LOCATION '{self.path}/{level['name']}'")
+        return self.spark.table(level["table"])
 
     def _write(self, entries: DataFrame, name: str) -> dict:
-        entries.select("a", "k", "doc", "place").repartition("a").sortWithinPartitions("a", "k", "doc", "place").write.mode("overwrite").parquet(f"{self.path}/{name}")
-        return {"name": name, "entries": self.spark.read.parquet(f"{self.path}/{name}").count()}
-
-    def add(self, docs: DataFrame) -> DataFrame:
-        """Index a batch (doc, text) and return its SPANS; documents must follow those of earlier batches."""
-        cfg, turn = self.cfg, 1 + max((x["turn"] for x in self.levels), default=0)
-        fresh = suffix_runs(docs, cfg).withColumn("old", F.lit(False))
-        array = materialise(fresh, "batch-array")
-        both, earlier = array, None
-        for level in self.levels:  # only values of the batch take part
-            seen = self._level(level).join(array.select("a").distinct(), "a", "left_semi").withColumn("old", F.lit(True))
-            both = both.unionByName(seen.select(*both.columns))
-        if self.levels:
-            earlier = self.spark.read.parquet(*[f"{self.path}/texts-{t}" for x in self.levels for t in x["turns"]])
-        scanned = materialise(merge_scan(both), "scanned")
-        spans = repeated_spans(docs, scanned, earlier, cfg)
-        last = docs.agg(F.min("doc")).first()[0]
-        spans = materialise(spans.where(F.col("doc") >= last) if last is not None else spans, "spans")
-        docs.select("doc", "text").write.mode("overwrite").parquet(f"{self.path}/texts-{turn}")
-        mine = self._write(scanned.where("not old and not whole"), f"level-{turn}") | {"turn": turn, "turns": [turn]}
-        self.levels.append(mine)
-        retired = []
-        while len(self.levels) > 1 and 2 * self.levels[-1]["entries"] >= self.levels[-2]["entries"]:
+        """Entries as a sorted array: one exchange by value, scanned for repeats within, in buckets."""
+        scanned = merge_scan(entries.select("a", "k", "doc", "place").withColumn("old", F.lit(False)).repartition(self.buckets, "a"))
+        level = {"name": name, "table": f"suffix_{uuid.uuid4().hex}"}
+        scanned.drop("old").write.mode("overwrite").format("parquet").option("path", f"{self.path}/{name}").bucketBy(self.buckets, "a").sortBy("a").saveAsTable(level["table"])
+        return level | {"entries": self._table(level).count()}
+
+    def _drop(self, level: dict) -> None:
+        self.spark.sql(f"DROP TABLE IF EXISTS {level['table']}")
+        drop_path(self.spark, f"{self.path}/{level['name']}")
+
+    def _merge(self) -> None:
+        """Equal-sized levels become one: after this each level is less than half as large as the one before."""
+        gone = []
+        while len(self.levels) > 1 and 2 * self.levels[-1]["entries"] > self.levels[-2]["entries"]:
             b, a = self.levels.pop(), self.levels.pop()
-            merged = self._write(self._level(a).unionByName(self._level(b)), f"level-{turn}-{len(retired)}")
-            self.levels.append(merged | {"turn": turn, "turns": a["turns"] + b["turns"]})
-            retired += [a["name"], b["name"]]
+            both = self._table(a).where("not whole").unionByName(self._table(b).where("not whole"))
+            self.levels.append(self._write(both, f"level-{self.turn}-{len(gone)}"))
+            gone += [a, b]
+        if gone:
+            self._save()
+        for level in gone:
+            self._drop(level)
+
+    def _against(self, mine: DataFrame) -> DataFrame:
+        """The batch's array merge-scanned with all levels: its repeats, and the entries of the levels that they need."""
+        met = None
+        for level in self.levels:  # buckets meet: no shuffle
+            other = self._table(level).where("not whole").join(mine.select("a").hint("merge"), "a", "left_semi")
+            met = other if met is None else met.unionByName(other)
+        own = mine.withColumn("old", F.lit(False))
+        if met is None:
+            return own.where("whole or shared")
+        met = materialise(met.withColumn("old", F.lit(True)), "met")
+        values = materialise(met.select("a").distinct(), "met-values")
+        again = own.join(values.hint("merge"), "a", "left_semi").unionByName(met).drop("whole", "shared")
+        rest = own.where("whole or shared").join(values.hint("merge"), "a", "left_anti")
+        return merge_scan(again).where("whole or shared").unionByName(rest)
+
+    def _earlier(self, scanned: DataFrame, texts: DataFrame | None) -> DataFrame | None:
+        """Of the earlier texts those whose bytes are needed."""
+        if texts is None:
+            return None
+        wanted = materialise(scanned.where("old and shared and not whole").select("doc").distinct(), "wanted")
+        n = wanted.count()
+        return texts.join(F.broadcast(wanted) if n <= WANTED else wanted.hint("shuffle_merge"), "doc", "left_semi") if n else None
+
+    def add(self, docs: DataFrame, earlier: DataFrame | None = None) -> DataFrame:
+        """Index a batch (doc, text) and return its SPANS; documents must follow those of earlier batches."""
+        self.turn += 1
+        self._merge()
+        level = self._write(suffix_runs(docs, self.cfg), f"level-{self.turn}")
+        scanned = materialise(self._against(self._table(level)), "scanned")
+        if self.keep_texts:
+            if self.turn > 1:
+                earlier = self.spark.read.parquet(*[f"{self.path}/texts-{t}" for t in range(1, self.turn)])
+            docs.select("doc", "text").write.mode("overwrite").parquet(f"{self.path}/texts-{self.turn}")
+        first = docs.agg(F.min("doc")).first()[0]
+        spans = repeated_spans(docs, scanned, self._earlier(scanned, earlier), self.cfg)
+        spans = materialise(spans.where(F.col("doc") >= first) if first is not None else spans, "spans")
+        self.levels.append(level)
         self._save()
-        for name in retired:
-            drop_path(self.spark, f"{self.path}/{name}")
         return spans
 
+    def close(self) -> None:
+        """Drop all levels."""
+        for level in self.levels:
+            self._drop(level)
+        self.levels = []
 
-def remove_repeats(docs: DataFrame, cfg: SuffixConfig | None = None, id_col: str = "doc_id", text_col: str = "text", batches: int = 1) -> DataFrame:
-    """docs -> doc_id, n_bytes, n_removed, n_spans, kept (binary).
 
-    With one batch nothing is written but what shuffles need. More batches cut the documents at quantiles
-    of their order and go through a `SuffixIndex`.
+#: Batches that a whole table is cut into.
+BATCHES = 4
+
+
+def remove_repeats(docs: DataFrame, cfg: SuffixConfig | None = None, id_col: str = "doc_id", text_col: str = "text", batches: int = BATCHES, whole_rows: bool = False) -> DataFrame:
+    """docs -> doc_id, n_bytes, n_removed, n_spans, kept (binary); with whole_rows also row, all columns of docs, and kept_text.
+
+    The documents are cut at quantiles of their order into batches that go through a `SuffixIndex` one after the
+    other. kept_text leaves out characters that lost some of their bytes.
     """
     cfg = cfg or SuffixConfig()
     rows = numbered(docs, id_col, text_col)
     texts = rows.select("doc", "text")
-    if batches > 1:
-        cuts = texts.select(F.percentile_approx("doc", [i / batches for i in range(1, batches)])).first()[0] or []
-        index = SuffixIndex(docs.sparkSession, scratch(docs.sparkSession, "suffix-index"), cfg)
-        spans, edges = None, [None, *sorted(set(cuts)), None]
-        for lo, hi in zip(edges[:-1], edges[1:], strict=True):
-            part = texts if lo is None else texts.where(F.col("doc") > lo)
-            part = index.add(part if hi is None else part.where(F.col("doc") <= hi))
-            spans = part if spans is None else spans.unionByName(part)
-    else:
-        scanned = merge_scan(suffix_runs(texts, cfg).withColumn("old", F.lit(False))).where("whole or shared")
-        spans = repeated_spans(texts, materialise(scanned, "scanned"), None, cfg)
+    cuts = texts.select(F.percentile_approx("doc", [i / batches for i in range(1, batches)])).first()[0] or [] if batches > 1 else []
+    index = SuffixIndex(docs.sparkSession, scratch(docs.sparkSession, "suffix-index"), cfg, keep_texts=False)
+    spans, edges = None, [None, *sorted(set(cuts)), None]
+    for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+        part = texts if lo is None else texts.where(F.col("doc") > lo)
+        part = part if hi is None else part.where(F.col("doc") <= hi)
+        got = index.add(part, None if lo is None else texts.where(F.col("doc") <= lo))
+        spans = got if spans is None else spans.unionByName(got)
+    index.close()
     lists = spans.groupBy("doc").agg(F.collect_list(F.struct("at", "windows")).alias("spans"))
+    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept"] + ["row", "kept_text"] * whole_rows
 
     def run(pieces: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (whole.slice(lo, 512) for whole in pieces for lo in range(0, whole.num_rows, 512)):
@@ -461,7 +519,13 @@ def remove_repeats(docs: DataFrame, cfg: SuffixConfig | None = None, id_col: str
                 pairs = list(zip(spans.values.field("at").to_pylist(), spans.values.field("windows").to_pylist(), strict=True)) if spans.is_valid else []
                 out.append((len(raw), *((raw, 0, 0) if not pairs else cut(raw, pairs, cfg.length))))
             size, kept, removed, n = zip(*out, strict=True) if out else ([], [], [], [])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(size, pa.int64()), pa.array(removed, pa.int64()), pa.array(n, pa.int64()), pa.array(kept, pa.binary())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
-
-    joined = rows.join(lists.hint("shuffle_merge"), "doc", "left").select("id", "text", "spans")
-    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
+            columns = [b.column(0), pa.array(size, pa.int64()), pa.array(removed, pa.int64()), pa.array(n, pa.int64()), pa.array(kept, pa.binary())]
+            if whole_rows:
+                columns += [b.column(3), pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string())]
+            yield pa.RecordBatch.from_arrays(columns, names)
+
+    joined = rows.join(lists.hint("shuffle_merge"), "doc", "left").select("id", "text", "spans", *["row"] * whole_rows)
+    schema = StructType().add("doc_id", "long").add("n_bytes", "long").add("n_removed", "long").add("n_spans", "long").add("kept", "binary")
+    if whole_rows:
+        schema = schema.add(rows.schema["row"]).add("kept_text", "string")
+    return joined.mapInArrow(run, schema)
