@@ -12,7 +12,6 @@ is `und`; a null language is never learned; rows that repeat an id are predicted
 from __future__ import annotations
 
 import io
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -23,8 +22,6 @@ from pyspark.sql import functions as F
 
 from .ngrams import NGrams, bounded_sample, inverse_document_frequencies
 
-LETTER = re.compile(r"[^\W\d_]")
-
 
 @dataclass(frozen=True)
 class LangConfig:
@@ -88,7 +85,7 @@ class LangModel:
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         grams, langs, scores = NGrams(self.cfg.bits, self.cfg.orders, True), [], []
         for t in texts:
-            if not self.languages or t is None or not LETTER.search(t):
+            if not self.languages or t is None or not any(map(str.isalpha, t)):
                 langs.append("und"), scores.append(0.0)
                 continue
             at, x = grams.weighted(t, self.idf)
