@@ -12,7 +12,8 @@ similarity 0 with it, so positions without any benchmark shingle are skipped, wh
 shorter than an item is one window as a whole; it is compared with every longer item that shares a shingle with
 it, without regard to the radius (few shingles make the distance of fingerprints a poor guess).
 
-The benchmark is broadcast in blocks of at most `block_items` items (documents are read once a block).
+The benchmark goes to the tasks in blocks of about `block_items` items. The driver holds one block at a time: with several,
+each block's result is stored before the next block is read (documents are read once a block).
 Words are runs of letters and digits, lower-cased. Defined cases: null or empty texts and items without a
 word match nothing; equal items are reported each; ties go to the earliest window; rows that repeat an id
 are reported each; a null id is kept.
@@ -31,7 +32,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-WORD = re.compile(r"\w+")
+from .common import materialise
+
+WORD = re.compile(r"[^\W_]+")
 HITS = "doc_id long, item_id long, start_word int, n_words int, hamming int, similarity double"
 
 
@@ -176,13 +179,12 @@ class Benchmark:
             lo = hi
 
 
-def _blocks(benchmark: DataFrame, block_items: int) -> list[list[tuple[int, str | None]]]:
-    """The items in blocks of a bounded size; the blocks are read one after the other."""
+def _blocks(benchmark: DataFrame, block_items: int) -> tuple[int, Iterator[list[tuple[int, str | None]]]]:
+    """The number of blocks, and the items of each, read when it is asked for."""
     items = benchmark.select(F.col("item_id").cast("long"), "text")
-    total = items.count()
-    parts = max(1, -(-total // block_items))
+    parts = max(1, -(-items.count() // block_items))
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(parts))
-    return [[(r[0], r[1]) for r in items.where(part == k).orderBy("item_id", "text").collect()] for k in range(parts)]
+    return parts, ([(r[0], r[1]) for r in items.where(part == k).orderBy("item_id", "text").collect()] for k in range(parts))
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, width: int = 5, similarity: float = 0.8, block_items: int = 5000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -197,9 +199,11 @@ def matches(docs: DataFrame, benchmark: DataFrame, width: int = 5, similarity: f
         return run
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    parts, blocks = _blocks(benchmark, block_items)
     out = None
-    for items in _blocks(benchmark, block_items):
+    for items in blocks:
         part = rows.mapInArrow(scan(Benchmark(items, width, similarity)), HITS)
+        part = part if parts == 1 else materialise(part, "block-hits")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -214,6 +218,8 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 5, sim
 
         return run
 
-    for items in _blocks(benchmark, block_items):
+    parts, blocks = _blocks(benchmark, block_items)
+    for items in blocks:
         docs = docs.mapInArrow(clean(Benchmark(items, width, similarity)), docs.schema)
+        docs = docs if parts == 1 else materialise(docs, "clean-so-far")
     return docs
