@@ -7,8 +7,8 @@ cosine. All cosines of a block of documents with all labelled vectors are one ex
 
 Document frequencies are counted over all texts. The labelled vectors are a bounded sample: at most
 `per_label` rows of each label, so what is broadcast is at most 2 x per_label x rank numbers.
-Two terms of structure join the latent ones, which bags of n-grams can't show: the share of words that
-repeat the word before them, and of lines that stood before.
+Two terms of the TF-IDF matrix are of structure, which n-grams alone can't show: the share of words that repeat
+the word before them, and of lines that stood before. They go into the decomposition like any other term.
 Defined cases: null and empty texts (and those with no positive cosine) score the labelled share of
 label 1; without labels all score 0.5; a null quality teaches nothing; repeated ids are scored each.
 """
@@ -45,10 +45,14 @@ def structure(text: str) -> tuple[float, float]:
     return again, 1 - len(set(lines)) / len(lines) if lines else 0.0
 
 
-def vectors_of(texts: list[str | None], feats: list[tuple[np.ndarray, np.ndarray]], directions: np.ndarray) -> np.ndarray:
-    latent = unit(np.array([x @ directions[at] for at, x in feats], np.float32).reshape(len(feats), directions.shape[1]))
-    shape = np.array([structure(t or "") for t in texts], np.float32).reshape(len(feats), 2)
-    return unit(np.concatenate([latent, shape], axis=1))
+def terms(text: str, grams: NGrams, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A row of the matrix: weighted n-grams and the two terms of structure."""
+    at, x = grams.weighted(text, idf)
+    return np.append(at, [grams.size, grams.size + 1]), np.append(x, structure(text)).astype(np.float32)
+
+
+def vectors_of(feats: list[tuple[np.ndarray, np.ndarray]], directions: np.ndarray) -> np.ndarray:
+    return unit(np.array([x @ directions[at] for at, x in feats], np.float32).reshape(len(feats), directions.shape[1]))
 
 
 def unit(rows: np.ndarray) -> np.ndarray:
@@ -86,7 +90,7 @@ class QualityModel:
 
     def embed(self, texts: list[str | None]) -> np.ndarray:
         grams = NGrams(self.cfg.bits, self.cfg.orders, False)
-        return vectors_of(texts, [grams.weighted(t or "", self.idf) for t in texts], self.directions)
+        return vectors_of([terms(t or "", grams, self.idf) for t in texts], self.directions)
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
         prior = float(self.labels.mean()) if len(self.labels) else 0.5
@@ -114,22 +118,21 @@ def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig | None = None)
     sample = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("text", "quality").repartition(1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        feats, quality, texts = [], [], []
+        feats, quality = [], []
         for b in batches:
             for t, q in zip(b.column(0), b.column(1).to_pylist(), strict=True):
-                texts.append(t.as_py() or ""), quality.append(q)
-                feats.append(grams.weighted(texts[-1], idf))
+                feats.append(terms(t.as_py() or "", grams, idf)), quality.append(q)
         if not feats:
             return
-        directions = latent_directions(feats, grams.size, cfg.rank)
-        vectors = vectors_of(texts, feats, directions)
+        directions = latent_directions(feats, grams.size + 2, cfg.rank)
+        vectors = vectors_of(feats, directions)
         buffer = io.BytesIO()
         np.savez_compressed(buffer, directions=directions, vectors=vectors, labels=np.array(quality, dtype=np.float64))
         yield pa.RecordBatch.from_arrays([pa.array([buffer.getvalue()], pa.binary())], ["model"])
 
     fitted = sample.mapInArrow(run, "model binary").first()
     if fitted is None:
-        return QualityModel(idf, np.zeros((grams.size, 1), np.float32), np.zeros((0, 3), np.float32), np.zeros(0), cfg)
+        return QualityModel(idf, np.zeros((grams.size + 2, 1), np.float32), np.zeros((0, 1), np.float32), np.zeros(0), cfg)
     m = np.load(io.BytesIO(bytes(fitted["model"])))
     return QualityModel(idf, m["directions"], m["vectors"], m["labels"], cfg)
 
