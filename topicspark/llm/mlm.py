@@ -1,15 +1,18 @@
 """Masked pseudo-likelihood scoring with a bidirectional window network in numpy.
 
-Words are hashed into `2**bits` buckets. The most frequent buckets are classes of their own, the others
-share classes by hash. A network with one hidden layer sees the classes of `reach` words on either side and
-predicts the class of the word between them; the word's bucket then has its share of the class:
-ln p(word | both sides) = ln p(class | both sides) + ln(count of bucket / count of class).
+A network with one hidden layer sees `reach` words on either side of a word and predicts the word in two steps,
+both trained: one of `classes` classes, then one of the `members` of that class. The most frequent words are
+members of their own. Other words share the members of the last class by hash, and have their share of the
+member's count: ln p(word | both sides) = ln p(class | both sides) + ln p(member | class, both sides) + ln(share).
 A document's score is the sum over all its words, each masked in turn (pseudo-likelihood).
 
-Counts come from every document (native aggregation of hashed words). Training also passes over every
-document: each word is masked with probability `mask` (that is how masked models are trained), tasks
-run mini-batch gradient descent on their own share from common weights, and after each round the
-weights are averaged by the words each task saw, one row of weights a task, summed in the executors.
+What is gathered grows with the corpus: words are hashed once (32 bits) and stored, every occurrence is counted
+in a distributed table, and words are folded into four buckets or more for each distinct word, up to
+`2**most_bits` buckets (what is broadcast has that bound). Every word of every document is a target in each round.
+
+Training is the same on any cluster: documents are dealt by a hash of their rows into shards of about `shard_words`
+words, a shard is learned in the order of its documents from common weights, and after each round the weights are
+averaged by the words of each shard, in whole numbers, so that the order of summing changes nothing.
 
 Defined cases: null, empty or blank texts have 0 words, score 0 and no mean; rows that repeat an id are
 scored each; with no words at all every score is 0.
@@ -22,140 +25,206 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import materialise, text_or_empty
+
+HASH_BITS = 32
+#: Weights are summed as whole numbers of this fraction, times the words of their shard.
+FIXED = 1 << 16
 
 
 @dataclass(frozen=True)
 class MlmConfig:
-    bits: int = 16
-    classes: int = 128
+    least_bits: int = 12
+    most_bits: int = 22
+    classes: int = 64
+    members: int = 64
     reach: int = 2
-    hidden: int = 32
-    mask: float = 0.15
+    hidden: int = 24
     rounds: int = 1
-    rate: float = 0.05
-    batch: int = 512
+    rate: float = 0.2
+    batch: int = 8192
+    shard_words: int = 4_000_000
     seed: int = 1234
 
+    @property
+    def slots(self) -> int:
+        return self.classes * self.members
+
     @property
     def shapes(self) -> list[tuple[int, ...]]:
-        return [(2 * self.reach, self.classes + 1, self.hidden), (self.hidden,), (self.hidden, self.classes), (self.classes,)]
+        """Word vectors (one more for a place outside the text), hidden layer, classes, members."""
+        h = self.hidden
+        return [(self.slots + 1, h), (2 * self.reach * h, h), (h,), (h, self.classes), (self.classes,), (self.classes, h, self.members), (self.classes, self.members)]
 
 
-def buckets(text: Column, cfg: MlmConfig) -> Column:
+def hashed_words(text: Column) -> Column:
     """Hashed words of a text as an array of ints."""
     words = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
-    return F.transform(words, lambda w: F.shiftrightunsigned(F.xxhash64(w), 64 - cfg.bits).cast("int"))
+    return F.transform(words, lambda w: F.shiftright(F.xxhash64(w), 64 - HASH_BITS).cast("int"))
 
 
-def bucket_counts(docs: DataFrame, cfg: MlmConfig) -> np.ndarray:
-    """Occurrences of each bucket in all documents; one number a bucket reaches the driver."""
-    rows = docs.select(F.explode(buckets(F.col("text"), cfg)).alias("b")).groupBy("b").agg(F.count("*").alias("n")).toArrow()
-    out = np.zeros(1 << cfg.bits, dtype=np.int64)
+@dataclass(frozen=True)
+class Lexicon:
+    """Bucket -> slot (class * members + member), and the natural log of the bucket's share of the slot's count."""
+
+    bits: int
+    slot_of: np.ndarray
+    share: np.ndarray
+    slot_counts: np.ndarray
+
+    def buckets(self, hashes: np.ndarray) -> np.ndarray:
+        return hashes.view(np.uint32) >> np.uint32(HASH_BITS - self.bits)
+
+
+def lexicon(counts: np.ndarray, cfg: MlmConfig) -> Lexicon:
+    """counts by bucket: the most frequent get slots of their own, the others share the last class."""
+    own = cfg.slots - cfg.members
+    order = np.argsort(-counts, kind="stable")[:own]
+    slot_of = (own + np.arange(len(counts)) % cfg.members).astype(np.int16)
+    slot_of[order] = np.arange(len(order))
+    total = np.bincount(slot_of, weights=counts, minlength=cfg.slots)
+    share = np.log(np.maximum(counts, 1) / np.maximum(total[slot_of], 1)).astype(np.float32)
+    return Lexicon(int(len(counts)).bit_length() - 1, slot_of, share, total)
+
+
+def count_words(words: DataFrame, cfg: MlmConfig) -> np.ndarray:
+    """Occurrences by bucket of all documents; the table by word stays distributed."""
+    by_word = materialise(words.select(F.explode("w").alias("h")).groupBy("h").agg(F.count("*").alias("n")), "word-counts")
+    distinct = by_word.count()
+    bits = min(cfg.most_bits, max(cfg.least_bits, (4 * distinct).bit_length()))
+    rows = by_word.groupBy(F.shiftrightunsigned("h", HASH_BITS - bits).alias("b")).agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(1 << bits, dtype=np.int64)
     out[rows.column("b").to_numpy()] = rows.column("n").to_numpy()
     return out
 
 
-def class_table(counts: np.ndarray, cfg: MlmConfig) -> tuple[np.ndarray, np.ndarray]:
-    """Class of each bucket, and ln(count of bucket / count of class)."""
-    own = cfg.classes // 2
-    order = np.argsort(-counts, kind="stable")
-    classes = (own + np.arange(len(counts)) % (cfg.classes - own)).astype(np.int32)
-    classes[order[:own]] = np.arange(own)
-    total = np.bincount(classes, weights=counts + 1.0, minlength=cfg.classes)
-    return classes, np.log((counts + 1.0) / total[classes])
+def _log_softmax(z: np.ndarray) -> np.ndarray:
+    z = z - z.max(axis=1, keepdims=True)
+    return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
 
 
 class Network:
-    """Window network; class `classes` stands for a place outside the text."""
+    """Window network; slot `slots` stands for a place outside the text."""
 
-    def __init__(self, cfg: MlmConfig, flat: np.ndarray | None = None):
+    def __init__(self, cfg: MlmConfig, flat: np.ndarray):
         self.cfg = cfg
-        if flat is None:
-            rng = np.random.default_rng(cfg.seed)
-            self.parts = [(rng.standard_normal(s) * 0.1 if len(s) > 1 else np.zeros(s)).astype(np.float32) for s in cfg.shapes]
-        else:
-            ends = np.cumsum([int(np.prod(s)) for s in cfg.shapes])
-            self.parts = [x.reshape(s).astype(np.float32) for x, s in zip(np.split(flat, ends[:-1]), cfg.shapes, strict=True)]
+        ends = np.cumsum([int(np.prod(s)) for s in cfg.shapes])
+        self.parts = [x.reshape(s).astype(np.float32) for x, s in zip(np.split(flat, ends[:-1]), cfg.shapes, strict=True)]
+        self.seen = [np.full(s, 0.01, np.float32) for s in cfg.shapes]
+
+    @classmethod
+    def start(cls, cfg: MlmConfig, slot_counts: np.ndarray) -> Network:
+        """Small random word vectors; the output begins at the frequencies of classes and members."""
+        rng = np.random.default_rng(cfg.seed)
+        by_class = slot_counts.reshape(cfg.classes, cfg.members) + 1.0
+        vectors, hidden, bias, v, _c, u, _d = (np.zeros(s) for s in cfg.shapes)
+        vectors[:], hidden[:] = rng.standard_normal(vectors.shape) * 0.1, rng.standard_normal(hidden.shape) / np.sqrt(len(hidden))
+        c, d = np.log(by_class.sum(axis=1) / by_class.sum()), np.log(by_class / by_class.sum(axis=1, keepdims=True))
+        return cls(cfg, np.concatenate([x.ravel() for x in (vectors, hidden, bias, v, c, u, d)]))
 
     @property
     def flat(self) -> np.ndarray:
         return np.concatenate([p.ravel() for p in self.parts])
 
-    def contexts(self, classes: np.ndarray) -> np.ndarray:
-        """n x 2 reach: the classes on either side of each word."""
-        r, n = self.cfg.reach, len(classes)
-        padded = np.concatenate([np.full(r, self.cfg.classes), classes, np.full(r, self.cfg.classes)])
-        return np.stack([padded[k : n + k] for k in range(2 * r + 1) if k != r], axis=1)
-
-    def forward(self, context: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        e, b, v, c = self.parts
-        h = b + e[0][context[:, 0]]
-        for k in range(1, context.shape[1]):
-            h += e[k][context[:, k]]
-        np.tanh(h, out=h)
-        z = h @ v + c
-        z -= z.max(axis=1, keepdims=True)
-        return h, z
-
-    def log_probabilities(self, classes: np.ndarray) -> np.ndarray:
-        out = np.empty(len(classes))
-        context = self.contexts(classes)
-        for lo in range(0, len(classes), 4096):
-            _h, z = self.forward(context[lo : lo + 4096])
-            out[lo : lo + 4096] = z[np.arange(len(z)), classes[lo : lo + 4096]] - np.log(np.exp(z).sum(axis=1))
+    def contexts(self, slots: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """words x 2 reach: the slots on either side of each word, for texts laid end to end."""
+        r, n = self.cfg.reach, len(slots)
+        first = np.repeat(starts, sizes)
+        last = first + np.repeat(sizes, sizes)
+        at = np.arange(n)
+        out = np.full((n, 2 * r), self.cfg.slots, dtype=np.int16)
+        for j, step in enumerate([*range(-r, 0), *range(1, r + 1)]):
+            inside = (at + step >= first) & (at + step < last)
+            out[inside, j] = slots[at[inside] + step]
         return out
 
-    def learn(self, context: np.ndarray, target: np.ndarray) -> None:
-        e, b, v, c = self.parts
-        h, z = self.forward(context)
-        p = np.exp(z)
-        p /= p.sum(axis=1, keepdims=True)
-        p[np.arange(len(p)), target] -= 1.0
-        dh = (p @ v.T) * (1.0 - h * h)
-        rate = np.float32(self.cfg.rate / np.sqrt(len(target)))
-        v -= rate * (h.T @ p)
-        c -= rate * p.sum(axis=0)
-        b -= rate * dh.sum(axis=0)
-        for k in range(context.shape[1]):
-            order = np.argsort(context[:, k], kind="stable")
-            keys, starts = np.unique(context[order, k], return_index=True)
-            e[k][keys] -= rate * np.add.reduceat(dh[order], starts, axis=0)
-
-
-def _arrays(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    return column.values.to_numpy(zero_copy_only=False)[column.offsets[0].as_py() : column.offsets[-1].as_py()], np.asarray(column.offsets) - column.offsets[0].as_py()
-
+    def _by_class(self, classes: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        order = np.argsort(classes, kind="stable")
+        edges = np.searchsorted(classes[order], np.arange(self.cfg.classes + 1))
+        for k in np.flatnonzero(np.diff(edges)).tolist():
+            yield k, order[edges[k] : edges[k + 1]]
+
+    def log_probabilities(self, context: np.ndarray, target: np.ndarray) -> np.ndarray:
+        """ln p(class) + ln p(member | class) of each target slot."""
+        vectors, hidden, bias, v, c, u, d = self.parts
+        out = np.empty(len(target), np.float32)
+        for lo in range(0, len(target), 4 * self.cfg.batch):
+            own = slice(lo, lo + 4 * self.cfg.batch)
+            classes, members = np.divmod(target[own], self.cfg.members)
+            h = np.tanh(vectors[context[own]].reshape(len(classes), -1) @ hidden + bias)
+            got = _log_softmax(h @ v + c)[np.arange(len(classes)), classes]
+            for k, rows in self._by_class(classes):
+                got[rows] += _log_softmax(h[rows] @ u[k] + d[k])[np.arange(len(rows)), members[rows]]
+            out[own] = got
+        return out
 
-def train_round(docs: DataFrame, known, cfg: MlmConfig, turn: int) -> np.ndarray | None:
-    """One pass over all documents; the average of the tasks' weights by the words they saw."""
+    def _step(self, part: int, at, grad: np.ndarray) -> None:
+        """Adaptive gradient step on the rows `at` of a part."""
+        seen = self.seen[part][at] + grad * grad
+        self.seen[part][at] = seen
+        self.parts[part][at] -= np.float32(self.cfg.rate) * grad / np.sqrt(seen)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        classes_of, _share, flat = known.value
-        net, rng, seen = Network(cfg, flat), np.random.default_rng(cfg.seed + turn), 0
-        held_c, held_t, held = [], [], 0
-        for b in batches:
-            words, offsets = _arrays(b.column(0))
-            classes = classes_of[words]
-            for lo, hi in zip(offsets[:-1], offsets[1:], strict=True):
-                picked = np.flatnonzero(rng.random(hi - lo) < cfg.mask)
-                if not len(picked):
-                    continue
-                held_c.append(net.contexts(classes[lo:hi])[picked]), held_t.append(classes[lo:hi][picked])
-                held, seen = held + len(picked), seen + len(picked)
-                if held >= cfg.batch:
-                    net.learn(np.concatenate(held_c), np.concatenate(held_t))
-                    held_c, held_t, held = [], [], 0
-        if held:
-            net.learn(np.concatenate(held_c), np.concatenate(held_t))
-        if seen:
-            w = net.flat.astype(np.float64) * seen
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(w) + 1, dtype=np.int32)), pa.array(np.append(w, float(seen)))], ["i", "x"])
-
-    rows = docs.select(buckets(F.col("text"), cfg).alias("w")).mapInArrow(run, "i int, x double").groupBy("i").agg(F.sum("x").alias("x")).toArrow()
+    def learn(self, context: np.ndarray, target: np.ndarray) -> None:
+        vectors, hidden, bias, v, c, u, d = self.parts
+        n = np.float32(len(target))
+        classes, members = np.divmod(target, self.cfg.members)
+        x = vectors[context].reshape(len(target), -1)
+        h = np.tanh(x @ hidden + bias)
+        p = np.exp(_log_softmax(h @ v + c))
+        p[np.arange(len(target)), classes] -= 1.0
+        p /= n
+        dh = p @ v.T
+        self._step(3, slice(None), h.T @ p)
+        self._step(4, slice(None), p.sum(axis=0))
+        for k, rows in self._by_class(classes):
+            own = h[rows]
+            q = np.exp(_log_softmax(own @ u[k] + d[k]))
+            q[np.arange(len(rows)), members[rows]] -= 1.0
+            q /= n
+            dh[rows] += q @ u[k].T
+            self._step(5, k, own.T @ q)
+            self._step(6, k, q.sum(axis=0))
+        dh *= 1.0 - h * h
+        dx = (dh @ hidden.T).reshape(-1, self.cfg.hidden)
+        self._step(1, slice(None), x.T @ dh)
+        self._step(2, slice(None), dh.sum(axis=0))
+        flat = context.ravel()
+        order = np.argsort(flat, kind="stable")
+        sorted_slots = flat[order]
+        starts = np.flatnonzero(np.concatenate([[True], sorted_slots[1:] != sorted_slots[:-1]]))
+        self._step(0, sorted_slots[starts], np.add.reduceat(dx[order], starts, axis=0))
+
+
+def _laid_out(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Values of a column of lists end to end, starts and sizes of the lists."""
+    sizes = pc.list_value_length(column).to_numpy(zero_copy_only=False).astype(np.int64)
+    return pc.list_flatten(column).to_numpy(zero_copy_only=False), np.cumsum(sizes) - sizes, sizes
+
+
+def train_round(words: DataFrame, shards: int, known, cfg: MlmConfig) -> np.ndarray | None:
+    """One pass in which every word is a target; the average of the shards' weights by their words."""
+
+    def run(docs: pa.Table) -> pa.Table:
+        names = ["i", "x"]
+        docs = docs.take(pc.sort_indices(docs, sort_keys=[("doc_id", "ascending"), ("row", "ascending")]))
+        hashes, starts, sizes = _laid_out(docs.column("w").combine_chunks())
+        if not len(hashes):
+            return pa.table([pa.array([], pa.int32()), pa.array([], pa.int64())], names=names)
+        lex, flat = known.value
+        slots = lex.slot_of[lex.buckets(hashes)]
+        net = Network(cfg, flat)
+        context = net.contexts(slots, starts, sizes)
+        for lo in range(0, len(slots), cfg.batch):
+            net.learn(context[lo : lo + cfg.batch], slots[lo : lo + cfg.batch])
+        total = np.append(np.rint(net.flat.astype(np.float64) * (FIXED * len(slots))), FIXED * len(slots)).astype(np.int64)
+        return pa.table([pa.array(np.arange(len(total), dtype=np.int32)), pa.array(total)], names=names)
+
+    shard = F.pmod(F.xxhash64("doc_id", "row"), F.lit(shards))
+    rows = words.withColumn("shard", shard).groupBy("shard").applyInArrow(run, "i int, x long").groupBy("i").agg(F.sum("x").alias("x")).toArrow()
     if not rows.num_rows:
         return None
     total = np.zeros(rows.num_rows)
@@ -163,28 +232,36 @@ def train_round(docs: DataFrame, known, cfg: MlmConfig, turn: int) -> np.ndarray
     return (total[:-1] / total[-1]).astype(np.float32)
 
 
+def train(words: DataFrame, cfg: MlmConfig) -> tuple[Lexicon, np.ndarray]:
+    """Stored (doc_id, row, w) -> the words' slots and the weights."""
+    lex = lexicon(count_words(words, cfg), cfg)
+    flat = Network.start(cfg, lex.slot_counts).flat
+    shards = max(1, -(-int(lex.slot_counts.sum()) // cfg.shard_words))
+    for _ in range(cfg.rounds):
+        got = train_round(words, shards, words.sparkSession.sparkContext.broadcast((lex, flat)), cfg)
+        flat = flat if got is None else got
+    return lex, flat
+
+
 def pseudo_likelihood(docs: DataFrame, cfg: MlmConfig | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs -> doc_id, n_words, log_likelihood, mean_log_likelihood."""
     cfg = cfg or MlmConfig()
-    sc = docs.sparkSession.sparkContext
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    classes_of, share = class_table(bucket_counts(rows, cfg), cfg)
-    flat = Network(cfg).flat
-    for turn in range(cfg.rounds):
-        flat = got if (got := train_round(rows, sc.broadcast((classes_of, share, flat)), cfg, turn)) is not None else flat
-    known = sc.broadcast((classes_of, share, flat))  # buckets and weights: a fixed size
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), hashed_words(text_or_empty(text_col)).alias("w"))
+    words = materialise(rows.select("doc_id", F.xxhash64("w").alias("row"), "w"), "hashed-words")
+    known = docs.sparkSession.sparkContext.broadcast(train(words, cfg))  # 2**most_bits buckets at most, and the weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        classes_of, share, flat = known.value
+        lex, flat = known.value
         net = Network(cfg, flat)
         for b in batches:
-            words, offsets = _arrays(b.column(1))
-            n = np.diff(offsets)
+            hashes, starts, n = _laid_out(b.column(1))
+            buckets = lex.buckets(hashes)
+            slots = lex.slot_of[buckets]
+            each = net.log_probabilities(net.contexts(slots, starts, n), slots).astype(np.float64) + lex.share[buckets]
             total = np.zeros(len(n))
-            for i, (lo, hi) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
-                if hi > lo:
-                    total[i] = net.log_probabilities(classes_of[words[lo:hi]]).sum() + share[words[lo:hi]].sum()
+            if len(each):
+                total[n > 0] = np.add.reduceat(each, starts[n > 0])
             mean = np.divide(total, n, out=np.zeros(len(n)), where=n > 0)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n.astype(np.int64)), pa.array(total), pa.array(mean, mask=n == 0)], ["doc_id", "n_words", "log_likelihood", "mean_log_likelihood"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n), pa.array(total), pa.array(mean, mask=n == 0)], ["doc_id", "n_words", "log_likelihood", "mean_log_likelihood"])
 
-    return rows.select("doc_id", buckets(F.col("text"), cfg).alias("w")).mapInArrow(run, "doc_id long, n_words long, log_likelihood double, mean_log_likelihood double")
+    return words.select("doc_id", "w").mapInArrow(run, "doc_id long, n_words long, log_likelihood double, mean_log_likelihood double")
