@@ -8,13 +8,10 @@ besides those of documents pass through untouched until the last stage.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topicspark.llm import decontam, langid, near_copies, packing, suffix_index
+from topicspark.llm import decontam, langid, packing, simhash, suffix_index
 from topicspark.llm.common import crc_mod, scratch, table
 from topicspark.llm.encode import default_tokenizer
 
@@ -30,17 +27,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Near-dedup at a shingle similarity of 0.8 (five words): of each group the document with the least id stays.
-
-    The similarity is exact; SimHash's bits (op10) can't tell 0.8 from strangers, see `near_copies`. Rows that are no representative are a small table of ids next to the documents; rows that repeat an id
-    within a group are settled by text.
-    """
-    found = near_copies.near_copies(docs.select("doc_id", "text"))
-    stay = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("n"))
-    kept = docs.join(stay.hint("shuffle_merge"), docs["doc_id"].eqNullSafe(stay["doc_id"])).drop(stay["doc_id"])
-    single = kept.where("n = 1").select(*docs.columns)
-    several = kept.where("n > 1").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
-    return single.unionByName(several)
+    """SimHash near-dedup (five-word shingles, similarity of 0.8 by all bits of three prints): one document of a group stays."""
+    return simhash.drop_near_duplicates(docs)
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,19 +36,11 @@ def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
     Cut characters at the edge of a removed passage go too. n_chars follows the text.
     """
-    left = suffix_index.remove_repeats(docs.select("doc_id", "text")).where("n_removed > 0")
-
-    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([k.as_py().decode("utf-8", "ignore") for k in b.column(1)], pa.string())], ["changed_id", "new_text"])
-
-    changed = left.select("doc_id", "kept").mapInArrow(decode, "changed_id long, new_text string")
-    joined = docs.join(changed.hint("shuffle_merge"), docs["doc_id"] == changed["changed_id"], "left")
-    text = F.coalesce("new_text", "text")
-    out = joined.where(F.col("changed_id").isNull() | (F.trim("new_text") != "")).withColumn("text", text)
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("changed_id").isNull(), F.col("n_chars")).otherwise(F.char_length("text").cast("long")))
-    return out.select(*docs.columns)
+    left = suffix_index.remove_repeats(docs, whole_rows=True)
+    changed, row = F.col("n_removed") > 0, F.col("row")
+    fresh = {"text": F.col("kept_text"), "n_chars": F.char_length("kept_text").cast("long")}
+    out = left.where(~changed | (F.trim("kept_text") != ""))
+    return out.select(*[F.when(changed, fresh[c]).otherwise(row[c]).alias(c) if c in fresh else row[c].alias(c) for c in docs.columns])
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
