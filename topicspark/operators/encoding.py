@@ -58,6 +58,71 @@ def csr_size(nnz: Column) -> Column:
     return (nnz * 8 + 8).cast("long")
 
 
+def _bytes_of(values: np.ndarray, each: int) -> np.ndarray:
+    """Little-endian bytes of whole numbers, `each` a number."""
+    return np.ascontiguousarray(values.astype(f"<u{each}")).view(np.uint8)
+
+
+def encode_table(sizes: np.ndarray, keys: np.ndarray, values: np.ndarray, topics: int, compact: bool = True) -> pa.Array:
+    """All rows of a batch at once: rows lie end to end, keys ascending within a row; as `encode_row` or as 4-byte keys and values."""
+    sizes, keys, values = (np.asarray(x, dtype=np.int64) for x in (sizes, keys, values))
+    starts = np.cumsum(sizes) - sizes
+    if compact:
+        largest = np.maximum.reduceat(np.append(values, 0), np.minimum(starts, len(values))) if len(sizes) else np.empty(0, np.int64)
+        w = np.where(sizes == 0, 1, np.where(largest <= 255, 1, np.where(largest <= 65535, 2, 4)))
+        kw = np.where(sizes == topics, 0, key_width(topics))
+    else:
+        w, kw = np.full(len(sizes), 4), np.full(len(sizes), 4)
+    head = 5 if compact else 8
+    length = head + sizes * (w + kw)
+    ends = np.concatenate([[0], np.cumsum(length)])
+    out = np.zeros(int(ends[-1]), dtype=np.uint8)
+    at = ends[:-1]
+    out[(at[:, None] + np.arange(4)).ravel()] = _bytes_of(sizes, 4)
+    if compact:
+        out[at + 4] = w
+    for value_bytes in (1, 2, 4):
+        for key_bytes in (0, 1, 2, 4):
+            rows = np.flatnonzero((w == value_bytes) & (kw == key_bytes) & (sizes > 0))
+            if not len(rows):
+                continue
+            n = sizes[rows]
+            inside = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            source = np.repeat(starts[rows], n) + inside
+            for each, what, before in ((key_bytes, keys, 0), (value_bytes, values, n * key_bytes)):
+                if each:
+                    spot = np.repeat(at[rows] + head + before, n) + inside * each
+                    out[(spot[:, None] + np.arange(each)).ravel()] = _bytes_of(what[source], each)
+    return pa.Array.from_buffers(pa.large_binary(), len(sizes), [None, pa.py_buffer(ends.astype(np.int64).tobytes()), pa.py_buffer(out.tobytes())]).cast(pa.binary())
+
+
+def decode_table(payloads: pa.Array, topics: int, compact: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Payloads of encode_table -> sizes, keys and values end to end."""
+    big = payloads.cast(pa.large_binary())
+    ends = np.frombuffer(big.buffers()[1], dtype=np.int64)[big.offset : big.offset + len(big) + 1] if len(big) else np.zeros(1, np.int64)
+    raw = np.frombuffer(big.buffers()[2], dtype=np.uint8) if len(big) and big.buffers()[2] is not None else np.empty(0, np.uint8)
+    at, head = ends[:-1], 5 if compact else 8
+    sizes = raw[at[:, None] + np.arange(4)].astype(np.int64) @ (1 << 8 * np.arange(4)) if len(at) else np.empty(0, np.int64)
+    w = raw[at + 4].astype(np.int64) if compact else np.full(len(at), 4)
+    kw = np.where(sizes == topics, 0, key_width(topics)) if compact else np.full(len(at), 4)
+    starts = np.cumsum(sizes) - sizes
+    keys, values = np.empty(int(sizes.sum()), np.int64), np.empty(int(sizes.sum()), np.int64)
+    for value_bytes in (1, 2, 4):
+        for key_bytes in (0, 1, 2, 4):
+            rows = np.flatnonzero((w == value_bytes) & (kw == key_bytes) & (sizes > 0))
+            if not len(rows):
+                continue
+            n = sizes[rows]
+            inside = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            into = np.repeat(starts[rows], n) + inside
+            keys[into] = inside  # a dense row lists all topics
+            for each, what, before in ((key_bytes, keys, 0), (value_bytes, values, n * key_bytes)):
+                if each:
+                    spot = np.repeat(at[rows] + head + before, n) + inside * each
+                    what[into] = raw[spot[:, None] + np.arange(each)].astype(np.int64) @ (1 << 8 * np.arange(each))
+    return sizes, keys, values
+
+
 def encode_rows(rows: DataFrame, topics: int) -> DataFrame:
     """(word_id, topic, n) -> (word_id, payload)."""
     packed = rows.groupBy("word_id").agg(F.array_sort(F.collect_list(F.struct(F.col("topic").cast("int").alias("topic"), F.col("n").cast("long").alias("n")))).alias("row"))

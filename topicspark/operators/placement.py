@@ -20,6 +20,12 @@ def word_degrees(tokens: DataFrame) -> DataFrame:
     return pairs.join(lengths, "doc_id").groupBy("word_id").agg(F.sum("n").alias("d_w"), F.count("*").alias("docs"), (F.sum("length") / F.count("*")).alias("doc_len"))
 
 
+def document_degrees(docs: DataFrame) -> DataFrame:
+    """word_degrees from document rows (doc_id, w): a length is the row's own, so only word-document pairs are grouped."""
+    pairs = docs.select(F.size("w").alias("length"), F.explode("w").alias("word_id"), "doc_id").groupBy("word_id", "doc_id").agg(F.count("*").alias("n"), F.first("length").alias("length"))
+    return pairs.groupBy("word_id").agg(F.sum("n").alias("d_w"), F.count("*").alias("docs"), (F.sum("length") / F.count("*")).alias("doc_len"))
+
+
 def pull_cost(d_w: Column, topics: int, parts: int) -> Column:
     """Row entries of a word that all its sharers fetch: row size times sharers."""
     return F.least(F.lit(topics), d_w) * F.least(F.lit(parts), d_w)

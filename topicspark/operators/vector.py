@@ -4,7 +4,9 @@ With frozen counts the tokens of a pass don't depend on each other, so a block i
 operations instead of a loop over tokens. Count rows stay sparse: a lookup is a search in the sorted
 keys word * topics + topic, a draw from a word's row is a search in one running sum over all rows. The
 sparsity-aware pass opens the rows of one small group of tokens at a time, so its table stays in cache.
-Draws are counter-based here too (a 64-bit mix of seed, epoch, document, place and draw).
+Draws are counter-based here too (a 64-bit mix of seed, epoch, document, place and draw). With `Draws("md5")` they
+are those of the column forms, and topics outside a row's non-zeros are searched in the full running sum as
+there, so that a pass must equal the column form token by token; that is slow and for checks.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ from dataclasses import dataclass
 import numpy as np
 
 from ..config import TopicConfig
+from ..functions.draws import CounterRng
 
 
 def mixed_uniform(seed: int, epoch: int, doc: np.ndarray, pos: np.ndarray, draw: int) -> np.ndarray:
@@ -24,6 +27,23 @@ def mixed_uniform(seed: int, epoch: int, doc: np.ndarray, pos: np.ndarray, draw:
     return ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
 
 
+class Draws:
+    """uniform(epoch, doc, pos, draw) of whole arrays; `exact` is set for the draws of the column forms."""
+
+    def __init__(self, seed: int, kind: str = "mix"):
+        self.seed, self.exact, self._one = seed, kind == "md5", CounterRng(seed, "md5")
+
+    def __call__(self, epoch: int, doc: np.ndarray, pos: np.ndarray, draw: int) -> np.ndarray:
+        if not self.exact:
+            return mixed_uniform(self.seed, epoch, doc, pos, draw)
+        return np.array([self._one.uniform(epoch, int(d), int(p), draw) for d, p in zip(doc, pos, strict=True)], dtype=np.float64)
+
+
+def _first_at_least(weights: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """First place of each row at which the running sum reaches x, as the column forms search."""
+    return np.minimum((np.cumsum(weights, axis=1) < (x * (1 - 1e-15))[:, None]).sum(axis=1), weights.shape[1] - 1)
+
+
 def ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """start, start + 1 ... of every range, one range after the other."""
     return np.arange(int(sizes.sum())) + np.repeat(starts - (np.cumsum(sizes) - sizes), sizes)
@@ -94,6 +114,14 @@ class WordDraw:
         common = np.minimum(np.searchsorted(self.common, x - self.sparse[word], side="right"), len(self.common) - 1)
         return np.where(in_row, row_topic, common)
 
+    def draw_exact(self, word: np.ndarray, u: np.ndarray, beta: float, ck: np.ndarray, tail: float) -> np.ndarray:
+        """The same law by the full running sum of each word's weights."""
+        if not len(word):
+            return np.empty(0, np.int64)
+        words, at = np.unique(word, return_inverse=True)
+        weights = ((self.rows.opened(words) + beta) / (ck + tail))[at]
+        return _first_at_least(weights, u * np.cumsum(weights, axis=1)[:, -1])
+
 
 @dataclass
 class Tokens:
@@ -116,6 +144,11 @@ class Tokens:
         index = np.repeat(np.arange(len(sizes)), sizes)
         return cls(docs[index], np.arange(starts[-1]) - starts[index], words.astype(np.int64), topics.astype(np.int64), starts, index)
 
+    def only(self, picked: np.ndarray) -> Tokens:
+        """Some of the tokens; documents keep their numbers and the places of their tokens."""
+        n = np.bincount(self.index[picked], minlength=len(self.starts) - 1)
+        return Tokens(self.doc[picked], self.pos[picked], self.word[picked], self.topic[picked], np.concatenate([[0], np.cumsum(n)]), self.index[picked])
+
     def doc_counts(self, topics: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Sorted (document, topic) keys, their counts, and where each document's start."""
         keys, n = np.unique(self.index * topics + self.topic, return_counts=True)
@@ -127,17 +160,20 @@ def _lookup(keys: np.ndarray, counts: np.ndarray, key: np.ndarray) -> np.ndarray
     return np.where(keys[at] == key, counts[at], 0)
 
 
-def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, cells: int = 1 << 18) -> np.ndarray:
+def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, cells: int = 1 << 18, draws: Draws | None = None, doc_rows: tuple | None = None) -> np.ndarray:
     """Sparsity-aware: walk the document's topics, else draw from the prior part; own token taken out of all counts.
 
+    doc_rows: count rows of the documents (as of doc_counts) if `t` holds only some of their tokens.
+
     Tokens are taken by the number of topics of their document, in groups of at most `cells` weights, so
     that documents of about one width share a rectangle with little padding.
     """
     k, vb = cfg.topics, vocab * cfg.beta
     draw = WordDraw(rows, ck, cfg.beta, vb)
-    keys, counts, at_doc = t.doc_counts(k)
+    keys, counts, at_doc = doc_rows or t.doc_counts(k)
     word, own = rows.local(t.word), t.topic
-    u = lambda at, j: mixed_uniform(cfg.seed, epoch, t.doc[at], t.pos[at], j)
+    draws = draws or Draws(cfg.seed)
+    u = lambda at, j: draws(epoch, t.doc[at], t.pos[at], j)
     whole = rows.count(word, own)
     old, new = (whole + cfg.beta) / (ck[own] + vb), (whole - 1 + cfg.beta) / (ck[own] - 1 + vb)
     prior = cfg.a * (draw.total[word] - old + new)
@@ -167,6 +203,11 @@ def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig,
         x = u(s, 1) * (run[:, -1] + prior[s])
         hit = np.minimum((run <= x[:, None]).sum(axis=1), len(across) - 1)
         pick[s] = np.where(x < run[:, -1], topic[at_row, hit], -1)
+        if draws.exact and (out := pick[s] < 0).any():  # the prior part by its full running sum, own token taken out
+            at = s[out]
+            full = (rows.opened(word[at]) + cfg.beta) / (ck + vb)
+            full[np.arange(len(at)), own[at]] = new[at]
+            pick[at] = _first_at_least(cfg.a * full, x[out] - run[out, -1])
         lo = hi
     left = np.flatnonzero(pick < 0)
     for j in range(16):  # the shared running sums hold the own token: thin its topic by what taking it out leaves
@@ -180,20 +221,20 @@ def sa_pass(t: Tokens, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig,
     return pick
 
 
-def doc_candidates(t: Tokens, cfg: TopicConfig, epoch: int, count: int) -> np.ndarray:
+def doc_candidates(t: Tokens, cfg: TopicConfig, epoch: int, count: int, draws: Draws | None = None) -> np.ndarray:
     """tokens x count topics from C_dk + alpha in constant time each."""
     n = (t.starts[1:] - t.starts[:-1])[t.index]
-    made = []
+    made, draws = [], draws or Draws(cfg.seed)
     for i in range(count):
-        u, v = (mixed_uniform(cfg.seed, epoch, t.doc, t.pos, 400 + 2 * i + j) for j in (0, 1))
+        u, v = (draws(epoch, t.doc, t.pos, 400 + 2 * i + j) for j in (0, 1))
         jump = u * (n + cfg.topics * cfg.a) < n
         made.append(np.where(jump, t.topic[t.starts[t.index] + np.minimum((v * n).astype(np.int64), n - 1)], (v * cfg.topics).astype(np.int64)))
     return np.stack(made, axis=1) if made else np.empty((len(t.word), 0), np.int64)
 
 
-def word_pass(t: Tokens, cand: np.ndarray, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, generate: int) -> tuple[np.ndarray, np.ndarray, int]:
+def word_pass(t: Tokens, cand: np.ndarray, rows: Rows, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, generate: int, draws: Draws | None = None) -> tuple[np.ndarray, np.ndarray, int]:
     """(topics, word candidates, accepted). Tokens are visited by word, so that lookups run along the rows."""
-    order = np.argsort(t.word, kind="stable")
+    order, draws = np.argsort(t.word, kind="stable"), draws or Draws(cfg.seed)
     doc, pos, cand = t.doc[order], t.pos[order], cand[order]
     word, cur, accepted = rows.local(t.word[order]), t.topic[order], 0
     vb = vocab * cfg.beta
@@ -201,11 +242,14 @@ def word_pass(t: Tokens, cand: np.ndarray, rows: Rows, ck: np.ndarray, vocab: in
     now = phi(cur)
     for i in range(cand.shape[1]):
         new = phi(cand[:, i])
-        ok = mixed_uniform(cfg.seed, epoch, doc, pos, 100 + i) * now <= new
+        ok = draws(epoch, doc, pos, 100 + i) * now <= new
         cur, now = np.where(ok, cand[:, i], cur), np.where(ok, new, now)
         accepted += int(ok.sum())
     draw = WordDraw(rows, ck, cfg.beta, vb if cfg.smoothing == "v_beta" else cfg.beta)
-    made = [draw.draw(word, mixed_uniform(cfg.seed, epoch, doc, pos, 200 + i)) for i in range(generate)]
+    if draws.exact:
+        made = [draw.draw_exact(word, draws(epoch, doc, pos, 200 + i), cfg.beta, ck, vb if cfg.smoothing == "v_beta" else cfg.beta) for i in range(generate)]
+    else:
+        made = [draw.draw(word, draws(epoch, doc, pos, 200 + i)) for i in range(generate)]
     topics, candidates = np.empty_like(cur), np.empty((len(word), generate), dtype=np.int64)
     topics[order] = cur
     for i, m in enumerate(made):
@@ -213,8 +257,9 @@ def word_pass(t: Tokens, cand: np.ndarray, rows: Rows, ck: np.ndarray, vocab: in
     return topics, candidates, accepted
 
 
-def doc_pass(t: Tokens, cand: np.ndarray, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int) -> tuple[np.ndarray, int]:
+def doc_pass(t: Tokens, cand: np.ndarray, ck: np.ndarray, vocab: int, cfg: TopicConfig, epoch: int, draws: Draws | None = None) -> tuple[np.ndarray, int]:
     """(topics, accepted)."""
+    draws = draws or Draws(cfg.seed)
     keys, counts, _ = t.doc_counts(cfg.topics)
     cd = lambda k: _lookup(keys, counts, t.index * cfg.topics + k) + cfg.a if len(keys) else np.zeros(0)
     if cfg.smoothing == "beta":
@@ -226,7 +271,7 @@ def doc_pass(t: Tokens, cand: np.ndarray, ck: np.ndarray, vocab: int, cfg: Topic
     now = weight(cur)
     for i in range(cand.shape[1]):
         new = weight(cand[:, i])
-        ok = mixed_uniform(cfg.seed, epoch, t.doc, t.pos, 300 + i) * now <= new
+        ok = draws(epoch, t.doc, t.pos, 300 + i) * now <= new
         cur, now = np.where(ok, cand[:, i], cur), np.where(ok, new, now)
         accepted += int(ok.sum())
     return cur, accepted

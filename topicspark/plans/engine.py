@@ -9,7 +9,7 @@ table, so the plan of an epoch has a constant size.
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
@@ -22,47 +22,77 @@ from ..config import TopicConfig
 from ..functions.draws import CounterRng
 from ..functions.shared import stored
 from ..operators import kernels, vector
-from ..operators.encoding import csr_size, encoded_size
-from ..operators.placement import range_slices, skew_aware_slices, word_costs, word_degrees
+from ..operators.encoding import csr_size, decode_table, encoded_size
+from ..operators.placement import document_degrees, range_slices, skew_aware_slices, word_costs, word_degrees
 from ..operators.quality import log_joint
 from ..operators.samplers_sql import StepController, route
 from ..operators.state import count_rows, doc_topic, flat, init_topics, topic_totals, word_topic
+from .exchange_pass import Exchange, Layout, apply_changes, bitmap, exchanged_pass, make_layout, pushed_words
 from .scheduler import SliceScheduler
 
 DOC_STATE = "doc_id long, w array<int>, z array<int>, props array<array<int>>, proposed long, accepted long"
 
 
+SAMPLERS = ("dense", "sa_tree", "sa_alias", "mh_interleaved", "mh_twopass", "hybrid")
+
+
 @dataclass(frozen=True)
 class EngineConfig:
-    """How an epoch is spread: blocks of documents, slices merged one after the other, sampler and its options."""
+    """How an epoch is spread. Options that a sampler can't honour raise.
+
+    blocks: parts of the documents, 0 for one a `block_tokens` tokens (and one a core at least). slices: units of words
+    that are sampled and merged one after the other, each a run of word ranges. exchange: 'symmetric' pulls count rows to
+    the documents, 'asymmetric' also samples the words that are cheaper to push where their rows are. placement and
+    codec say which server owns a row and how it travels; with none of them set rows meet documents in one plain join.
+    """
 
     sampler: str = "hybrid"
     blocks: int = 8
     slices: int = 1
     in_flight: int = 1
     exchange: str = "symmetric"
-    placement: str = "skew"
-    codec: str = "compact"
+    placement: str = "none"
+    codec: str = "none"
+    servers: int = 8
+    ranges: int = 64
     rng: str = "philox"
     mh_steps: int = 1
     #: 'sequential' kernels update counts token by token inside a block; 'vector' ones freeze them for the pass.
     kernel: str = "sequential"
+    #: Draws of the vector kernels: 'mix', or 'md5' for those of the column forms.
+    draws: str = "mix"
+    block_tokens: int = 500_000
     eval_every: int = 1
     tol: float = 0.0
     patience: int = 3
 
+    def __post_init__(self):
+        for value, known in ((self.sampler, SAMPLERS), (self.exchange, ("symmetric", "asymmetric")), (self.placement, ("none", "skew", "range_hash")), (self.codec, ("none", "compact", "csr")), (self.kernel, ("sequential", "vector"))):
+            if value not in known:
+                raise ValueError(f"{value} is not one of {known}")
+        if self.kernel == "vector" and self.sampler not in ("sa_tree", "mh_twopass", "hybrid"):
+            raise ValueError(f"{self.sampler} has no vector kernel")
+        if (self.exchange == "asymmetric" or self.slices > 1) and (self.kernel != "vector" or self.sampler == "mh_twopass"):
+            raise ValueError("pushed words and slices need the vector kernel of sa_tree or hybrid: an owner sees a document's counts, not its tokens")
+
+    @property
+    def explicit(self) -> bool:
+        """The exchange is spelled out between workers and servers."""
+        return self.exchange == "asymmetric" or self.slices > 1 or self.placement != "none" or self.codec != "none"
+
 
+_OURS = {"kernel": "vector", "blocks": 0, "placement": "skew", "codec": "compact"}
 #: The systems and variants that the method is compared with.
 PRESETS = {
-    "full": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4),
-    "barrier_alias_ps": EngineConfig(sampler="sa_alias", exchange="symmetric", slices=1, placement="range_hash", codec="csr"),
-    "mh_ps": EngineConfig(sampler="mh_interleaved", exchange="symmetric", slices=1, placement="range_hash", codec="csr"),
-    "lesion_no_hybrid": EngineConfig(sampler="sa_tree", exchange="asymmetric", slices=4),
-    "lesion_no_asymmetric": EngineConfig(sampler="hybrid", exchange="symmetric", slices=4),
-    "lesion_no_skew": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4, placement="range_hash"),
-    "lesion_no_slices": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=1),
-    "lesion_no_codec": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4, codec="csr"),
-    "all_off": EngineConfig(sampler="sa_alias", exchange="symmetric", slices=1, placement="range_hash", codec="csr"),
+    "full": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4, **_OURS),
+    "barrier_alias_ps": EngineConfig(sampler="sa_alias", placement="range_hash", codec="csr"),
+    "mh_ps": EngineConfig(sampler="mh_interleaved", placement="range_hash", codec="csr"),
+    "lesion_no_hybrid": EngineConfig(sampler="sa_tree", exchange="asymmetric", slices=4, **_OURS),
+    "lesion_no_asymmetric": EngineConfig(sampler="hybrid", slices=4, **_OURS),
+    "lesion_no_skew": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4, **_OURS | {"placement": "range_hash"}),
+    "lesion_no_slices": EngineConfig(sampler="hybrid", exchange="asymmetric", **_OURS),
+    "lesion_no_codec": EngineConfig(sampler="hybrid", exchange="asymmetric", slices=4, **_OURS | {"codec": "csr"}),
+    "all_off": EngineConfig(sampler="sa_tree", **_OURS | {"placement": "range_hash", "codec": "csr"}),
 }
 
 
@@ -79,7 +109,7 @@ def totals_of(state: DataFrame, topics: int) -> np.ndarray:
     return out
 
 
-def _kernel(cfg: TopicConfig, sampler: str, epoch: int, rng: str, generate: int, mh_steps: int, ck: np.ndarray, vocab: int, freeze: bool):
+def _kernel(cfg: TopicConfig, sampler: str, epoch: int, rng: str, generate: int, mh_steps: int, ck: np.ndarray, vocab: int, freeze: bool, ex: Exchange | None):
     def run(block: kernels.Block) -> None:
         draws = CounterRng(cfg.seed, rng)
         if sampler == "word_pass":
@@ -92,7 +122,13 @@ def _kernel(cfg: TopicConfig, sampler: str, epoch: int, rng: str, generate: int,
             getattr(kernels, sampler)(block, cfg, epoch, draws, freeze=freeze)
 
     def make(docs: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
-        cw = {int(w): np.array(c, dtype=np.int64) for w, c in zip(rows["word_id"], rows["cw"], strict=True)}
+        if ex is None:
+            cw = {int(w): np.array(c, dtype=np.int64) for w, c in zip(rows["word_id"], rows["cw"], strict=True)}
+        else:
+            cw = {}
+            for w, payload in zip(rows["word_id"], rows["payload"], strict=True):
+                _n, ks, ns = decode_table(pa.array([payload], pa.binary()), cfg.topics, ex.compact)
+                cw[int(w)] = np.bincount(ks, weights=ns, minlength=cfg.topics).astype(np.int64)
         props = None
         if len(docs) and sampler == "word_pass" and all(p is not None for p in docs["props"]):
             props = [[[int(x) for x in t] for t in p] for p in docs["props"]]
@@ -112,12 +148,19 @@ def _back(docs: pd.DataFrame, b: kernels.Block) -> pd.DataFrame:
     return out
 
 
-def block_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, sampler: str, epoch: int, vocab: int, ck: np.ndarray, blocks: int, rng: str = "md5", generate: int = 2, mh_steps: int = 1, freeze: bool = False) -> DataFrame:
+def _wanted(placed: DataFrame) -> DataFrame:
+    """(at_block, word_id): the rows that each block needs, once."""
+    return placed.select(F.col("block").alias("at_block"), F.explode(F.array_distinct("w")).alias("word_id")).distinct()
+
+
+def block_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, sampler: str, epoch: int, vocab: int, ck: np.ndarray, blocks: int, rng: str = "md5", generate: int = 2, mh_steps: int = 1, freeze: bool = False, ex: Exchange | None = None) -> DataFrame:
     """One pass over all documents against the count rows of `counts_of`, rows pulled once a block and word."""
     placed = state.withColumn("block", F.pmod("doc_id", F.lit(blocks)))
-    wanted = placed.select(F.col("block").alias("at_block"), F.explode(F.array_distinct("w")).alias("word_id")).distinct()
-    rows = wanted.join(count_rows(word_topic(flat(counts_of)), "word_id", cfg.topics, "cw"), "word_id").select("at_block", "word_id", "cw")
-    fn = _kernel(cfg, sampler, epoch, rng, generate, mh_steps, ck, vocab, freeze)
+    if ex is None:
+        rows = _wanted(placed).join(count_rows(word_topic(flat(counts_of)), "word_id", cfg.topics, "cw"), "word_id").select("at_block", "word_id", "cw")
+    else:
+        rows = ex.responses(placed, ex.word_rows(word_topic(flat(counts_of))))
+    fn = _kernel(cfg, sampler, epoch, rng, generate, mh_steps, ck, vocab, freeze, ex)
     return placed.groupBy("block").cogroup(rows.groupBy("at_block")).applyInPandas(fn, DOC_STATE)
 
 
@@ -144,27 +187,32 @@ def sparse_rows(counts: DataFrame) -> DataFrame:
     return counts.groupBy("word_id").agg(packed.alias("row")).select("word_id", F.transform("row", lambda x: x["topic"]).alias("ks"), F.transform("row", lambda x: x["n"]).alias("ns"))
 
 
-def vector_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, kind: str, epoch: int, vocab: int, ck: np.ndarray, blocks: int, generate: int = 2) -> DataFrame:
+def vector_pass(state: DataFrame, counts_of: DataFrame, cfg: TopicConfig, kind: str, epoch: int, vocab: int, ck: np.ndarray, blocks: int, generate: int = 2, draws: str = "mix", ex: Exchange | None = None) -> DataFrame:
     """block_pass by whole-array kernels with frozen counts: kind 'sa' or 'word'. Rows travel sparse."""
     placed = state.withColumn("block", F.pmod("doc_id", F.lit(blocks)))
-    wanted = placed.select(F.col("block").alias("at_block"), F.explode(F.array_distinct("w")).alias("word_id")).distinct()
-    rows = wanted.join(sparse_rows(word_topic(flat(counts_of))), "word_id").select("at_block", "word_id", "ks", "ns")
+    if ex is None:
+        rows = _wanted(placed).join(sparse_rows(word_topic(flat(counts_of))), "word_id").select("at_block", "word_id", "ks", "ns")
+    else:
+        rows = ex.responses(placed, ex.word_rows(word_topic(flat(counts_of))))
 
     def run(docs: pa.Table, counts: pa.Table) -> pa.Table:
-        t = _tokens(docs)
-        sizes, topics_of = _laid_out(counts["ks"])
-        r = vector.Rows.laid_out(counts["word_id"].to_numpy().astype(np.int64), sizes, topics_of, _laid_out(counts["ns"])[1], cfg.topics)
+        t, drawn = _tokens(docs), vector.Draws(cfg.seed, draws)
+        if ex is None:
+            sizes, topics_of = _laid_out(counts["ks"])
+            r = vector.Rows.laid_out(counts["word_id"].to_numpy().astype(np.int64), sizes, topics_of, _laid_out(counts["ns"])[1], cfg.topics)
+        else:
+            r = ex.rows_of(counts)
         if kind == "sa":
-            return _vector_back(docs, t, vector.sa_pass(t, r, ck, vocab, cfg, epoch), None, 0, 0)
+            return _vector_back(docs, t, vector.sa_pass(t, r, ck, vocab, cfg, epoch, draws=drawn), None, 0, 0)
         pending = _pending(docs, t)
-        cand = vector.doc_candidates(t, cfg, 0, cfg.mh_init) if pending is None else pending
-        z, made, accepted = vector.word_pass(t, cand, r, ck, vocab, cfg, epoch, generate)
+        cand = vector.doc_candidates(t, cfg, 0, cfg.mh_init, drawn) if pending is None else pending
+        z, made, accepted = vector.word_pass(t, cand, r, ck, vocab, cfg, epoch, generate, drawn)
         return _vector_back(docs, t, z, made, cand.size, accepted)
 
     return placed.groupBy("block").cogroup(rows.groupBy("at_block")).applyInArrow(run, DOC_STATE)
 
 
-def vector_doc_pass(state: DataFrame, cfg: TopicConfig, epoch: int, generate: int, ck: np.ndarray, vocab: int) -> DataFrame:
+def vector_doc_pass(state: DataFrame, cfg: TopicConfig, epoch: int, generate: int, ck: np.ndarray, vocab: int, draws: str = "mix") -> DataFrame:
     """doc_pass by whole-array kernels; nothing is shuffled."""
 
     def run(batches):
@@ -172,9 +220,10 @@ def vector_doc_pass(state: DataFrame, cfg: TopicConfig, epoch: int, generate: in
             docs = pa.Table.from_batches([batch])
             t = _tokens(docs)
             cand = _pending(docs, t)
-            z, accepted = vector.doc_pass(t, cand, ck, vocab, cfg, epoch)
+            drawn = vector.Draws(cfg.seed, draws)
+            z, accepted = vector.doc_pass(t, cand, ck, vocab, cfg, epoch, drawn)
             after = vector.Tokens(t.doc, t.pos, t.word, z, t.starts, t.index)
-            yield from _vector_back(docs, t, z, vector.doc_candidates(after, cfg, epoch, generate), cand.size, accepted).to_batches()
+            yield from _vector_back(docs, t, z, vector.doc_candidates(after, cfg, epoch, generate, drawn), cand.size, accepted).to_batches()
 
     return state.mapInArrow(run, DOC_STATE)
 
@@ -237,71 +286,102 @@ class TopicEngine:
 
     def __post_init__(self):
         self.steps = StepController(self.cfg.mh_init, self.cfg.max_steps, self.cfg.balance)
-        self.vocab = 0
+        self.vocab, self.blocks = 0, self.engine.blocks
+        self.layout: Layout | None = None
+        self.degrees: DataFrame | None = None
+        #: (word_id, nnz): row sizes seen in the last epoch, which decide what the next one pushes.
+        self.sizes: DataFrame | None = None
+
+    def prepare(self, state: DataFrame) -> None:
+        """What never changes in a run: vocabulary, blocks, degrees and the layout of words over servers."""
+        e = self.engine
+        self.vocab = state.select(F.explode("w").alias("x")).agg(F.count_distinct("x")).first()[0]
+        if not e.blocks:
+            tokens = state.agg(F.sum(F.size("w"))).first()[0] or 0
+            self.blocks = max(state.sparkSession.sparkContext.defaultParallelism, -(-tokens // e.block_tokens))
+        if e.explicit:
+            lane = state.where(route(F.size("w"), self.cfg) == "sa") if e.sampler == "hybrid" else state
+            self.degrees = stored(document_degrees(lane), "degrees")
+            whole = self.degrees if e.sampler != "hybrid" else stored(document_degrees(state), "all-degrees")
+            most = max(e.ranges, e.slices)
+            self.layout = make_layout(whole, self.cfg, self.vocab, self.blocks, "range_hash" if e.placement == "range_hash" else "skew", most, e.servers, e.slices)
+
+    def exchange(self, pushed: bool = False, unit: int | None = None) -> Exchange | None:
+        """How rows move in a pass; None for a plain join."""
+        e = self.engine
+        if not e.explicit:
+            return None
+        bits = bitmap(pushed_words(self.degrees, self.cfg, self.blocks, self.sizes), self.vocab) if pushed and e.exchange == "asymmetric" else None
+        return Exchange(self.cfg, self.layout, self.blocks, e.codec != "csr", bits, unit)
 
     def _two_pass(self, part: DataFrame, whole: DataFrame, epoch: int) -> tuple[DataFrame, int, int]:
         e, cfg = self.engine, self.cfg
         ck = totals_of(whole, cfg.topics)
         if e.kernel == "vector":
-            words = vector_pass(part, whole, cfg, "word", epoch, self.vocab, ck, e.blocks, self.steps.generate)
+            words = vector_pass(part, whole, cfg, "word", epoch, self.vocab, ck, self.blocks, self.steps.generate, e.draws, self.exchange())
         else:
-            words = block_pass(part, whole, cfg, "word_pass", epoch, self.vocab, ck, e.blocks, e.rng, self.steps.generate)
+            words = block_pass(part, whole, cfg, "word_pass", epoch, self.vocab, ck, self.blocks, e.rng, self.steps.generate, ex=self.exchange())
         a = stored(words, "word-pass")
         first = pass_totals(a)
         self.steps.after(*first)
-        docs = vector_doc_pass(a, cfg, epoch, self.steps.generate, ck, self.vocab) if e.kernel == "vector" else doc_pass(a, cfg, epoch, e.rng, self.steps.generate, ck, self.vocab)
+        docs = vector_doc_pass(a, cfg, epoch, self.steps.generate, ck, self.vocab, e.draws) if e.kernel == "vector" else doc_pass(a, cfg, epoch, e.rng, self.steps.generate, ck, self.vocab)
         b = stored(docs, "doc-pass")
         second = pass_totals(b)
         self.steps.after(*second)
         return b, first[0] + second[0], first[1] + second[1]
 
-    def _short(self, part: DataFrame, whole: DataFrame, epoch: int) -> DataFrame:
-        e, ck = self.engine, totals_of(whole, self.cfg.topics)
-        if e.kernel == "vector":
-            return vector_pass(part, whole, self.cfg, "sa", epoch, self.vocab, ck, e.blocks)
-        return block_pass(part, whole, self.cfg, "sa_tree", epoch, self.vocab, ck, e.blocks, e.rng)
+    def _sparse(self, part: DataFrame, rest: DataFrame | None, epoch: int) -> DataFrame:
+        """The sparsity-aware pass over `part`; documents of `rest` count but stay."""
+        e, cfg = self.engine, self.cfg
+        whole = part if rest is None else part.unionByName(rest)
+        if e.kernel != "vector":
+            return stored(block_pass(part, whole, cfg, "sa_tree", epoch, self.vocab, totals_of(whole, cfg.topics), self.blocks, e.rng, ex=self.exchange()), "short")
+        if not e.explicit:
+            return stored(vector_pass(part, whole, cfg, "sa", epoch, self.vocab, totals_of(whole, cfg.topics), self.blocks, draws=e.draws), "short")
+        base = self.exchange(pushed=True)
+        now = {"part": part}
+
+        def sample(unit: int) -> DataFrame:
+            mine = replace(base, unit=unit if e.slices > 1 else None)
+            every = now["part"] if rest is None else now["part"].unionByName(rest)
+            return stored(exchanged_pass(now["part"], every, mine, epoch, self.vocab, totals_of(every, cfg.topics), e.draws), "changes")
+
+        def merge(changes: list[DataFrame]) -> None:
+            both = changes[0]
+            for more in changes[1:]:
+                both = both.unionByName(more)
+            now["part"] = stored(apply_changes(now["part"], both), "merged")
+
+        SliceScheduler(part.sparkSession, e.slices, e.in_flight).run(sample, merge)
+        return now["part"].withColumns({"proposed": F.lit(0).cast("long"), "accepted": F.lit(0).cast("long")})
 
     def epoch(self, state: DataFrame, epoch: int) -> tuple[DataFrame, int, int]:
         e, cfg = self.engine, self.cfg
         if e.sampler == "mh_twopass":
-            return self._two_pass(state, state, epoch)
-        if e.sampler == "hybrid":
+            out = self._two_pass(state, state, epoch)
+        elif e.sampler == "hybrid":
             lane = route(F.size("w"), cfg)
             short, long = state.where(lane == "sa"), state.where(lane == "mh")
-            done = stored(self._short(short, state, epoch), "short")
-            if long.limit(1).count() == 0:
-                return done, 0, 0
-            merged, proposed, accepted = self._two_pass(long, done.unionByName(long), epoch)
-            return stored(done.unionByName(merged), "hybrid"), proposed, accepted
-        n, now = max(1, e.slices), {"state": state}
-        part = lambda s: F.pmod(F.xxhash64("doc_id"), F.lit(n)) == s
-
-        def sample(s: int) -> DataFrame:
-            whole = now["state"]
-            own = whole if n == 1 else whole.where(part(s))
-            if e.sampler == "sa_tree" and e.kernel == "vector":
-                done = self._short(own, whole, epoch)
-            else:
-                done = block_pass(own, whole, cfg, e.sampler, epoch, self.vocab, totals_of(whole, cfg.topics), e.blocks, e.rng, mh_steps=e.mh_steps)
-            return stored(done.withColumn("slice", F.lit(s)), "slice")
-
-        def merge(tables: list[DataFrame]) -> None:
-            out, ids = None, []
-            for t in tables:
-                ids.append(t.first()["slice"] if n > 1 and t.limit(1).count() else None)
-                out = t.drop("slice") if out is None else out.unionByName(t.drop("slice"))
-            if n > 1:
-                rest = now["state"].where(~F.pmod(F.xxhash64("doc_id"), F.lit(n)).isin([i for i in ids if i is not None]))
-                out = stored(out.unionByName(rest), "epoch")
-            now["state"] = out
-
-        SliceScheduler(state.sparkSession, n, e.in_flight).run(sample, merge)
-        return now["state"], *pass_totals(now["state"])
+            some = long.limit(1).count() > 0
+            done = self._sparse(short, long if some else None, epoch)
+            out = done, 0, 0
+            if some:
+                merged, proposed, accepted = self._two_pass(long, done.unionByName(long), epoch)
+                out = stored(done.unionByName(merged), "hybrid"), proposed, accepted
+        elif e.sampler == "sa_tree":
+            done = self._sparse(state, None, epoch)
+            out = done, 0, 0
+        else:
+            done = stored(block_pass(state, state, cfg, e.sampler, epoch, self.vocab, totals_of(state, cfg.topics), self.blocks, e.rng, mh_steps=e.mh_steps, ex=self.exchange()), "epoch")
+            out = done, *pass_totals(done)
+        if e.exchange == "asymmetric":
+            self.sizes = stored(word_topic(flat(out[0])).groupBy("word_id").agg(F.count("*").alias("nnz")), "size-cache")
+        return out
 
     def fit(self, docs: DataFrame, epochs: int, state: DataFrame | None = None, first: int = 1, on_epoch=None) -> DataFrame:
         """(doc_id, w) -> DOC_STATE after training; state and first resume a run."""
         state = stored(start(docs, self.cfg), "start") if state is None else state
-        self.vocab = state.select(F.explode("w").alias("x")).agg(F.count_distinct("x")).first()[0]
+        self.prepare(state)
         flat_for, best = 0, -np.inf
         for epoch in range(first, first + epochs):
             began = time.time()
@@ -327,11 +407,11 @@ class TopicEngine:
         tokens = flat(state)
         costs = word_costs(word_degrees(tokens), self.cfg.topics, parts)
         rows = word_topic(tokens).groupBy("word_id").agg(F.count("*").alias("nnz"), F.max("n").alias("largest"))
-        size = encoded_size(F.col("nnz"), F.col("largest"), self.cfg.topics) if self.engine.codec == "compact" else csr_size(F.col("nnz"))
+        size = encoded_size(F.col("nnz"), F.col("largest"), self.cfg.topics) if self.engine.codec != "csr" else csr_size(F.col("nnz"))
         entries = F.col("cost") if self.engine.exchange == "asymmetric" else F.col("pull")
         return costs.join(rows, "word_id").agg(F.sum(entries).alias("entries"), F.sum(size * F.least(F.lit(parts), F.col("d_w"))).alias("pull_bytes"))
 
     def slices(self, state: DataFrame, parts: int, n: int) -> DataFrame:
         """(word_id, slice) by this engine's placement."""
         costs = word_costs(word_degrees(flat(state)), self.cfg.topics, parts)
-        return (skew_aware_slices(costs, n) if self.engine.placement == "skew" else range_slices(costs, self.vocab, n)).select("word_id", "slice", "cost")
+        return (skew_aware_slices(costs, n) if self.engine.placement != "range_hash" else range_slices(costs, self.vocab, n)).select("word_id", "slice", "cost")

@@ -44,7 +44,7 @@ class Model:
     ck = property(lambda self: topic_totals(self.tokens))
 
 
-def model(spark: SparkSession, sf_dir: str, key: str = "items", cfg: TopicConfig = CFG) -> Model:
+def model(spark: SparkSession, sf_dir: str, key: str = "docs", cfg: TopicConfig = CFG) -> Model:
     words = corpus(spark, sf_dir, key)
     vocab = build_vocab(words)
     docs = init_topics(encode(words, vocab), cfg)
@@ -82,7 +82,7 @@ def tok_sql(key: str) -> str:
     return f"tok AS (SELECT doc_id, unnest(range(len(w)))::INT AS pos, unnest(w) AS word FROM ({_texts(key)}))"
 
 
-def base_sql(key: str = "items", topics: int = K) -> str:
+def base_sql(key: str = "docs", topics: int = K) -> str:
     """WITH ... of a corpus with its initial topics and counts."""
     return f"""WITH {tok_sql(key)},
         vocab AS (SELECT word, (row_number() OVER (ORDER BY word) - 1)::INT AS word_id, count(*) AS d_w, count(DISTINCT doc_id) AS df FROM tok GROUP BY word),
@@ -94,6 +94,11 @@ def base_sql(key: str = "items", topics: int = K) -> str:
         len AS (SELECT doc_id, count(*) AS length FROM z GROUP BY ALL)"""
 
 
+def on(sql: str, key: str) -> str:
+    """A query over the default corpus, over another one."""
+    return sql.replace(base_sql(), base_sql(key))
+
+
 def weights_sql(topics: int = K, state: str = "z") -> str:
     """Further expressions: wts (doc_id, pos, word_id, topic, k, cdk, phi) with the own token taken out."""
     return f""", ks AS (SELECT unnest(range({topics}))::INT AS k),
@@ -111,4 +116,4 @@ def dense_sql(epoch: int = 1) -> str:
             WHERE s >= {uniform_sql(epoch, 0)} * total * (1 - 1e-15) GROUP BY ALL)"""
 
 
-__all__ = ["ALPHA", "BETA", "CFG", "K", "SEED", "WORDS", "Model", "base_sql", "corpus", "dense_sql", "model", "table", "tok_sql", "uniform_sql", "weights_sql", "_texts"]
+__all__ = ["ALPHA", "BETA", "CFG", "K", "SEED", "WORDS", "Model", "base_sql", "corpus", "dense_sql", "model", "on", "table", "tok_sql", "uniform_sql", "weights_sql", "_texts"]

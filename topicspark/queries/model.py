@@ -104,9 +104,10 @@ def count_identities(spark: SparkSession, d: str) -> DataFrame:
     return all_.join(bad, "identity", "left").select("identity", "checked", F.coalesce("violations", F.lit(0).cast("long")).alias("violations"))
 
 
-@query(base_sql() + weights_sql() + f", t AS (SELECT doc_id, pos, sum(phi * (cdk + {ALPHA})) AS total FROM wts GROUP BY ALL) SELECT doc_id, pos, k AS topic, round(phi * (cdk + {ALPHA}) / total, 9) AS p FROM wts JOIN t USING (doc_id, pos)")
+@query(base_sql("items") + weights_sql() + f", t AS (SELECT doc_id, pos, sum(phi * (cdk + {ALPHA})) AS total FROM wts GROUP BY ALL) SELECT doc_id, pos, k AS topic, round(phi * (cdk + {ALPHA}) / total, 9) AS p FROM wts JOIN t USING (doc_id, pos)")
 def eq1_weights(spark: SparkSession, d: str) -> DataFrame:
-    rows = model(spark, d).counted().withColumn("weights", S.conditional("topic", CFG, F.col("v"))).withColumn("total", S.running_total(F.col("weights")))
+    """All weights of all tokens, written out: on the smallest corpus."""
+    rows = model(spark, d, "items").counted().withColumn("weights", S.conditional("topic", CFG, F.col("v"))).withColumn("total", S.running_total(F.col("weights")))
     return rows.select("doc_id", "pos", "total", F.posexplode("weights").alias("topic", "x")).select("doc_id", "pos", "topic", F.round(F.col("x") / F.col("total"), 9).alias("p"))
 
 
@@ -160,6 +161,6 @@ def generated_corpus(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def fit_smoke(spark: SparkSession, d: str) -> DataFrame:
     m = model(spark, d)
-    engine = TopicEngine(TopicConfig(topics=10, len_threshold=40, topic_threshold=5), EngineConfig(sampler="hybrid", blocks=4))
+    engine = TopicEngine(TopicConfig(topics=10, topic_threshold=9), EngineConfig(sampler="hybrid", kernel="vector", blocks=0))
     engine.fit(m.docs.select("doc_id", "w"), 2)
     return spark.createDataFrame([(r.epoch, r.proposed, r.accepted, r.loglik) for r in engine.history], "epoch int, proposed long, accepted long, loglik double")

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions.shared import shared_path
 from ..functions.special import lgamma
+from ..operators.nearest import nearest
 from ..operators import placement as P
 from ..operators import samplers_sql as S
 from ..operators.encoding import decode_rows, encode_rows
@@ -314,28 +315,24 @@ VEC = "WITH q AS (SELECT vec_id AS q, embedding AS e FROM embeddings WHERE vec_i
 
 @query(VEC + ", s AS (SELECT q, vec_id, list_cosine_similarity(e, embedding) AS c FROM q, embeddings WHERE q <> vec_id), r AS (SELECT *, row_number() OVER (PARTITION BY q ORDER BY c DESC, vec_id) AS r FROM s) SELECT q, r::INT AS r, round(c, 4) AS cosine FROM r WHERE r <= 5")
 def vec_topk(spark: SparkSession, d: str) -> DataFrame:
-    """Exact neighbours of every vector whose id 50 divides, against all vectors; queries go in a broadcast block."""
-    e = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
-    n = e.withColumn("norm", F.sqrt(dot(F.col("e"), F.col("e"))))
-    q = n.where(F.col("vec_id") % 50 == 0).select(F.col("vec_id").alias("q"), F.col("e").alias("qe"), F.col("norm").alias("qn"))
-    s = n.join(F.broadcast(q), F.col("q") != F.col("vec_id")).select("q", "vec_id", (dot(F.col("e"), F.col("qe")) / (F.col("norm") * F.col("qn"))).alias("c"))
-    return s.withColumn("r", F.row_number().over(W.partitionBy("q").orderBy(F.desc("c"), "vec_id"))).where("r <= 5").select("q", "r", F.round("c", 4).alias("cosine"))
+    """Exact neighbours of every vector whose id 50 divides, against all vectors."""
+    e = table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("e"))
+    norm = F.sqrt(F.aggregate(F.transform("e", lambda x: x * x), F.lit(0.0), lambda s, v: s + v))
+    rows = e.withColumn("norm", norm).select("id", F.transform("e", lambda x: x / F.col("norm")).alias("v"))
+    return nearest(rows, F.col("id") % 50 == 0, 5, digits=12).select("q", "r", F.round("score", 4).alias("cosine"))
 
 
 @query(
     base_sql() + f""", ks AS (SELECT unnest(range({K}))::INT AS k), t AS (SELECT len.doc_id, k, sqrt((coalesce(n, 0) + {ALPHA}) / (length + {K * ALPHA})) AS r FROM len CROSS JOIN ks LEFT JOIN cd ON cd.doc_id = len.doc_id AND topic = k),
-    s AS (SELECT a.doc_id AS q, b.doc_id, sqrt(1 - least(1.0, sum(a.r * b.r))) AS h FROM t a JOIN t b USING (k) WHERE a.doc_id % 10 = 0 AND a.doc_id <> b.doc_id GROUP BY ALL), r AS (SELECT *, row_number() OVER (PARTITION BY q ORDER BY round(h, 9), doc_id) AS r FROM s) SELECT q, r::INT AS r, doc_id, round(h, 6) AS hellinger FROM r WHERE r <= 3"""
+    s AS (SELECT a.doc_id AS q, b.doc_id, round(sum(a.r * b.r), 9) AS c FROM t a JOIN t b USING (k) WHERE a.doc_id % 50 = 0 AND a.doc_id <> b.doc_id GROUP BY ALL), r AS (SELECT *, sqrt(1 - least(1.0, c)) AS h, row_number() OVER (PARTITION BY q ORDER BY c DESC, doc_id) AS r FROM s) SELECT q, r::INT AS r, doc_id, round(h, 6) AS hellinger FROM r WHERE r <= 3"""
 )
 def theta_similar_docs(spark: SparkSession, d: str) -> DataFrame:
-    """Nearest documents by topic mix (Hellinger) for every tenth document, against all."""
+    """Nearest documents by topic mix (Hellinger) for every document whose id 50 divides, against all."""
     m = model(spark, d)
     length = m.tokens.groupBy("doc_id").agg(F.count("*").alias("length"))
-    rows = count_rows(m.cd, "doc_id", K, "cd").join(length, "doc_id").select("doc_id", F.transform("cd", lambda n: F.sqrt((n + ALPHA) / (F.col("length") + K * ALPHA))).alias("r"))
-    q = rows.where(F.col("doc_id") % 10 == 0).select(F.col("doc_id").alias("q"), F.col("r").alias("qr"))
-    dot = F.aggregate(F.zip_with("r", "qr", lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
-    s = rows.join(F.broadcast(q), F.col("q") != F.col("doc_id")).withColumn("h", F.sqrt(1 - F.least(F.lit(1.0), dot)))
-    return s.withColumn("r", F.row_number().over(W.partitionBy("q").orderBy(F.round("h", 9), "doc_id"))).where("r <= 3").select("q", "r", "doc_id", F.round("h", 6).alias("hellinger"))
+    rows = count_rows(m.cd, "doc_id", K, "cd").join(length, "doc_id").select(F.col("doc_id").alias("id"), F.transform("cd", lambda n: F.sqrt((n + ALPHA) / (F.col("length") + K * ALPHA))).alias("v"))
+    found = nearest(rows, F.col("id") % 50 == 0, 3)
+    return found.select("q", "r", F.col("id").alias("doc_id"), F.round(F.sqrt(1 - F.least(F.lit(1.0), F.col("score"))), 6).alias("hellinger"))
 
 
 @query("SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS events, round(sum(value), 4) AS value FROM events GROUP BY ALL")

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -13,21 +12,20 @@ from pyspark.sql import functions as F
 from ..config import TopicConfig
 from ..functions.special import complexity_ratio as ratio_of
 from ..functions.special import mixing_time_bound, sa_cost
-from ..functions.draws import CounterRng
-from ..operators import kernels
 from ..operators import samplers_sql as S
 from ..operators.state import count_rows, doc_topic, flat
 from ..operators.structures import AliasTable
 from ..operators.tokens import band_of, build_vocab, doc_lengths, encode
-from ..plans.engine import EngineConfig, TopicEngine, block_pass, start, totals_of
+from ..functions.shared import stored
+from ..plans.engine import EngineConfig, TopicEngine, block_pass, start, totals_of, vector_doc_pass, vector_pass
 from ..plans.engine import doc_pass as engine_doc_pass
-from .base import ALPHA, BETA, CFG, K, base_sql, corpus, dense_sql, model, tok_sql, uniform_sql, weights_sql
+from .base import ALPHA, BETA, CFG, K, base_sql, corpus, dense_sql, model, on, tok_sql, uniform_sql, weights_sql
 from .model import BAND_SQL
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
-#: Short and long documents both occur in the small corpus under these.
-SMALL = TopicConfig(topics=K, len_threshold=40, topic_threshold=5)
+#: Few topics route all documents to one sampler; with this threshold their length decides, as it does with many topics.
+BY_LENGTH = TopicConfig(topics=K, topic_threshold=K - 1)
 
 
 def query(sql: str | None = None):
@@ -48,8 +46,12 @@ def dense_epoch(spark: SparkSession, d: str) -> DataFrame:
     return S.dense_epoch(model(spark, d).counted(), F.col("v"), CFG, 1)
 
 
+#: The corpus of the sequential kernels, which go token by token in Python; column forms and whole-block kernels run on `docs`.
+SEQUENTIAL = "threads"
+
+
 def _state_of(spark: SparkSession, d: str):
-    m = model(spark, d)
+    m = model(spark, d, SEQUENTIAL)
     state = start(m.docs.select("doc_id", "w"), CFG)
     return m, state, m.vocab.count(), totals_of(state, K)
 
@@ -59,7 +61,7 @@ def _compare(m, state: DataFrame) -> DataFrame:
     return m.tokens.join(new, ["doc_id", "pos"]).select("doc_id", "pos", "word_id", "topic", "new_topic")
 
 
-@query(DENSE + " SELECT doc_id, pos, word_id, topic, new_topic FROM dense")
+@query(on(DENSE + " SELECT doc_id, pos, word_id, topic, new_topic FROM dense", SEQUENTIAL))
 def dense_kernel(spark: SparkSession, d: str) -> DataFrame:
     """The sequential kernel with frozen counts must equal the column form."""
     m, state, v, ck = _state_of(spark, d)
@@ -89,13 +91,36 @@ def sa_tree_sql(spark: SparkSession, d: str) -> DataFrame:
     return S.sa_tree_epoch(model(spark, d).counted(), F.col("v"), CFG, 1)
 
 
-@query(SA_TREE)
+@query(on(SA_TREE, SEQUENTIAL))
 def sa_tree_kernel(spark: SparkSession, d: str) -> DataFrame:
     """The tree kernel with frozen counts must equal the column form."""
     m, state, v, ck = _state_of(spark, d)
     return _compare(m, block_pass(state, state, CFG, "sa_tree", 1, v, ck, 4, rng="md5", freeze=True))
 
 
+def _vectors(spark: SparkSession, d: str, **options):
+    """An engine's word counts, state and blocks for one pass of the whole-block kernels under the draws of the column forms."""
+    m = model(spark, d)
+    engine = TopicEngine(CFG, EngineConfig(sampler="sa_tree", kernel="vector", draws="md5", blocks=0, **options))
+    state = stored(start(m.docs.select("doc_id", "w"), CFG), "vector-start")
+    engine.prepare(state)
+    return m, engine, state
+
+
+@query(SA_TREE)
+def sa_tree_vector(spark: SparkSession, d: str) -> DataFrame:
+    """The whole-block kernel under the draws of the column form must equal it token by token."""
+    m, engine, state = _vectors(spark, d)
+    return _compare(m, engine.epoch(state, 1)[0])
+
+
+@query(SA_TREE)
+def asymmetric_engine(spark: SparkSession, d: str) -> DataFrame:
+    """The engine's epoch with words pushed to the owners of their rows, rows placed by skew and sent encoded: the same topics."""
+    m, engine, state = _vectors(spark, d, exchange="asymmetric", placement="skew", codec="compact")
+    return _compare(m, engine.epoch(state, 1)[0])
+
+
 def _sequential(sampler: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
         _m, state, v, ck = _state_of(spark, d)
@@ -186,13 +211,20 @@ def word_pass(spark: SparkSession, d: str) -> DataFrame:
     return rows.select("doc_id", "pos", "topic", "new_topic", "proposed", "accepted", F.get("candidates", F.lit(0)).alias("c0"), F.get("candidates", F.lit(1)).alias("c1"))
 
 
-@query(WORD_PASS + " SELECT doc_id, pos, word_id, topic, new_topic FROM wp")
+@query(on(WORD_PASS + " SELECT doc_id, pos, word_id, topic, new_topic FROM wp", SEQUENTIAL))
 def word_pass_kernel(spark: SparkSession, d: str) -> DataFrame:
     """The kernel's word pass under the same draws must equal the column form."""
     m, state, v, ck = _state_of(spark, d)
     return _compare(m, block_pass(state, state, CFG, "word_pass", 1, v, ck, 4, rng="md5", generate=2))
 
 
+@query(WORD_PASS + " SELECT doc_id, pos, word_id, topic, new_topic FROM wp")
+def word_pass_vector(spark: SparkSession, d: str) -> DataFrame:
+    """The whole-block word pass under the same draws must equal the column form."""
+    m, engine, state = _vectors(spark, d)
+    return _compare(m, vector_pass(state, state, CFG, "word", 1, engine.vocab, totals_of(state, K), engine.blocks, 2, "md5"))
+
+
 DOC_PASS = (
     WORD_PASS
     + f""", cd2 AS (SELECT doc_id, new_topic AS topic, count(*) AS n FROM wp GROUP BY ALL),
@@ -212,13 +244,21 @@ def doc_pass(spark: SparkSession, d: str) -> DataFrame:
     return S.doc_pass(rows, CFG, 1).select("doc_id", "pos", "topic", "new_topic", "proposed", "accepted")
 
 
-@query(DOC_PASS.rpartition("SELECT")[0] + "SELECT doc_id, pos, CASE WHEN ok THEN c1 ELSE t0 END AS new_topic FROM d2")
+@query(on(DOC_PASS.rpartition("SELECT")[0] + "SELECT doc_id, pos, CASE WHEN ok THEN c1 ELSE t0 END AS new_topic FROM d2", SEQUENTIAL))
 def doc_pass_kernel(spark: SparkSession, d: str) -> DataFrame:
     _m, state, v, ck = _state_of(spark, d)
     after = block_pass(state, state, CFG, "word_pass", 1, v, ck, 4, rng="md5", generate=2)
     return flat(engine_doc_pass(after, CFG, 1, "md5", 2, ck, v)).select("doc_id", "pos", F.col("topic").alias("new_topic"))
 
 
+@query(DOC_PASS.rpartition("SELECT")[0] + "SELECT doc_id, pos, CASE WHEN ok THEN c1 ELSE t0 END AS new_topic FROM d2")
+def doc_pass_vector(spark: SparkSession, d: str) -> DataFrame:
+    _m, engine, state = _vectors(spark, d)
+    ck = totals_of(state, K)
+    after = vector_pass(state, state, CFG, "word", 1, engine.vocab, ck, engine.blocks, 2, "md5")
+    return flat(vector_doc_pass(after, CFG, 1, 2, ck, engine.vocab, "md5")).select("doc_id", "pos", F.col("topic").alias("new_topic"))
+
+
 @query(base_sql() + " SELECT word_id, count(*) AS tokens, sum(topic)::BIGINT AS topic_sum, 0::BIGINT AS missing FROM z GROUP BY ALL")
 def two_layouts_agree(spark: SparkSession, d: str) -> DataFrame:
     """Word-major and document-major layouts hold the same tokens; (doc_id, pos) links them."""
@@ -265,7 +305,7 @@ def mh_step_schedule(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def hybrid_epoch(spark: SparkSession, d: str) -> DataFrame:
     m = model(spark, d)
-    engine = TopicEngine(SMALL, EngineConfig(sampler="hybrid", blocks=4))
+    engine = TopicEngine(BY_LENGTH, EngineConfig(sampler="hybrid", kernel="vector", blocks=0))
     return flat(engine.fit(m.docs.select("doc_id", "w"), 1))
 
 
@@ -289,28 +329,23 @@ def mixing_bound(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def calibration_table(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds and operations of a tree epoch and of a two-pass epoch by length band: where to set the threshold."""
-    return calibrate_threshold(spark, corpus(spark, d, "docs"), topics=20)
+    """Seconds of a sparsity-aware and of a two-pass epoch by length band, and the counts the cost models use: where to set the threshold."""
+    return calibrate_threshold(spark, corpus(spark, d, "docs"), topics=100)
 
 
-def calibrate_threshold(spark: SparkSession, words: DataFrame, topics: int, share: float = 0.05) -> DataFrame:
-    """Measure both samplers by band on a sample of the documents; the sample is what calibration is."""
-    picked = words.where(F.pmod(F.xxhash64("doc_id"), F.lit(10_000)) < int(share * 10_000))
-    docs = encode(picked, build_vocab(picked)).select("doc_id", "w", band_of(F.size("w")).alias("band")).collect()
+def calibrate_threshold(spark: SparkSession, words: DataFrame, topics: int, epochs: int = 2) -> DataFrame:
+    """Both samplers over all documents of each band, by the distributed passes; seconds of the faster of `epochs` epochs."""
+    docs = stored(encode(words, build_vocab(words)).withColumn("band", band_of(F.size("w"))), "calibration")
     cfg, rows = TopicConfig(topics=topics), []
-    for band in sorted({r["band"] for r in docs}):
-        own = [r for r in docs if r["band"] == band]
+    for band in sorted(r["band"] for r in docs.select("band").distinct().collect()):
+        own = docs.where(F.col("band") == band).select("doc_id", "w")
+        n = own.agg(F.count("*").alias("docs"), F.sum(F.size("w")).alias("tokens")).first()
         for name in ("sa_tree", "mh_twopass"):
-            rng = CounterRng(cfg.seed, "philox")
-            z = [[rng.topic(r["doc_id"], i, topics) for i in range(len(r["w"]))] for r in own]
-            b = kernels.block_of([r["doc_id"] for r in own], [r["w"] for r in own], z, len({w for r in own for w in r["w"]}), topics)
-            began = time.perf_counter()
-            if name == "sa_tree":
-                kernels.sa_tree(b, cfg, 1, rng)
-            else:
-                kernels.mh_twopass(b, cfg, 1, rng, S.StepController(cfg.mh_init, cfg.max_steps))
-            rows.append((int(band), name, len(own), sum(len(r["w"]) for r in own), time.perf_counter() - began, int(b.ops["traversed"]), int(b.ops["proposals"])))
+            engine = TopicEngine(cfg, EngineConfig(sampler=name, kernel="vector", blocks=0, eval_every=epochs + 1))
+            state = engine.fit(own, epochs)
+            topics_of = state.select((F.size("w") * F.size(F.array_distinct("z"))).alias("x")).agg(F.sum("x")).first()[0]
+            rows.append((int(band), name, n["docs"], n["tokens"], min(r.seconds for r in engine.history), int(topics_of or 0), sum(r.proposed for r in engine.history)))
     return spark.createDataFrame(rows, "band int, sampler string, docs long, tokens long, seconds double, traversed long, proposals long")
 
 
-__all__ = ["BAND_SQL", "ORACLES", "QUERIES", "SMALL", "calibrate_threshold"]
+__all__ = ["BAND_SQL", "ORACLES", "QUERIES", "BY_LENGTH", "calibrate_threshold"]

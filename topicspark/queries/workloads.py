@@ -14,6 +14,7 @@ from ..operators.exchange import size_cache
 from ..operators.quality import cumulative_traffic
 from ..operators.state import doc_topic, theta
 from ..operators.tokens import band_of, doc_lengths
+from ..functions.shared import stored
 from ..plans.baselines import builtin_variational
 from ..plans.engine import EngineConfig, TopicEngine
 from ..plans.workloads import exchange_effect
@@ -67,12 +68,14 @@ def w_length_distribution(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def w_sampler_matrix_smoke(spark: SparkSession, d: str) -> DataFrame:
-    """Likelihood after two epochs of every sampler on the small corpus."""
-    m, rows = model(spark, d), []
+    """Likelihood after two epochs of every sampler on whole conversations, whole-block kernels where there are any."""
+    m, rows = model(spark, d, "threads"), []
+    docs = stored(m.docs.select("doc_id", "w"), "matrix-docs")
     for name in ("dense", "sa_tree", "sa_alias", "mh_interleaved", "mh_twopass", "hybrid"):
-        engine = TopicEngine(TopicConfig(topics=K, len_threshold=40, topic_threshold=5), EngineConfig(sampler=name, blocks=4))
+        fast = name in ("sa_tree", "mh_twopass", "hybrid")
+        engine = TopicEngine(TopicConfig(topics=K, topic_threshold=K - 1), EngineConfig(sampler=name, kernel="vector" if fast else "sequential", blocks=0, eval_every=2))
         began = time.perf_counter()
-        engine.fit(m.docs.select("doc_id", "w"), 2)
+        engine.fit(docs, 2)
         rows.append((name, time.perf_counter() - began, engine.history[-1].loglik))
     return spark.createDataFrame(rows, "sampler string, seconds double, loglik double")
 
