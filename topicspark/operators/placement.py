@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .tokens import dense_ids
+
 
 def word_degrees(tokens: DataFrame) -> DataFrame:
     """(word_id, d_w, docs, doc_len): occurrences, documents, and the mean length of the documents that hold the word.
@@ -20,6 +22,14 @@ def word_degrees(tokens: DataFrame) -> DataFrame:
     return pairs.join(lengths, "doc_id").groupBy("word_id").agg(F.sum("n").alias("d_w"), F.count("*").alias("docs"), (F.sum("length") / F.count("*")).alias("doc_len"))
 
 
+def named_degrees(tokens: DataFrame) -> DataFrame:
+    """word_degrees of tokens (doc_id, word) that have no ids yet: the ids (order of words) are given to the V rows of the result."""
+    pairs = tokens.groupBy("word", "doc_id").agg(F.count("*").alias("n"))
+    lengths = pairs.groupBy("doc_id").agg(F.sum("n").alias("length"))
+    by_word = pairs.join(lengths, "doc_id").groupBy("word").agg(F.sum("n").alias("d_w"), F.count("*").alias("docs"), (F.sum("length") / F.count("*")).alias("doc_len"))
+    return dense_ids(by_word, "word", "word_id").select("word_id", "d_w", "docs", "doc_len")
+
+
 def document_degrees(docs: DataFrame) -> DataFrame:
     """word_degrees from document rows (doc_id, w): a length is the row's own, so only word-document pairs are grouped."""
     pairs = docs.select(F.size("w").alias("length"), F.explode("w").alias("word_id"), "doc_id").groupBy("word_id", "doc_id").agg(F.count("*").alias("n"), F.first("length").alias("length"))

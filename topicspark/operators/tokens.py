@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions.shared import stored
+
 PATTERN = r"[\p{L}\p{N}]+"
 
 
@@ -50,15 +52,21 @@ def build_vocab(tokens: DataFrame, min_df: int = 1, max_df: int | None = None, m
     if max_size is not None:
         counted = counted.orderBy(F.desc("d_w"), "word").limit(max_size)
     if order == "freq":
-        # ten digits of (max - d_w) put first the frequent, then the word settles ties
+        # thirteen digits of (max - d_w) put first the frequent, then the word settles ties; groups are of one
+        # frequency and the first two letters, as half of a vocabulary occurs once
         keyed = counted.withColumn("_key", F.concat(F.lpad((F.lit(9_999_999_999_999) - F.col("d_w")).cast("string"), 13, "0"), F.lit(" "), F.col("word")))
-        return dense_ids(keyed, "_key", "word_id", prefix=13).drop("_key").select("word", "word_id", "d_w", "df")
+        return dense_ids(keyed, "_key", "word_id", prefix=16).drop("_key").select("word", "word_id", "d_w", "df")
     return dense_ids(counted, "word", "word_id").select("word", "word_id", "d_w", "df")
 
 
+#: A stored vocabulary of so many words goes to the tokens; a larger one meets them in a shuffle, whose frequent words AQE splits.
+BROADCAST_WORDS = 2_000_000
+
+
 def encode(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
     """(doc_id, w): word ids in token order. Words outside the vocabulary leave."""
-    joined = tokens.join(vocab.select("word", "word_id"), "word")
+    ids = stored(vocab.select("word", "word_id"), "vocabulary")
+    joined = tokens.join(F.broadcast(ids) if ids.count() <= BROADCAST_WORDS else ids, "word")
     packed = F.array_sort(F.collect_list(F.struct("pos", "word_id")))
     return joined.groupBy("doc_id").agg(F.transform(packed, lambda x: x["word_id"]).alias("w"))
 

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..config import TopicConfig
 from ..functions.shared import stored
 from ..operators.exchange import volumes
-from ..operators.placement import word_degrees
+from ..operators.placement import named_degrees
 from ..operators.tokens import build_vocab, encode
 from ..sources.corpora import corpus
 from .engine import PRESETS, EngineConfig, TopicEngine
@@ -84,7 +84,6 @@ def exchange_effect(spark: SparkSession, d: str, topics: int = 1000, parts: int
     out = None
     for key in keys:
         words = corpus(spark, d, key)
-        deg = word_degrees(words.join(build_vocab(words).select("word", "word_id"), "word"))
-        v = volumes(deg, parts, topics).select(F.lit(key).alias("corpus"), "*")
+        v = volumes(named_degrees(words), parts, topics).select(F.lit(key).alias("corpus"), "*")
         out = v if out is None else out.unionByName(v)
     return out

@@ -39,12 +39,11 @@ FACTORS = (
 
 @query(FACTORS)
 def stream_fold_in(spark: SparkSession, d: str) -> DataFrame:
-    """Items as a stream against the factors of the initial state."""
+    """Documents as a stream against the factors of the initial state."""
     m = model(spark, d)
     rows = count_rows(m.cw, "word_id", K, "cw").crossJoin(F.broadcast(totals_row(m.tokens, K))).crossJoin(F.broadcast(m.size)).join(m.vocab.select("word", "word_id"), "word_id")
     factors = rows.select("word", F.zip_with("cw", "ck", lambda n, c: (n + BETA) / (c + F.col("v") * BETA)).alias("row"))
-    docs = S.stream_table(spark, d, "benchmark").withColumnRenamed("item_id", "doc_id")
-    return S.drain(S.fold_in(docs, factors, CFG), "append", "fold-in")
+    return S.drain(S.fold_in(S.stream_table(spark, d, "documents").select("doc_id", "text"), factors, CFG), "append", "fold-in")
 
 
 @query(f"WITH z AS (SELECT user_id, (('0x' || substr(md5('42:0:' || user_id || ':' || event_id || ':0'), 1, 8))::BIGINT % {K})::INT AS topic FROM events), ks AS (SELECT unnest(range({K}))::INT AS topic), u AS (SELECT DISTINCT user_id FROM events), c AS (SELECT user_id, topic, count(*) AS n FROM z GROUP BY ALL) SELECT user_id, topic, coalesce(n, 0) AS n FROM u CROSS JOIN ks LEFT JOIN c USING (user_id, topic)")
@@ -53,19 +52,32 @@ def stream_user_topics(spark: SparkSession, d: str) -> DataFrame:
     return got.groupBy("user_id", "topic").agg(F.max("n").alias("n"))  # counts only grow: the last statement of each
 
 
-@query()
+#: A window leaves the stream once its end is not after the watermark, ten minutes before the latest event.
+PAST = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM events)"
+
+
+def _windows(spark: SparkSession, d: str, kind: str) -> DataFrame:
+    got = S.drain(S.windowed(S.stream_table(spark, d, "events"), kind), "append", kind)
+    return got.withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@query(f"WITH w AS (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS events FROM events GROUP BY ALL) SELECT start, events FROM w WHERE start + INTERVAL 1 HOUR <= {PAST}")
 def stream_tumbling(spark: SparkSession, d: str) -> DataFrame:
-    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "tumbling"), "append", "tumbling")
+    return _windows(spark, d, "tumbling")
 
 
-@query()
+@query(f"WITH e AS (SELECT time_bucket(INTERVAL 30 MINUTE, ts) - to_minutes(30 * unnest(range(4))) AS start FROM events), w AS (SELECT start, count(*) AS events FROM e GROUP BY ALL) SELECT start, events FROM w WHERE start + INTERVAL 2 HOUR <= {PAST}")
 def stream_sliding(spark: SparkSession, d: str) -> DataFrame:
-    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "sliding"), "append", "sliding")
+    return _windows(spark, d, "sliding")
 
 
-@query()
+@query(
+    f"""WITH g AS (SELECT user_id, ts, (ts > lag(ts) OVER w + INTERVAL 30 MINUTE)::INT AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+    s AS (SELECT user_id, ts, sum(coalesce(fresh, 1)) OVER (PARTITION BY user_id ORDER BY ts) AS n FROM g), t AS (SELECT user_id, n, min(ts) AS start, max(ts) AS latest, count(*) AS events FROM s GROUP BY user_id, n)
+    SELECT user_id, start, events FROM t WHERE latest + INTERVAL 30 MINUTE <= {PAST}"""
+)
 def stream_session(spark: SparkSession, d: str) -> DataFrame:
-    return S.drain(S.windowed(S.stream_table(spark, d, "events"), "session"), "append", "session")
+    return _windows(spark, d, "session")
 
 
 @query("SELECT DISTINCT event_id, user_id FROM events")
@@ -73,9 +85,13 @@ def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
     return S.drain(S.deduplicated(S.stream_table(spark, d, "events")), "append", "dedup")
 
 
-@query()
+@query(
+    f"""WITH z AS (SELECT time_bucket(INTERVAL 1 DAY, ts) AS day, (('0x' || substr(md5('42:0:' || user_id || ':' || event_id || ':0'), 1, 8))::BIGINT % {K})::INT AS topic FROM events),
+    c AS (SELECT day, topic, count(*) AS n FROM z GROUP BY ALL), r AS (SELECT day, topic, sqrt(n / sum(n) OVER (PARTITION BY day)) AS r FROM c), d AS (SELECT day, lag(day) OVER (ORDER BY day) AS before FROM (SELECT DISTINCT day FROM c))
+    SELECT d.day AS "window", round(sqrt(1 - least(1.0, coalesce(sum(a.r * b.r), 0))), 6) AS drift FROM d JOIN r a ON a.day = d.day LEFT JOIN r b ON b.day = d.before AND b.topic = a.topic WHERE d.before IS NOT NULL GROUP BY d.day"""
+)
 def stream_drift(spark: SparkSession, d: str) -> DataFrame:
     """Distance between the topic mixes of successive days, from streamed counts."""
     e = S.stream_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("topic", initial_topic(42, F.col("user_id"), F.col("event_id"), K))
     mix = S.drain(e.groupBy(F.window("ts", "1 day").alias("w"), "topic").agg(F.count("*").alias("n")).select(F.col("w.start").alias("window"), "topic", "n"), "complete", "mix")
-    return S.drift(mix)
+    return S.drift(mix).select(F.col("window").cast("timestamp_ntz").alias("window"), F.round("drift", 6).alias("drift"))

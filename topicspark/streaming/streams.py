@@ -24,21 +24,24 @@ from ..operators.tokens import words
 def stream_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A table's files as a stream."""
     schema = spark.read.parquet(f"{sf_dir}/{name}.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
+    files = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1)
+    if spark.read.format("binaryFile").option("pathGlobFilter", f"{name}.parquet").load(sf_dir).select("path").limit(1).count():
+        return files.option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
+    return files.parquet(f"{sf_dir}/{name}.parquet")  # a folder of part files
 
 
 def drain(stream: DataFrame, mode: str, name: str) -> DataFrame:
     """Run over what is there and read the result from a Parquet sink written batch by batch."""
     spark = stream.sparkSession
     out, seen = shared_path(spark, f"stream-{name}"), shared_path(spark, f"progress-{name}")
-    spark.createDataFrame([], stream.schema).write.parquet(out)
+    spark.createDataFrame([], stream.schema).write.parquet(f"{out}/batch=-1")
 
-    def keep(batch: DataFrame, _id: int) -> None:
-        # complete and update modes restate rows; a batch's own folder keeps a retried batch from doubling
-        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(out)
+    def keep(batch: DataFrame, number: int) -> None:
+        # each batch has a folder of its own, so a retried one replaces itself; complete mode restates all rows each time
+        batch.write.mode("overwrite").parquet(f"{out}/batch={0 if mode == 'complete' else number}")
 
     stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", seen).trigger(availableNow=True).start().awaitTermination()
-    return spark.read.schema(stream.schema).parquet(out)
+    return spark.read.schema(stream.schema).option("basePath", out).parquet(f"{out}/batch=*").select(*stream.columns)
 
 
 def word_frequency(docs: DataFrame) -> DataFrame:
