@@ -415,3 +415,47 @@ class TopicEngine:
         """(word_id, slice) by this engine's placement."""
         costs = word_costs(word_degrees(flat(state)), self.cfg.topics, parts)
         return (skew_aware_slices(costs, n) if self.engine.placement != "range_hash" else range_slices(costs, self.vocab, n)).select("word_id", "slice", "cost")
+
+
+@dataclass
+class PosteriorMean:
+    """on_epoch callback of fit: sums of counts over the states after `burn_in` epochs, every `thin`-th, and the means they give.
+
+    Sums are tables, replaced by the sum with each new state, so nothing grows with the epochs.
+    """
+
+    cfg: TopicConfig
+    burn_in: int = 0
+    thin: int = 1
+    samples: int = 0
+    words: DataFrame | None = None
+    docs: DataFrame | None = None
+    tokens: DataFrame | None = None
+
+    def __call__(self, epoch: int, state: DataFrame) -> None:
+        if epoch <= self.burn_in or (epoch - self.burn_in - 1) % self.thin:
+            return
+        t = flat(state)
+        self.samples += 1
+        self.words = self._plus(self.words, word_topic(t), ["word_id", "topic"], "posterior-words")
+        self.docs = self._plus(self.docs, doc_topic(t), ["doc_id", "topic"], "posterior-docs")
+        self.tokens = self._plus(self.tokens, t.select("doc_id", "pos", "topic", F.lit(1).cast("long").alias("n")), ["doc_id", "pos", "topic"], "posterior-tokens")
+
+    @staticmethod
+    def _plus(held: DataFrame | None, more: DataFrame, key: list[str], what: str) -> DataFrame:
+        more = more.select(*key, "n")
+        return stored(more if held is None else held.unionByName(more).groupBy(*key).agg(F.sum("n").alias("n")), what)
+
+    def phi(self, vocab: int) -> DataFrame:
+        """(topic, word_id, phi) from the mean counts, over pairs that a sample held."""
+        total = self.words.groupBy("topic").agg((F.sum("n") / self.samples).alias("nk"))
+        return self.words.join(F.broadcast(total), "topic").select("topic", "word_id", ((F.col("n") / self.samples + self.cfg.beta) / (F.col("nk") + vocab * self.cfg.beta)).alias("phi"))
+
+    def theta(self) -> DataFrame:
+        """(doc_id, topic, theta): the mean over samples, over pairs that a sample held."""
+        length = self.docs.groupBy("doc_id").agg((F.sum("n") / self.samples).alias("length"))
+        return self.docs.join(length, "doc_id").select("doc_id", "topic", ((F.col("n") / self.samples + self.cfg.a) / (F.col("length") + self.cfg.topics * self.cfg.a)).alias("theta"))
+
+    def token_topics(self) -> DataFrame:
+        """(doc_id, pos, topic, p): how often a token had each topic."""
+        return self.tokens.select("doc_id", "pos", "topic", (F.col("n") / self.samples).alias("p"))

@@ -1,7 +1,8 @@
 """Snapshots of topic assignments, and everything rebuilt from them.
 
-Only assignments are stored, counts follow from them. manifest.json holds what never changes in a run
-(configuration), progress/ the last epoch and a checksum that a reader verifies.
+Only assignments are stored, counts follow from them. manifest/ holds what never changes in a run
+(configuration of the model and of the engine), progress/ the last epoch, the step counters and a checksum that a
+reader verifies.
 """
 
 from __future__ import annotations
@@ -29,13 +30,20 @@ def _get(spark: SparkSession, path: str) -> dict:
     return json.loads(spark.read.text(path).first()[0])
 
 
-def snapshot(state: DataFrame, path: str, epoch: int, cfg: TopicConfig) -> None:
-    """Write epoch `epoch`; progress is only moved on when the data are whole."""
+def snapshot(state: DataFrame, path: str, epoch: int, cfg: TopicConfig, engine=None) -> None:
+    """Write epoch `epoch`; progress is only moved on when the data are whole. With the engine, its settings and steps too."""
     spark = state.sparkSession
     z = state.withColumn("z", F.col("z").cast("array<int>"))
     z.select("doc_id", "w", "z", "props", "proposed", "accepted").write.mode("overwrite").parquet(f"{path}/epoch={epoch}")
     _put(spark, f"{path}/manifest", asdict(cfg))
-    _put(spark, f"{path}/progress", {"epoch": epoch, **checksum(z)})
+    steps = {}
+    if engine is not None:
+        _put(spark, f"{path}/engine", asdict(engine.engine))
+        steps = {"accept": engine.steps.accept, "generate": engine.steps.generate}
+        if engine.sizes is not None:
+            engine.sizes.write.mode("overwrite").parquet(f"{path}/sizes={epoch}")
+            steps["sizes"] = epoch
+    _put(spark, f"{path}/progress", {"epoch": epoch, **steps, **checksum(z)})
 
 
 def latest(spark: SparkSession, path: str) -> tuple[DataFrame, int, TopicConfig]:
@@ -56,3 +64,16 @@ def rebuild(state: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
 def rebuild_slice(state: DataFrame, lo: int, hi: int) -> DataFrame:
     """Word counts of the words lo to hi alone, as after the loss of their owner."""
     return word_topic(flat(state).where(F.col("word_id").between(lo, hi)))
+
+
+def resume(spark: SparkSession, path: str):
+    """(engine, state, next epoch) of the last whole snapshot that was written with its engine: steps and sizes go on where they were."""
+    from .engine import EngineConfig, TopicEngine
+
+    state, epoch, cfg = latest(spark, path)
+    progress = _get(spark, f"{path}/progress")
+    engine = TopicEngine(cfg, EngineConfig(**_get(spark, f"{path}/engine")))
+    engine.steps.accept, engine.steps.generate = progress["accept"], progress["generate"]
+    if "sizes" in progress:
+        engine.sizes = spark.read.parquet(f"{path}/sizes={progress['sizes']}")
+    return engine, state, epoch + 1

@@ -17,7 +17,7 @@ from ..operators.tokens import band_of, doc_lengths
 from ..functions.shared import stored
 from ..plans.baselines import builtin_variational
 from ..plans.engine import EngineConfig, TopicEngine
-from ..plans.workloads import exchange_effect
+from ..plans.workloads import epoch_meter, exchange_effect, length_crossover, level_race, traffic_by_epoch
 from ..sources.corpora import CORPORA
 from .base import CFG, K, _texts, base_sql, corpus, model, table, tok_sql
 from .exchange import BAND_TAIL, CUMULATIVE, IMBALANCE, _imbalance, _methods, _per_epoch, by_band, cost_sql, degrees, epoch_sql, methods_sql
@@ -185,3 +185,27 @@ def w_builtin_baseline(spark: SparkSession, d: str) -> DataFrame:
 def w_exchange_effect(spark: SparkSession, d: str) -> DataFrame:
     """Entries an epoch moves with and without pushing, by corpus."""
     return exchange_effect(spark, d).select("corpus", *[F.round(c, 3).alias(c) for c in ("pull", "push", "asymmetric")], F.round("saved", 6).alias("saved"))
+
+
+@query()
+def w_time_to_level(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds until each sampler reaches a level that all reach, measured on the documents."""
+    return level_race(spark, d, topics=50, epochs=6)
+
+
+@query()
+def w_traffic_epochs(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes of the epochs of a real run on baskets, all pulled and with pushing, summed so far."""
+    return traffic_by_epoch(spark, d)
+
+
+@query()
+def w_epoch_meter(spark: SparkSession, d: str) -> DataFrame:
+    """Shuffle and spill of an epoch by system, from Spark's counters."""
+    return epoch_meter(spark, d, topics=50)
+
+
+@query()
+def w_length_race(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds of both families by band of document length."""
+    return length_crossover(spark, d, topics=100, epochs=1)
