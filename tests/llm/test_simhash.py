@@ -69,7 +69,7 @@ def test_links_equal_brute_force(spark, radius):
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, found.values()))
 
 
-def near_rows(rows, prints=3, radius=5, similarity=0.8):
+def near_rows(rows, prints=4, radius=4, similarity=0.8):
     """Brute force of the dropping operator: which (id, text) stay."""
     total = simhash.most_bits(similarity, prints)
     fps = [[simhash.simhash(simhash.mixed(simhash.shingle_hashes(t or "", 5), k)) for k in range(prints)] for _i, t in rows]

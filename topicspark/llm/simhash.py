@@ -10,7 +10,7 @@ for the chain of two 1 bit, so the pair shares a bucket: the start, its segment,
 with one bit wiped. Longer chains are checked pair by pair before the full Hamming check.
 
 Work follows the documents, not the pairs. Equal fingerprints are one node. Every bucket links its
-members to two hubs (its least and its greatest fingerprint), which joins nearly all of a large group.
+members to two hubs (its least and its greatest node), which joins nearly all of a large group.
 In a bucket that still holds several components, members outside the largest of them (the minority) are
 compared with all members: of any two in different components one is in the minority, so nothing is missed,
 and members of the group itself are never compared with each other. Hubs and leading components are
@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, shuffle_partitions, text_or_empty
+from .common import materialise, release, shuffle_partitions, text_or_empty
 from .components import components
 
 BITS = 64
@@ -122,9 +122,8 @@ def bucket_keys(fp: Column, radius: int) -> Column:
     return F.array(*out)
 
 
-def within(a: Column, b: Column, radius: int) -> Column:
-    """The ring's longer chains first, then the full distance."""
-    x = a.bitwiseXOR(b)
+def within(x: Column, radius: int) -> Column:
+    """Of the bits in which two fingerprints differ: the ring's longer chains first, then the full distance."""
     seg = segments(radius)
     n = len(seg)
     counts = [F.bit_count(_segment(x, *s)) for s in seg]
@@ -138,46 +137,47 @@ def within(a: Column, b: Column, radius: int) -> Column:
     return ring & (F.bit_count(x) <= radius)
 
 
-def _all_within(a: Column, b: Column, total: int) -> Column:
-    """Differing bits of all prints together."""
-    return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda x, y: x + y) <= total
+#: So many buckets are joined by broadcast, more by a shuffle.
+FEW = 100_000
 
 
-def hub_edges(nodes: DataFrame, keyed: DataFrame, radius: int, total: int | None) -> tuple[DataFrame, DataFrame]:
-    """(key, node, fp) -> the rows of buckets with several members, and links of members to their bucket's hubs."""
-    hubs = keyed.groupBy("key").agg(F.min("fp").alias("lo"), F.max("fp").alias("hi"), F.min_by("node", "fp").alias("lo_node"), F.max_by("node", "fp").alias("hi_node"), F.count("*").alias("n"))
-    hubs = materialise(hubs.where("n > 1").drop("n"), "hubs")
-    shared = materialise(keyed.join(hubs.hint("shuffle_merge"), "key"), "buckets")
-    edges = None
-    for fp, node in (("lo", "lo_node"), ("hi", "hi_node")):
-        own = shared.where((F.col("node") != F.col(node)) & within(F.col("fp"), F.col(fp), radius)).select(F.col("node").alias("u"), F.col(node).alias("v"))
-        edges = own if edges is None else edges.unionByName(own)
-    if total is not None:
-        prints = lambda side: nodes.select(F.col("node").alias(side), F.col("fps").alias(f"fps_{side}")).hint("shuffle_merge")
-        pairs = materialise(edges.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), "pairs")
-        edges = materialise(pairs.join(prints("u"), "u"), "half-pairs").join(prints("v"), "v").where(_all_within(F.col("fps_u"), F.col("fps_v"), total)).select("u", "v")
-    return shared.select("key", "node", "fp"), edges
+def near(fps_a: Column, fps_b: Column, radius: int, prints: int, total: int | None) -> Column:
+    """Some print within the radius, and all together within total."""
+    if prints == 1 and total is None:
+        return within(F.get(fps_a, F.lit(0)).bitwiseXOR(F.get(fps_b, F.lit(0))), radius)
+    differ = F.zip_with(fps_a, fps_b, lambda x, y: x.bitwiseXOR(y))
+    some = F.exists(differ, lambda x: within(x, radius))
+    return some if total is None else (F.aggregate(differ, F.lit(0), lambda n, x: n + F.bit_count(x)) <= total) & some
 
 
-def cross_edges(nodes: DataFrame, shared: DataFrame, first: DataFrame, radius: int, total: int | None) -> DataFrame:
+def hub_edges(nodes: DataFrame, keyed: DataFrame, fit) -> tuple[DataFrame, DataFrame]:
+    """(key, node) -> the rows of buckets with several members, and links of members to their bucket's hubs."""
+    hubs = materialise(keyed.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi"), "hubs")
+    release(nodes.sparkSession)
+    shared = materialise(keyed.join(F.broadcast(hubs) if hubs.count() <= FEW else hubs.hint("shuffle_merge"), "key"), "buckets")
+    release(nodes.sparkSession)
+    pair = lambda hub: shared.where(F.col("node") != F.col(hub)).select(F.least("node", hub).alias("u"), F.greatest("node", hub).alias("v"))
+    pairs = materialise(pair("lo").unionByName(pair("hi")).distinct(), "pairs")
+    prints = lambda side: nodes.select(F.col("node").alias(side), F.col("fps").alias(f"fps_{side}")).hint("shuffle_merge")
+    half = materialise(pairs.join(prints("u"), "u"), "half-pairs")
+    return shared.select("key", "node"), half.join(prints("v"), "v").where(fit(F.col("fps_u"), F.col("fps_v"))).select("u", "v")
+
+
+def cross_edges(nodes: DataFrame, shared: DataFrame, first: DataFrame, fit) -> DataFrame:
     """Links (of components) between members of one bucket that are in different components."""
     sizes = first.groupBy("component").agg(F.count("*").alias("size"))
     known = materialise(first.join(materialise(sizes, "sizes").hint("shuffle_merge"), "component"), "sized")
-    named = shared.join(known.hint("shuffle_merge"), "node", "left")
-    named = materialise(named.select("key", "node", "fp", F.coalesce("component", "node").alias("component"), F.coalesce("size", F.lit(1).cast("long")).alias("size")), "named")
+    prints = materialise(nodes.select("node", "fps").join(known.hint("shuffle_merge"), "node", "left"), "prints")
+    named = shared.join(prints.hint("shuffle_merge"), "node")
+    named = materialise(named.select("key", "node", "fps", F.coalesce("component", "node").alias("component"), F.coalesce("size", F.lit(1).cast("long")).alias("size")), "named")
     # the largest component of a bucket leads it; ties go to the greatest name
     widest = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.max("size").alias("size")).where("lo < hi")
     widest = materialise(widest.select("key", "size"), "mixed")
     lead = named.join(widest.hint("shuffle_merge"), ["key", "size"]).groupBy("key").agg(F.max("component").alias("lead"))
     lead = materialise(lead, "leads")
-    few = named.join(lead.hint("shuffle_merge"), (named["key"] == lead["key"]) & (named["component"] != lead["lead"])).select(named["key"], "node", "fp", "component")
+    few = named.join(lead.hint("shuffle_merge"), (named["key"] == lead["key"]) & (named["component"] != lead["lead"])).select(named["key"], "node", "fps", "component")
     few = materialise(few, "minority")
-    near = within(F.col("a.fp"), F.col("b.fp"), radius)
-    if total is not None:
-        prints = nodes.select("node", "fps").hint("shuffle_merge")
-        few, named = materialise(few.join(prints, "node"), "minority-prints"), materialise(named.join(lead.select("key").hint("shuffle_merge"), "key", "left_semi").join(prints, "node"), "named-prints")
-        near = near & _all_within(F.col("a.fps"), F.col("b.fps"), total)
-    met = few.alias("a").join(named.alias("b").hint("shuffle_merge"), (F.col("a.key") == F.col("b.key")) & (F.col("a.component") != F.col("b.component")) & near)
+    met = few.alias("a").join(named.alias("b").hint("shuffle_merge"), (F.col("a.key") == F.col("b.key")) & (F.col("a.component") != F.col("b.component")) & fit(F.col("a.fps"), F.col("b.fps")))
     return met.select(F.col("a.component").alias("u"), F.col("b.component").alias("v"))
 
 
@@ -186,15 +186,15 @@ def link(nodes: DataFrame, radius: int, prints: int = 1, total: int | None = Non
 
     Nodes without a link are left out.
     """
+    fit = lambda a, b: near(a, b, radius, prints, total)
     keyed = None
     for t in range(prints):
-        fp = F.get("fps", F.lit(t))
-        part = nodes.select(F.explode(bucket_keys(fp, radius)).alias("key"), "node", fp.alias("fp"))
+        part = nodes.select(F.explode(bucket_keys(F.get("fps", F.lit(t)), radius)).alias("key"), "node")
         part = part.withColumn("key", F.col("key") + F.lit(t << 50)) if t else part
         keyed = part if keyed is None else keyed.unionByName(part)
-    shared, near = hub_edges(nodes, keyed, radius, total)
-    first = materialise(components(near), "first-components")
-    merged = materialise(components(cross_edges(nodes, shared, first, radius, total)).select(F.col("node").alias("component"), F.col("component").alias("final")), "merged")
+    shared, links = hub_edges(nodes, keyed, fit)
+    first = materialise(components(links), "first-components")
+    merged = materialise(components(cross_edges(nodes, shared, first, fit)).select(F.col("node").alias("component"), F.col("component").alias("final")), "merged")
     # a node without a link to a hub may still have one across components
     alone = merged.join(first.select("component").distinct(), "component", "left_anti").select(F.col("component").alias("node"), F.col("final").alias("component"))
     return first.join(merged.hint("shuffle_merge"), "component", "left").select("node", F.coalesce("final", "component").alias("component")).unionByName(alone)
@@ -221,10 +221,10 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, id_col: st
 
 
 #: So many dropped rows are found by broadcast of their numbers, more by a shuffle of the texts.
-DROPPED = 2_000_000
+DROPPED = 200_000
 
 
-def drop_near_duplicates(docs: DataFrame, width: int = 5, radius: int = 5, prints: int = 3, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, width: int = 5, radius: int = 4, prints: int = 4, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without all but one of each group of near-duplicates, all columns kept.
 
     Several prints of one set of shingle hashes: rows link if some print of theirs is within `radius` bits and all prints

@@ -42,7 +42,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .common import drop_path, materialise, scratch, shuffle_partitions, text_or_empty
+from .common import drop_path, materialise, release, scratch, shuffle_partitions, text_or_empty
 
 #: place: the run's start << 32 | its windows << 1 | whether its value stands in it twice.
 RUNS = "a long, k long, doc long, place long"
@@ -382,7 +382,7 @@ def numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 #: So many earlier documents are found by broadcast of their numbers, more by a shuffle of the earlier texts.
-WANTED = 500_000
+WANTED = 100_000
 LEVEL = "a long, k long, doc long, place long, whole boolean, shared boolean"
 
 
@@ -396,6 +396,7 @@ class SuffixIndex:
     def __init__(self, spark, path: str, cfg: SuffixConfig | None = None, keep_texts: bool = True):
         self.spark, self.path, self.cfg, self.keep_texts = spark, path.rstrip("/"), cfg or SuffixConfig(), keep_texts
         self.levels: list[dict] = []
+        self.passing: list[str] = []
         self.buckets, self.turn = shuffle_partitions(spark), 0
         state = spark.read.format("text").option("wholetext", True)
         try:
@@ -412,16 +413,23 @@ class SuffixIndex:
     def _table(self, level: dict) -> DataFrame:
         if not self.spark.catalog.tableExists(level["table"]):  # an index that another session wrote
             kinds = LEVEL.replace("long", "bigint")
-            self.spark.sql(f"CREATE TABLE {level['table']} ({kinds}) USING parquet CLUSTERED BY (a) SORTED BY (a) INTO {self.buckets} BUCKETS LOCATION '{self.path}/{level['name']}'")
+            self.spark.sql(f"CREATE TABLE {level['table']} ({kinds}) USING parquet CLUSTERED BY (a) INTO {self.buckets} BUCKETS LOCATION '{self.path}/{level['name']}'")
         return self.spark.table(level["table"])
 
     def _write(self, entries: DataFrame, name: str) -> dict:
         """Entries as a sorted array: one exchange by value, scanned for repeats within, in buckets."""
         scanned = merge_scan(entries.select("a", "k", "doc", "place").withColumn("old", F.lit(False)).repartition(self.buckets, "a"))
         level = {"name": name, "table": f"suffix_{uuid.uuid4().hex}"}
-        scanned.drop("old").write.mode("overwrite").format("parquet").option("path", f"{self.path}/{name}").bucketBy(self.buckets, "a").sortBy("a").saveAsTable(level["table"])
+        scanned.drop("old").write.mode("overwrite").format("parquet").option("path", f"{self.path}/{name}").bucketBy(self.buckets, "a").saveAsTable(level["table"])
         return level | {"entries": self._table(level).count()}
 
+    def _keep(self, df: DataFrame, what: str) -> DataFrame:
+        """A table that lasts as long as the batch."""
+        path = scratch(self.spark, what)
+        df.write.parquet(path)
+        self.passing.append(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
     def _drop(self, level: dict) -> None:
         self.spark.sql(f"DROP TABLE IF EXISTS {level['table']}")
         drop_path(self.spark, f"{self.path}/{level['name']}")
@@ -443,22 +451,22 @@ class SuffixIndex:
         """The batch's array merge-scanned with all levels: its repeats, and the entries of the levels that they need."""
         met = None
         for level in self.levels:  # buckets meet: no shuffle
-            other = self._table(level).where("not whole").join(mine.select("a").hint("merge"), "a", "left_semi")
+            other = self._table(level).where("not whole").join(mine.select("a").hint("shuffle_hash"), "a", "left_semi")
             met = other if met is None else met.unionByName(other)
         own = mine.withColumn("old", F.lit(False))
         if met is None:
             return own.where("whole or shared")
-        met = materialise(met.withColumn("old", F.lit(True)), "met")
-        values = materialise(met.select("a").distinct(), "met-values")
-        again = own.join(values.hint("merge"), "a", "left_semi").unionByName(met).drop("whole", "shared")
-        rest = own.where("whole or shared").join(values.hint("merge"), "a", "left_anti")
+        met = self._keep(met.withColumn("old", F.lit(True)), "met")
+        values = self._keep(met.select("a").distinct(), "met-values")
+        again = own.join(values.hint("shuffle_hash"), "a", "left_semi").unionByName(met).drop("whole", "shared")
+        rest = own.where("whole or shared").join(values.hint("shuffle_hash"), "a", "left_anti")
         return merge_scan(again).where("whole or shared").unionByName(rest)
 
     def _earlier(self, scanned: DataFrame, texts: DataFrame | None) -> DataFrame | None:
         """Of the earlier texts those whose bytes are needed."""
         if texts is None:
             return None
-        wanted = materialise(scanned.where("old and shared and not whole").select("doc").distinct(), "wanted")
+        wanted = self._keep(scanned.where("old and shared and not whole").select("doc").distinct(), "wanted")
         n = wanted.count()
         return texts.join(F.broadcast(wanted) if n <= WANTED else wanted.hint("shuffle_merge"), "doc", "left_semi") if n else None
 
@@ -467,7 +475,7 @@ class SuffixIndex:
         self.turn += 1
         self._merge()
         level = self._write(suffix_runs(docs, self.cfg), f"level-{self.turn}")
-        scanned = materialise(self._against(self._table(level)), "scanned")
+        scanned = self._keep(self._against(self._table(level)), "scanned")
         if self.keep_texts:
             if self.turn > 1:
                 earlier = self.spark.read.parquet(*[f"{self.path}/texts-{t}" for t in range(1, self.turn)])
@@ -477,6 +485,10 @@ class SuffixIndex:
         spans = materialise(spans.where(F.col("doc") >= first) if first is not None else spans, "spans")
         self.levels.append(level)
         self._save()
+        for path in self.passing:
+            drop_path(self.spark, path)
+        self.passing = []
+        release(self.spark)
         return spans
 
     def close(self) -> None:
@@ -487,7 +499,7 @@ class SuffixIndex:
 
 
 #: Batches that a whole table is cut into.
-BATCHES = 4
+BATCHES = 3
 
 
 def remove_repeats(docs: DataFrame, cfg: SuffixConfig | None = None, id_col: str = "doc_id", text_col: str = "text", batches: int = BATCHES, whole_rows: bool = False) -> DataFrame:
