@@ -28,10 +28,17 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import materialise
+
 #: Fixed by the format: version line, record separator.
 MAGIC, RECORD_END = "WARC/1.1", "\r\n\r\n"
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 
+#: So many shared payloads are found by broadcast of their digests.
+FEW = 500_000
+#: An archive file is read whole by one task.
+FILE_BYTES = 256 << 20
+
 RECORD_SCHEMA = """file string, offset long, successor long, page_id long, url string, record_type string,
     refers_to long, payload_digest string, payload_bytes long, stored_bytes long, digest_ok boolean, chain_ok boolean"""
 
@@ -49,16 +56,19 @@ def base32_sha1(payload: Column) -> Column:
 def plan_records(pages: DataFrame, min_revisit_bytes: int = 0) -> DataFrame:
     """pages -> page_id, url, payload, payload_bytes, payload_digest, record_type, refers_to.
 
-    Only digests are aggregated (partially before the shuffle); the join back has one row a digest on
-    its right side, so a payload that a third of the pages share is a skewed left side, which AQE splits.
+    Only digests are aggregated (partially before the shuffle). What comes back is one row for each payload that several
+    pages share; up to FEW of them go to the pages, so that no payload is shuffled, more meet them in a join whose left
+    side may be skewed, which AQE splits.
     """
     rows = pages.select("page_id", F.coalesce("url", F.lit("")).alias("url"), F.coalesce("html", F.lit("")).alias("payload")).withColumn("payload_bytes", F.octet_length("payload").cast("long"))
     rows = rows.withColumn("payload_digest", base32_sha1(F.col("payload").cast("binary")))
-    keepers = rows.where(F.col("payload_bytes") >= min_revisit_bytes).groupBy("payload_digest").agg(F.max("page_id").alias("keeper"))
+    keepers = rows.where(F.col("payload_bytes") >= min_revisit_bytes).groupBy("payload_digest").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).where("n > 1").drop("n")
+    keepers = materialise(keepers, "keepers")
+    keepers = F.broadcast(keepers) if keepers.count() <= FEW else keepers.hint("shuffle_merge")
     revisit = F.col("page_id") < F.col("keeper")
     revisit = F.coalesce(revisit | (F.col("page_id").isNull() & F.col("keeper").isNotNull()), F.lit(False)) & (F.col("payload_bytes") >= min_revisit_bytes)
     return (
-        rows.join(keepers.hint("shuffle_merge"), "payload_digest", "left")
+        rows.join(keepers, "payload_digest", "left")
         .withColumn("record_type", F.when(revisit, F.lit("revisit")).otherwise(F.lit("response")))
         .withColumn("refers_to", F.when(revisit, F.col("keeper")))
         .select("page_id", "url", "payload", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -80,9 +90,15 @@ def _record_text(date: str) -> Column:
 
 
 def write_archives(pages: DataFrame, path: str, min_revisit_bytes: int = 0, records_per_file: int = 4096, date: str = "1970-01-01T00:00:00Z") -> None:
-    """Write all pages as archives below `path`; files hold at most records_per_file records, so a reader's task is bounded."""
+    """Write all pages as archives below `path`.
+
+    A file holds at most records_per_file records, and so few that the longest record that often is no more than
+    FILE_BYTES (one record at least), so a reader's task is bounded.
+    """
     plan = plan_records(pages, min_revisit_bytes).select(_record_text(date).alias("value"))
-    plan.write.option("lineSep", RECORD_END).option("maxRecordsPerFile", records_per_file).text(path)
+    sizes = pages.select((F.coalesce(F.octet_length("html"), F.lit(0)) + F.coalesce(F.octet_length("url"), F.lit(0))).alias("n"))
+    longest = (sizes.agg(F.max("n")).first()[0] or 0) + 1024
+    plan.write.option("lineSep", RECORD_END).option("maxRecordsPerFile", max(1, min(records_per_file, FILE_BYTES // longest))).text(path)
 
 
 _MAGIC = re.compile(rb"WARC/1\.[01]\r\n")
