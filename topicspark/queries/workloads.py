@@ -190,7 +190,7 @@ def w_exchange_effect(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def w_time_to_level(spark: SparkSession, d: str) -> DataFrame:
     """Seconds until each sampler reaches a level that all reach, measured on the documents."""
-    return level_race(spark, d, topics=50, epochs=6)
+    return level_race(spark, d, topics=50, epochs=4)
 
 
 @query()
