@@ -102,9 +102,19 @@ def count_words(words: DataFrame, cfg: MlmConfig) -> np.ndarray:
     return out
 
 
-def _log_softmax(z: np.ndarray) -> np.ndarray:
-    z = z - z.max(axis=1, keepdims=True)
-    return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
+def _softmax(z: np.ndarray) -> np.ndarray:
+    """In place."""
+    z -= z.max(axis=1, keepdims=True)
+    np.exp(z, out=z)
+    z /= z.sum(axis=1, keepdims=True)
+    return z
+
+
+def _log_at(z: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """ln of the softmax at each row's target."""
+    z -= z.max(axis=1, keepdims=True)
+    own = z[np.arange(len(z)), target]
+    return own - np.log(np.exp(z, out=z).sum(axis=1))
 
 
 class Network:
@@ -155,10 +165,12 @@ class Network:
         for lo in range(0, len(target), 4 * self.cfg.batch):
             own = slice(lo, lo + 4 * self.cfg.batch)
             classes, members = np.divmod(target[own], self.cfg.members)
-            h = np.tanh(vectors[context[own]].reshape(len(classes), -1) @ hidden + bias)
-            got = _log_softmax(h @ v + c)[np.arange(len(classes)), classes]
+            h = vectors[context[own]].reshape(len(classes), -1) @ hidden
+            h += bias
+            np.tanh(h, out=h)
+            got = _log_at(h @ v + c, classes)
             for k, rows in self._by_class(classes):
-                got[rows] += _log_softmax(h[rows] @ u[k] + d[k])[np.arange(len(rows)), members[rows]]
+                got[rows] += _log_at(h[rows] @ u[k] + d[k], members[rows])
             out[own] = got
         return out
 
@@ -166,15 +178,19 @@ class Network:
         """Adaptive gradient step on the rows `at` of a part."""
         seen = self.seen[part][at] + grad * grad
         self.seen[part][at] = seen
-        self.parts[part][at] -= np.float32(self.cfg.rate) * grad / np.sqrt(seen)
+        grad *= np.float32(self.cfg.rate)
+        grad /= np.sqrt(seen)
+        self.parts[part][at] -= grad
 
     def learn(self, context: np.ndarray, target: np.ndarray) -> None:
         vectors, hidden, bias, v, c, u, d = self.parts
         n = np.float32(len(target))
         classes, members = np.divmod(target, self.cfg.members)
         x = vectors[context].reshape(len(target), -1)
-        h = np.tanh(x @ hidden + bias)
-        p = np.exp(_log_softmax(h @ v + c))
+        h = x @ hidden
+        h += bias
+        np.tanh(h, out=h)
+        p = _softmax(h @ v + c)
         p[np.arange(len(target)), classes] -= 1.0
         p /= n
         dh = p @ v.T
@@ -182,7 +198,7 @@ class Network:
         self._step(4, slice(None), p.sum(axis=0))
         for k, rows in self._by_class(classes):
             own = h[rows]
-            q = np.exp(_log_softmax(own @ u[k] + d[k]))
+            q = _softmax(own @ u[k] + d[k])
             q[np.arange(len(rows)), members[rows]] -= 1.0
             q /= n
             dh[rows] += q @ u[k].T
