@@ -42,6 +42,7 @@ def materialise(df: DataFrame, what: str) -> DataFrame:
     """Write to the shared folder and read back: cuts lineage, survives lost executors."""
     path = scratch(df.sparkSession, what)
     df.write.parquet(path)
+    ease(df.sparkSession)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -51,6 +52,13 @@ def release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
+def ease(spark: SparkSession) -> None:
+    """Release once over half of the driver's heap is in use, so that many small plans don't pile up there."""
+    heap = spark._jvm.java.lang.Runtime.getRuntime()
+    if 2 * (heap.totalMemory() - heap.freeMemory()) > heap.maxMemory():
+        release(spark)
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -42,7 +42,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .common import drop_path, materialise, release, scratch, shuffle_partitions, text_or_empty
+from .common import drop_path, ease, materialise, release, scratch, shuffle_partitions, text_or_empty
 
 #: place: the run's start << 32 | its windows << 1 | whether its value stands in it twice.
 RUNS = "a long, k long, doc long, place long"
@@ -427,6 +427,7 @@ class SuffixIndex:
         """A table that lasts as long as the batch."""
         path = scratch(self.spark, what)
         df.write.parquet(path)
+        ease(self.spark)
         self.passing.append(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
