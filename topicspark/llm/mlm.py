@@ -152,18 +152,18 @@ class Network:
             out[inside, j] = slots[at[inside] + step]
         return out
 
-    def _by_class(self, classes: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        order = np.argsort(classes, kind="stable")
-        edges = np.searchsorted(classes[order], np.arange(self.cfg.classes + 1))
+    def _by_class(self, classes: np.ndarray) -> Iterator[tuple[int, slice]]:
+        """The stretch of each class; classes are sorted."""
+        edges = np.searchsorted(classes, np.arange(self.cfg.classes + 1))
         for k in np.flatnonzero(np.diff(edges)).tolist():
-            yield k, order[edges[k] : edges[k + 1]]
+            yield k, slice(int(edges[k]), int(edges[k + 1]))
 
     def log_probabilities(self, context: np.ndarray, target: np.ndarray) -> np.ndarray:
         """ln p(class) + ln p(member | class) of each target slot."""
         vectors, hidden, bias, v, c, u, d = self.parts
         out = np.empty(len(target), np.float32)
         for lo in range(0, len(target), 4 * self.cfg.batch):
-            own = slice(lo, lo + 4 * self.cfg.batch)
+            own = lo + np.argsort(target[lo : lo + 4 * self.cfg.batch], kind="stable")
             classes, members = np.divmod(target[own], self.cfg.members)
             h = vectors[context[own]].reshape(len(classes), -1) @ hidden
             h += bias
@@ -185,6 +185,8 @@ class Network:
     def learn(self, context: np.ndarray, target: np.ndarray) -> None:
         vectors, hidden, bias, v, c, u, d = self.parts
         n = np.float32(len(target))
+        order = np.argsort(target, kind="stable")  # so that a class is one stretch
+        context, target = context[order], target[order]
         classes, members = np.divmod(target, self.cfg.members)
         x = vectors[context].reshape(len(target), -1)
         h = x @ hidden
@@ -199,7 +201,7 @@ class Network:
         for k, rows in self._by_class(classes):
             own = h[rows]
             q = _softmax(own @ u[k] + d[k])
-            q[np.arange(len(rows)), members[rows]] -= 1.0
+            q[np.arange(rows.stop - rows.start), members[rows]] -= 1.0
             q /= n
             dh[rows] += q @ u[k].T
             self._step(5, k, own.T @ q)
