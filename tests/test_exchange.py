@@ -38,6 +38,19 @@ def test_where_a_token_is_sampled_changes_nothing(spark, docs):
         assert topics_of(engine.fit(docs, 2)) == plain
 
 
+@pytest.mark.parametrize("sampler,kernel", [("mh_twopass", "vector"), ("sa_alias", "sequential")])
+def test_rows_reach_their_blocks_over_many_partitions(spark, docs, sampler, kernel):
+    before = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", "7")
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+        plain, sent = (topics_of(TopicEngine(CFG, EngineConfig(sampler=sampler, kernel=kernel, blocks=5, **o)).fit(docs, 1)) for o in ({}, {"placement": "skew", "codec": "compact"}))
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert sent == plain
+
+
 def test_presets_differ_and_keep_the_counts(spark, docs):
     assert len({dataclasses.astuple(e) for e in PRESETS.values()}) == len(PRESETS)
     for name in ("full", "lesion_no_slices", "all_off"):
