@@ -162,3 +162,25 @@ def test_components_of_paths_and_stars(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, 100 + i) for i in range(1, 30)] + [(7, 7), (300, 200), (200, 300)]
     got = {r.node: r.component for r in components.components(spark.createDataFrame(edges, "u long, v long")).collect()}
     assert all(got[i] == 0 for i in range(41)) and all(got[100 + i] == 100 for i in range(30)) and got[300] == got[200] == 200
+
+
+def test_buckets_are_dealt_once_a_print(spark, monkeypatch):
+    """Each print's buckets are stored from one shuffle of their rows, and the leading component of a bucket needs no join."""
+    plans, store = [], simhash.materialise
+
+    def noted(df, what):
+        plans.append((what, df._jdf.queryExecution().executedPlan().toString()))
+        return store(df, what)
+
+    monkeypatch.setattr(simhash, "materialise", noted)
+    rng = random.Random(8)
+    rows = []
+    for i in range(60):
+        base = [rng.getrandbits(63) for _ in range(3)]
+        rows += [(4 * i + k, [x ^ (1 << rng.randrange(60)) for x in base]) for k in range(4)]
+    nodes = spark.createDataFrame(rows, "node long, fps array<long>")
+    got = {r.node: r.component for r in simhash.link(nodes, 4, 3).collect()}
+    assert all(got[n] == n - n % 4 for n in range(240))
+    buckets = [plan for what, plan in plans if what == "buckets"]
+    assert len(buckets) == 3 and all("ShuffledHashJoin" in p for p in buckets)
+    assert all("Join" not in plan for what, plan in plans if what in ("leads", "mixed")) and "leads" in dict(plans)
