@@ -165,3 +165,20 @@ def test_training_beats_frequencies(spark):
     slots = lex.slot_of[lex.buckets(np.concatenate(hashes))]
     context = start.contexts(slots, np.cumsum(sizes) - sizes, sizes)
     assert mlm.Network(cfg, flat).log_probabilities(context, slots).mean() > start.log_probabilities(context, slots).mean() + 0.03
+
+
+def test_a_batch_steps_each_part_once(monkeypatch):
+    """Output of all classes is stepped together, by the same numbers as plain softmaxes give; large outputs are shifted."""
+    steps, step = [], mlm.Network._step
+    monkeypatch.setattr(mlm.Network, "_step", lambda net, part, *more: (steps.append(part), step(net, part, *more))[1])
+    net = mlm.Network.start(MLM, np.arange(16.0))
+    context = np.arange(48, dtype=np.int16).reshape(12, 4) % 17
+    net.learn(context, (np.arange(12, dtype=np.int16) * 5) % 16)
+    assert sorted(steps) == list(range(7))
+    net.parts[3] *= 1e4
+    vectors, hidden, bias, v, c, u, d = (p.astype(np.float64) for p in net.parts)
+    h = np.tanh(vectors[context].reshape(12, -1) @ hidden + bias)
+    assert np.abs(h @ v + c).max() > 2 * mlm.PLAIN
+    ln = lambda z, k: z[k] - z.max() - np.log(np.exp(z - z.max()).sum())
+    want = [ln(x @ v + c, t // 4) + ln(x @ u[t // 4] + d[t // 4], t % 4) for x, t in zip(h, range(12), strict=True)]
+    np.testing.assert_allclose(net.log_probabilities(context, np.arange(12, dtype=np.int16)), want, rtol=1e-3, atol=1e-3)

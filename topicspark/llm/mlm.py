@@ -102,19 +102,28 @@ def count_words(words: DataFrame, cfg: MlmConfig) -> np.ndarray:
     return out
 
 
-def _softmax(z: np.ndarray) -> np.ndarray:
-    """In place."""
-    z -= z.max(axis=1, keepdims=True)
-    np.exp(z, out=z)
-    z /= z.sum(axis=1, keepdims=True)
+#: Up to here exp of a 32-bit number, and a sum of them, neither overflows nor vanishes.
+PLAIN = 60.0
+
+
+def _bounded(z: np.ndarray) -> np.ndarray:
+    """In place: rows are shifted by their maximum, if any of them needs it. Shifts cancel in a softmax."""
+    if z.size and max(z.max(), -z.min()) > PLAIN:
+        z -= z.max(axis=1, keepdims=True)
+    return z
+
+
+def _softmax(z: np.ndarray, scale: np.float32) -> np.ndarray:
+    """In place: `scale` times the softmax of each row."""
+    np.exp(_bounded(z), out=z)
+    z *= (scale / (z @ np.ones(z.shape[1], z.dtype)))[:, None]
     return z
 
 
 def _log_at(z: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """ln of the softmax at each row's target."""
-    z -= z.max(axis=1, keepdims=True)
-    own = z[np.arange(len(z)), target]
-    return own - np.log(np.exp(z, out=z).sum(axis=1))
+    """ln of the softmax at each row's target; z is used up."""
+    own = _bounded(z)[np.arange(len(z)), target]
+    return own - np.log(np.exp(z, out=z) @ np.ones(z.shape[1], z.dtype))
 
 
 class Network:
@@ -158,63 +167,74 @@ class Network:
         for k in np.flatnonzero(np.diff(edges)).tolist():
             yield k, slice(int(edges[k]), int(edges[k + 1]))
 
+    def _hidden(self, context: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The words around, side by side, and the hidden layer."""
+        vectors, hidden, bias = self.parts[:3]
+        x = vectors.take(context, axis=0).reshape(len(context), -1)
+        h = x @ hidden
+        h += bias
+        return x, np.tanh(h, out=h)
+
+    def _members(self, h: np.ndarray, classes: np.ndarray) -> np.ndarray:
+        """Output of the members of each row's class; classes are sorted."""
+        u, d = self.parts[5:]
+        q = np.empty((len(h), self.cfg.members), h.dtype)
+        for k, rows in self._by_class(classes):
+            np.matmul(h[rows], u[k], out=q[rows])
+            q[rows] += d[k]
+        return q
+
     def log_probabilities(self, context: np.ndarray, target: np.ndarray) -> np.ndarray:
         """ln p(class) + ln p(member | class) of each target slot."""
-        vectors, hidden, bias, v, c, u, d = self.parts
+        v, c = self.parts[3:5]
         out = np.empty(len(target), np.float32)
-        for lo in range(0, len(target), 4 * self.cfg.batch):
-            own = lo + np.argsort(target[lo : lo + 4 * self.cfg.batch], kind="stable")
+        for lo in range(0, len(target), self.cfg.batch):
+            own = lo + np.argsort(target[lo : lo + self.cfg.batch], kind="stable")
             classes, members = np.divmod(target[own], self.cfg.members)
-            h = vectors[context[own]].reshape(len(classes), -1) @ hidden
-            h += bias
-            np.tanh(h, out=h)
-            got = _log_at(h @ v + c, classes)
-            for k, rows in self._by_class(classes):
-                got[rows] += _log_at(h[rows] @ u[k] + d[k], members[rows])
-            out[own] = got
+            _x, h = self._hidden(context[own])
+            z = h @ v
+            z += c
+            out[own] = _log_at(z, classes) + _log_at(self._members(h, classes), members)
         return out
 
-    def _step(self, part: int, at, grad: np.ndarray) -> None:
-        """Adaptive gradient step on the rows `at` of a part."""
-        seen = self.seen[part][at] + grad * grad
-        self.seen[part][at] = seen
+    def _step(self, part: int, grad: np.ndarray) -> None:
+        """Adaptive gradient step; where the gradient is 0 nothing changes."""
+        self.seen[part] += grad * grad
         grad *= np.float32(self.cfg.rate)
-        grad /= np.sqrt(seen)
-        self.parts[part][at] -= grad
+        grad /= np.sqrt(self.seen[part])
+        self.parts[part] -= grad
+
+    def _vector_grad(self, context: np.ndarray, dh: np.ndarray) -> np.ndarray:
+        """Gradient of the word vectors: rows are summed by the word at a place before they go through the hidden layer."""
+        out = np.zeros_like(self.parts[0])
+        for j, own in enumerate(np.split(self.parts[1], 2 * self.cfg.reach)):
+            order = np.argsort(context[:, j], kind="stable")
+            slots = context[order, j]
+            first = np.flatnonzero(np.concatenate([[True], slots[1:] != slots[:-1]]))
+            out[slots[first]] += np.add.reduceat(dh.take(order, axis=0), first, axis=0) @ own.T
+        return out
 
     def learn(self, context: np.ndarray, target: np.ndarray) -> None:
-        vectors, hidden, bias, v, c, u, d = self.parts
-        n = np.float32(len(target))
+        v, c, u = self.parts[3:6]
+        at, share = np.arange(len(target)), np.float32(1.0 / len(target))
         order = np.argsort(target, kind="stable")  # so that a class is one stretch
         context, target = context[order], target[order]
         classes, members = np.divmod(target, self.cfg.members)
-        x = vectors[context].reshape(len(target), -1)
-        h = x @ hidden
-        h += bias
-        np.tanh(h, out=h)
-        p = _softmax(h @ v + c)
-        p[np.arange(len(target)), classes] -= 1.0
-        p /= n
-        dh = p @ v.T
-        self._step(3, slice(None), h.T @ p)
-        self._step(4, slice(None), p.sum(axis=0))
+        x, h = self._hidden(context)
+        p = h @ v
+        p += c
+        _softmax(p, share)[at, classes] -= share
+        q = _softmax(self._members(h, classes), share)
+        q[at, members] -= share
+        dh, du, dd = p @ v.T, np.zeros_like(u), np.zeros_like(self.parts[6])
         for k, rows in self._by_class(classes):
-            own = h[rows]
-            q = _softmax(own @ u[k] + d[k])
-            q[np.arange(rows.stop - rows.start), members[rows]] -= 1.0
-            q /= n
-            dh[rows] += q @ u[k].T
-            self._step(5, k, own.T @ q)
-            self._step(6, k, q.sum(axis=0))
+            dh[rows] += q[rows] @ u[k].T
+            np.matmul(h[rows].T, q[rows], out=du[k])
+            q[rows].sum(axis=0, out=dd[k])
         dh *= 1.0 - h * h
-        dx = (dh @ hidden.T).reshape(-1, self.cfg.hidden)
-        self._step(1, slice(None), x.T @ dh)
-        self._step(2, slice(None), dh.sum(axis=0))
-        flat = context.ravel()
-        order = np.argsort(flat, kind="stable")
-        sorted_slots = flat[order]
-        starts = np.flatnonzero(np.concatenate([[True], sorted_slots[1:] != sorted_slots[:-1]]))
-        self._step(0, sorted_slots[starts], np.add.reduceat(dx[order], starts, axis=0))
+        grads = [self._vector_grad(context, dh), x.T @ dh, dh.sum(axis=0), h.T @ p, p.sum(axis=0), du, dd]
+        for part, grad in enumerate(grads):
+            self._step(part, grad)
 
 
 def _laid_out(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
