@@ -38,6 +38,21 @@ def test_where_a_token_is_sampled_changes_nothing(spark, docs):
         assert topics_of(engine.fit(docs, 2)) == plain
 
 
+def test_servers_work_in_parts(spark):
+    """No task of a server grows with the corpus: what is asked for and sent is dealt by word and by document, with the same topics and bytes."""
+    docs, cfg = spark.createDataFrame([(i, [(7 * i + 11 * j) % 30 for j in range(4)]) for i in range(200)], "doc_id long, w array<int>"), TopicConfig(topics=50)
+    options = {"sampler": "sa_tree", "kernel": "vector", "blocks": 40, "exchange": "asymmetric", "placement": "skew", "codec": "compact", "servers": 2}
+    whole, parts = (TopicEngine(cfg, EngineConfig(block_tokens=n, **options)) for n in (500_000, 100))
+    assert topics_of(parts.fit(docs, 1)) == topics_of(whole.fit(docs, 1))
+    assert (whole.parts, parts.parts) == (1, 4)
+    state, ex = start(docs, cfg), parts.exchange()
+    assert bytes_moved(state, state, ex).first() == bytes_moved(state, state, whole.exchange()).first()
+    placed, pushing = state.withColumn("block", F.lit(0)), parts.exchange(pushed=True)
+    for rows, key in ((pushing.messages(placed), F.xxhash64("doc_id")), (ex.requests(placed), F.col("word_id"))):
+        sizes = [r["count"] for r in rows.groupBy("server", F.pmod(key, F.lit(ex.parts))).count().collect()]
+        assert max(sizes) < max(r["count"] for r in rows.groupBy("server").count().collect())
+
+
 @pytest.mark.parametrize("sampler,kernel", [("mh_twopass", "vector"), ("sa_alias", "sequential")])
 def test_rows_reach_their_blocks_over_many_partitions(spark, docs, sampler, kernel):
     before = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
