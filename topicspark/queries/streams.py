@@ -6,7 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.draws import initial_topic
-from ..operators.state import count_rows, totals_row
+from ..functions.shared import stored
+from ..operators import state
+from ..operators.state import count_rows, flat, held_rows, totals_row, word_topic
+from ..operators.tokens import encode_keyed, keyed_vocab, single_ids, vocab_of_lists
+from ..sources.corpora import corpus_lists
 from ..streaming import streams as S
 from .base import ALPHA, BETA, CFG, K, base_sql, model, tok_sql, uniform_sql
 
@@ -40,10 +44,25 @@ FACTORS = (
 @query(FACTORS)
 def stream_fold_in(spark: SparkSession, d: str) -> DataFrame:
     """Documents as a stream against the factors of the initial state."""
+    docs, held = S.stream_table(spark, d, "documents").select("doc_id", "text"), _held(corpus_lists(spark, d, "docs"))
+    if held is not None:
+        return S.drain(S.fold_in_held(docs, *held, CFG), "append", "fold-in")
     m = model(spark, d)
     rows = count_rows(m.cw, "word_id", K, "cw").crossJoin(F.broadcast(totals_row(m.tokens, K))).crossJoin(F.broadcast(m.size)).join(m.vocab.select("word", "word_id"), "word_id")
     factors = rows.select("word", F.zip_with("cw", "ck", lambda n, c: (n + BETA) / (c + F.col("v") * BETA)).alias("row"))
-    return S.drain(S.fold_in(S.stream_table(spark, d, "documents").select("doc_id", "text"), factors, CFG), "append", "fold-in")
+    return S.drain(S.fold_in(docs, factors, CFG), "append", "fold-in")
+
+
+def _held(lists: DataFrame) -> tuple | None:
+    """The vocabulary's keys, the initial count rows and the vocabulary's size, if tasks can hold them; encoded documents are not stored."""
+    if not single_ids(lists):
+        return None
+    vocab = stored(vocab_of_lists(lists), "fold-in-vocab")
+    if (keyed := keyed_vocab(vocab)) is None:
+        return None
+    cw = stored(word_topic(flat(state.init_topics(encode_keyed(lists, keyed), CFG))), "fold-in-counts")
+    rows = held_rows(cw, K, len(keyed[0]))
+    return None if rows is None else (keyed, rows, len(keyed[0]))
 
 
 @query(f"WITH z AS (SELECT user_id, (('0x' || substr(md5('42:0:' || user_id || ':' || event_id || ':0'), 1, 8))::BIGINT % {K})::INT AS topic FROM events), ks AS (SELECT unnest(range({K}))::INT AS topic), u AS (SELECT DISTINCT user_id FROM events), c AS (SELECT user_id, topic, count(*) AS n FROM z GROUP BY ALL) SELECT user_id, topic, coalesce(n, 0) AS n FROM u CROSS JOIN ks LEFT JOIN c USING (user_id, topic)")

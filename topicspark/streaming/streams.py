@@ -8,7 +8,10 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -16,9 +19,11 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..config import TopicConfig
 from ..functions.draws import initial_topic, uniform
+from ..functions.md5 import uniforms
 from ..functions.shared import shared_path
 from ..operators.samplers_sql import first_reaching, running_total
-from ..operators.tokens import words
+from ..operators.state import HeldRows, in_steps
+from ..operators.tokens import ids_of, words
 
 
 def stream_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -61,6 +66,28 @@ def fold_in(docs: DataFrame, rows: DataFrame, cfg: TopicConfig, epoch: int = 1)
     return t.select("doc_id", "pos", "word", first_reaching(F.col("w"), F.col("x")).alias("topic"))
 
 
+def fold_in_held(docs: DataFrame, keyed: tuple[np.ndarray, np.ndarray], rows: HeldRows, vocab: int, cfg: TopicConfig, epoch: int = 1) -> DataFrame:
+    """fold_in with the words' count rows held by the tasks: documents (doc_id, text) stay whole, no token is shuffled."""
+    held = docs.sparkSession.sparkContext.broadcast((keyed, rows))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        (keys, ids), counts = held.value
+        for b in in_steps(batches, "words"):
+            n = pc.fill_null(pc.list_value_length(b.column("words")), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+            word = pc.list_flatten(b.column("words"))
+            known = ids_of(word, keys, ids)
+            go = np.flatnonzero(known >= 0)
+            doc = np.repeat(b.column("doc_id").to_numpy(), n)[go]
+            pos = (np.arange(len(word)) - np.repeat(np.cumsum(n) - n, n))[go]
+            own, of = np.unique(known[go], return_inverse=True)
+            sums = np.cumsum((counts.opened(own) + cfg.beta) / (counts.totals + vocab * cfg.beta) * cfg.a, axis=1)[of]
+            x = uniforms(cfg.seed, epoch, doc, pos, 0) * sums[:, -1] * (1 - 1e-15)
+            topic = np.minimum((sums < x[:, None]).sum(axis=1), cfg.topics - 1)
+            yield pa.RecordBatch.from_arrays([pa.array(doc), pa.array(pos.astype(np.int32)), word.take(pa.array(go)), pa.array(topic.astype(np.int32))], ["doc_id", "pos", "word", "topic"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), words(F.col("text")).alias("words")).mapInArrow(run, "doc_id long, pos int, word string, topic int")
+
+
 def user_topics(events: DataFrame, cfg: TopicConfig, delay: str = "1 hour") -> DataFrame:
     """Counts by user and topic, state by user; users quiet past the watermark leave their last counts."""
     rows = events.select("user_id", F.col("ts").cast("timestamp").alias("ts"), "event_id").withWatermark("ts", delay)
